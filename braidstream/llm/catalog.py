@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from braidstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from braidstream.llm import secret_scan
+from braidstream.llm import piece_codec, secret_scan
 from braidstream.llm.common import table
 
 
@@ -15,7 +16,13 @@ def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.scan(table(spark, sf_dir, "documents"))
 
 
+def op8_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """SentencePiece ids of every document and their decoding, as digests."""
+    return piece_codec.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_secret_scan": op1_secret_scan,
+    "op8_piece_codec": op8_piece_codec,
 }
 ORACLE_SQL: dict[str, str] = {}
