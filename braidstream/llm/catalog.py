@@ -7,7 +7,7 @@ from collections.abc import Callable
 from braidstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from braidstream.llm import piece_codec, secret_scan
+from braidstream.llm import best_fit_pack, piece_codec, secret_scan
 from braidstream.llm.common import table
 
 
@@ -21,8 +21,14 @@ def op8_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return piece_codec.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op10_best_fit_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents packed into sequences of at most 2048 tokens."""
+    return best_fit_pack.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), 2048)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_secret_scan": op1_secret_scan,
     "op8_piece_codec": op8_piece_codec,
+    "op10_best_fit_pack": op10_best_fit_pack,
 }
 ORACLE_SQL: dict[str, str] = {}
