@@ -7,7 +7,7 @@ from collections.abc import Callable
 from braidstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from braidstream.llm import best_fit_pack, piece_codec, rule_cascade, secret_scan, url_filter
+from braidstream.llm import best_fit_pack, piece_codec, rule_cascade, secret_scan, simhash_ring, url_filter
 from braidstream.llm.common import table
 
 
@@ -16,6 +16,11 @@ def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.scan(table(spark, sf_dir, "documents"))
 
 
+def op7_simhash_ring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and near-duplicate component of every document."""
+    return simhash_ring.group(table(spark, sf_dir, "documents"))
+
+
 def op8_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     """SentencePiece ids of every document and their decoding, as digests."""
     return piece_codec.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
@@ -40,6 +45,7 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_secret_scan": op1_secret_scan,
     "op6_rule_cascade": op6_rule_cascade,
+    "op7_simhash_ring": op7_simhash_ring,
     "op8_piece_codec": op8_piece_codec,
     "op9_url_filter": op9_url_filter,
     "op10_best_fit_pack": op10_best_fit_pack,
