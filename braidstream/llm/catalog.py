@@ -7,7 +7,7 @@ from collections.abc import Callable
 from braidstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from braidstream.llm import best_fit_pack, piece_codec, rule_cascade, secret_scan, simhash_ring, url_filter
+from braidstream.llm import best_fit_pack, cross_parse, piece_codec, quality_qda, rule_cascade, secret_scan, simhash_ring, url_filter
 from braidstream.llm.common import table
 
 
@@ -31,6 +31,18 @@ def op10_best_fit_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return best_fit_pack.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), 2048)
 
 
+def op2_cross_parse(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of every document; a quarter of the documents is held out of the learning texts."""
+    docs = table(spark, sf_dir, "documents")
+    return cross_parse.identify(docs, cross_parse.train(docs))
+
+
+def op4_quality_qda(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality score of every document; a quarter of the labels is held out of the fit."""
+    docs = table(spark, sf_dir, "documents")
+    return quality_qda.score(docs, quality_qda.train(docs, table(spark, sf_dir, "labels")))
+
+
 def op6_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Word and line figures of every document, the base verdict and the cascade's verdict."""
     return rule_cascade.judge(table(spark, sf_dir, "documents")).drop("rejected_by")
@@ -44,6 +56,8 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_secret_scan": op1_secret_scan,
+    "op2_cross_parse": op2_cross_parse,
+    "op4_quality_qda": op4_quality_qda,
     "op6_rule_cascade": op6_rule_cascade,
     "op7_simhash_ring": op7_simhash_ring,
     "op8_piece_codec": op8_piece_codec,
