@@ -7,7 +7,7 @@ from collections.abc import Callable
 from braidstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from braidstream.llm import best_fit_pack, cross_parse, piece_codec, quality_qda, rule_cascade, secret_scan, simhash_ring, url_filter
+from braidstream.llm import best_fit_pack, cross_parse, dictionary_toxicity, piece_codec, quality_qda, rule_cascade, secret_scan, simhash_ring, url_filter
 from braidstream.llm.common import table
 
 
@@ -43,6 +43,12 @@ def op4_quality_qda(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_qda.score(docs, quality_qda.train(docs, table(spark, sf_dir, "labels")))
 
 
+def op5_dictionary_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity score of every document; a fifth of the labels is held out of the fit."""
+    docs = table(spark, sf_dir, "documents")
+    return dictionary_toxicity.score(docs, dictionary_toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
 def op6_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Word and line figures of every document, the base verdict and the cascade's verdict."""
     return rule_cascade.judge(table(spark, sf_dir, "documents")).drop("rejected_by")
@@ -58,6 +64,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_secret_scan": op1_secret_scan,
     "op2_cross_parse": op2_cross_parse,
     "op4_quality_qda": op4_quality_qda,
+    "op5_dictionary_toxicity": op5_dictionary_toxicity,
     "op6_rule_cascade": op6_rule_cascade,
     "op7_simhash_ring": op7_simhash_ring,
     "op8_piece_codec": op8_piece_codec,

@@ -12,7 +12,9 @@ _RANGE = 1 << 30
 
 
 def sample(docs: DataFrame, labels: DataFrame, label: str, per_class: int, usable) -> pa.Table:
-    """About ``per_class`` documents of either class, as ``doc_id, text, label``, on the driver.
+    """About ``per_class`` documents of either class, as ``doc_id, text, label, weight``, on the driver.
+
+    The weight is how many labelled documents of its class a drawn one stands for.
 
     Rows are drawn by a hash of the id against a rate from the class's count, so that the sample has
     the same expected size whatever the corpus holds. ``usable`` is the condition on ``doc_id`` that
@@ -21,12 +23,13 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, per_class: int, usabl
     """
     known = labels.select("doc_id", F.col(label).cast("int").alias("label")).filter(F.col("label").isin(0, 1) & usable)
     counts = {r["label"]: r["n"] for r in known.groupBy("label").agg(F.count("*").alias("n")).collect()}
-    rate = F.lit(0)
+    rate, weight = F.lit(0), F.lit(1.0)
     for value in (0, 1):
         if counts.get(value):
             rate = F.when(F.col("label") == value, F.lit(min(_RANGE, int(_RANGE * per_class / counts[value])))).otherwise(rate)
+            weight = F.when(F.col("label") == value, F.lit(max(1.0, counts[value] / per_class))).otherwise(weight)
     drawn = known.filter(F.pmod(F.xxhash64("doc_id", F.lit("sample")), F.lit(_RANGE)) < rate)
     drawn = drawn.groupBy(F.col("doc_id").alias("drawn")).agg(F.max("label").alias("label"))
     texts = docs.select("doc_id", "text").filter(F.col("text").isNotNull() & (F.length("text") <= LONGEST_SAMPLE))
     # at most about two classes of per_class ids: a bounded side
-    return texts.join(F.broadcast(drawn), F.col("doc_id") == F.col("drawn")).select("doc_id", "text", "label").orderBy("doc_id").toArrow()
+    return texts.join(F.broadcast(drawn), F.col("doc_id") == F.col("drawn")).select("doc_id", "text", "label", weight.alias("weight")).orderBy("doc_id").toArrow()
