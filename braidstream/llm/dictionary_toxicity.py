@@ -2,15 +2,19 @@
 
 The ordinary dictionary is trained by zstandard on windows of ordinary labelled text. The toxic one
 holds the same content behind excerpts of toxic labelled text, so both compress ordinary text
-alike and only what is particular to toxic text tells them apart. The excerpts are the words that
-stand in many different contexts in toxic documents and hardly ever in ordinary ones; zstandard's own
-trainer picks ordinary phrases of long toxic documents instead (figures in the README).
-
-A text is folded to lower-case words and cut into windows of ``WINDOW`` words. A window that the
-toxic dictionary makes shorter by ``FIRST`` bytes or more is looked at again word by word: a word's
-margin is the gain in bytes less twice what the toxic dictionary leaves unmatched. A document's
-score is a logistic curve of its largest margin and the number of words over the threshold, which is
-calibrated on the sample for the best F1.
+alike and only what is particular to toxic text tells them apart. The excerpts are the words and
+word beginnings that stand in many different contexts in toxic documents and hardly ever in
+ordinary ones; zstandard's own trainer picks ordinary phrases of long toxic documents instead
+(figures in the README).
+
+A text is folded to lower-case words, and every word makes short windows: the whole word and its
+beginnings, each before a fixed tail. (Windows of several words lose toxic words: zstandard stores a
+window that hardly shrinks as it is, and looks for no match in its last bytes.) The margin of a window is the
+gain of the toxic dictionary in bytes, less twice what it leaves unmatched; a word has the largest
+of its windows' margins. Margins of short windows recur, so each worker keeps bounded tables of them.
+A document's score is a logistic curve of its largest margin and the number of words over the
+threshold, which is calibrated on the sample for the best F1. Ordinary words of the sample that the first
+threshold catches are added to the ordinary content, and the threshold is set anew.
 
 Defined results: a null text counts as empty and scores like a text without a toxic window;
 without usable toxic labels every score is 0; empty tables give no rows; repeated rows each give
@@ -21,7 +25,7 @@ from __future__ import annotations
 
 import re
 from collections import Counter, defaultdict
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import lru_cache
 
 import numpy as np
@@ -32,12 +36,16 @@ from braidstream.llm.common import crc_of_id, map_batches
 from braidstream.llm.labelled import sample
 
 SAMPLE_PER_CLASS = 1_500
-WINDOW, FIRST, LEVEL = 8, 3, 3
+WINDOW, LEVEL = 8, 3
 #: Longer words are cut, so that a window's length stays bounded.
 LONGEST_WORD = 64
-ORDINARY_BYTES, TOXIC_BYTES = 4_000, 2_000
-#: Particular words: at least this share of the best word's contrast, and this many documents.
-LEAST_SHARE, LEAST_DOCUMENTS = 0.3, 3
+#: Both together stay under 4,096 and the ordinary part over 2,048, so that every toxic match has an offset of the same cost.
+ORDINARY_BYTES, HARMLESS_BYTES, TOXIC_BYTES = 2_200, 600, 1_200
+#: Lengths of word beginnings that are looked at, and margins kept per worker.
+BEGINNINGS, START = range(4, 11), 4
+KEPT_MARGINS = 500_000
+#: Particular units: at least this share of the best word's contrast, and this many documents.
+LEAST_SHARE, LEAST_DOCUMENTS, KEEPS = 0.2, 3, 0.85
 FOLDS, HELD = 5, 0
 TOXIC_FROM = 0.5
 NOTHING = -30.0
@@ -54,21 +62,41 @@ def windows(words: list[str]) -> list[bytes]:
     return [f" {' '.join(words[i : i + WINDOW])} ".encode() for i in range(0, len(words), WINDOW)]
 
 
+def units(word: str) -> list[str]:
+    """The word with its end, and its beginnings."""
+    return [f"{word} ", *(word[:k] for k in BEGINNINGS if k <= len(word))]
+
+
 def contrast(toxic: list[list[str]], ordinary: list[list[str]]) -> list[str]:
-    """Words particular to toxic documents, most particular first."""
-    contexts: dict[str, set[str]] = defaultdict(set)
+    """Words and word beginnings particular to toxic documents, most particular first.
+
+    A unit weighs as many documents and different words before it as it has, whichever is less,
+    cut down by its share in ordinary documents. Of nested beginnings the longest that keeps the
+    weight of a shorter one stands for both.
+    """
     documents: Counter[str] = Counter()
     common: Counter[str] = Counter()
+    for counter, texts in ((documents, toxic), (common, ordinary)):
+        for words in texts:
+            counter.update({u for w in set(words) for u in units(w)})
+    scale = 5 * len(toxic) / max(1, len(ordinary))
+    weight = {u: n / (1 + common[u] * scale) for u, n in documents.items() if n >= LEAST_DOCUMENTS}
+    floor = LEAST_SHARE * max(weight.values(), default=0.0)
+    contexts: dict[str, set[str]] = {u: set() for u, v in weight.items() if v >= floor}
     for words in toxic:
-        documents.update(set(words))
         for before, word in zip(["", *words], words):
-            contexts[word].add(before)
-    for words in ordinary:
-        common.update(set(words))
-    scale = len(toxic) / max(1, len(ordinary))
-    weight = {w: min(len(contexts[w]), n) / (1 + 5 * common[w] * scale) for w, n in documents.items() if n >= LEAST_DOCUMENTS}
-    top = max(weight.values(), default=0.0)
-    return sorted((w for w, v in weight.items() if v >= LEAST_SHARE * top), key=lambda w: (-weight[w], w))
+            for unit in units(word):
+                if unit in contexts:
+                    contexts[unit].add(before)
+    weight = {u: min(len(c), documents[u]) / (1 + common[u] * scale) for u, c in contexts.items()}
+    floor = LEAST_SHARE * max(weight.values(), default=0.0)
+    chosen: list[str] = []
+    for unit in sorted((u for u, v in weight.items() if v >= floor), key=lambda u: (-len(u), u)):
+        shorter = [weight.get(unit[:k], 0.0) for k in range(BEGINNINGS[0], len(unit))]
+        longer = any(c.startswith(unit) for c in chosen)
+        if not longer and weight[unit] >= KEEPS * max(shorter, default=0.0):
+            chosen.append(unit)
+    return sorted(chosen, key=lambda u: (-weight[u], u))
 
 
 def trained(samples: list[bytes], size: int) -> bytes:
@@ -99,23 +127,51 @@ def compressors(toxic: bytes, ordinary: bytes):
     return out
 
 
-def alone(word: str, model: Dictionaries) -> bytes:
-    """A window of one word, with a tail that both dictionaries hold: zstandard looks for no match in the last bytes of a window."""
-    return f" {word} ".encode() + model.ordinary[TAIL]
+def alone(unit: str, model: Dictionaries) -> bytes:
+    """A window of one unit, with a tail that both dictionaries hold: zstandard looks for no match in the last bytes of a window."""
+    return f" {unit}".encode() + model.ordinary[TAIL]
+
+
+class Margins(dict):
+    """Margins of words; the table itself tells which word starts are worth a look."""
+
+    def __init__(self, model: Dictionaries):
+        super().__init__()
+        self.model, self.words = model, {}
+        self.ordinary, self.toxic = compressors(model.toxic, model.ordinary)
+
+    def gain(self, unit: str) -> tuple[int, int]:
+        """Bytes that the toxic dictionary saves on a unit, and bytes beyond a full match."""
+        part = alone(unit, self.model)
+        left = len(self.toxic(part))
+        return len(self.ordinary(part)) - left, max(0, left - self.model.least)
+
+    def __missing__(self, start: str) -> bool:
+        """Whether the toxic dictionary saves anything on a word's first bytes."""
+        self[start] = found = self.gain(start)[0] > 0
+        return found
+
+    def margin(self, word: str) -> float:
+        if (best := self.words.get(word)) is None:
+            best = self.words[word] = float(max(g - 2 * left for g, left in map(self.gain, units(word))))
+        return best
+
+    def of(self, text: str | None) -> list[float]:
+        if len(self) + len(self.words) > KEPT_MARGINS:
+            self.clear()
+            self.words.clear()
+        return [self.margin(w) for w in words_of(text) if self[f"{w} "[:START]]]
+
+
+@lru_cache(maxsize=2)
+def measured(model: Dictionaries) -> Margins:
+    """The worker's table for a model."""
+    return Margins(model)
 
 
 def margins(text: str | None, model: Dictionaries) -> list[float]:
-    """Margins of the words of all windows that the toxic dictionary shortens."""
-    ordinary, toxic = compressors(model.toxic, model.ordinary)
-    words = words_of(text)
-    out = []
-    for i, window in enumerate(windows(words)):
-        if len(ordinary(window)) - len(toxic(window)) >= FIRST:
-            for word in words[i * WINDOW : (i + 1) * WINDOW]:
-                part = alone(word, model)
-                left = len(toxic(part))
-                out.append(len(ordinary(part)) - left - 2.0 * max(0, left - model.least))
-    return out
+    """Margins of those of a text's words that the toxic dictionary shortens."""
+    return measured(model).of(text)
 
 
 def best_threshold(values: list[float], labels: list[int], weights: list[float]) -> float:
@@ -140,12 +196,23 @@ def fit(texts: list[str], labels: list[int], weights: list[float] | None = None)
     particular = contrast(toxic, ordinary)
     if not particular:
         return None
-    excerpts = b" ".join(f" {w} ".encode() for w in reversed(particular))[-TOXIC_BYTES:]
-    model = Dictionaries(excerpts, trained([w for words in ordinary for w in windows(words)][:40_000], ORDINARY_BYTES))
-    least = int(np.median([len(compressors(model.toxic, model.ordinary)[1](alone(w, model))) for w in particular]))
-    model = Dictionaries(model.toxic, model.ordinary, least)
+    excerpts = b"".join(f" {u}".encode() for u in reversed(particular))[-TOXIC_BYTES:]
+    content = trained([w for words in ordinary for w in windows(words)][:40_000], ORDINARY_BYTES)
+    model = calibrated(Dictionaries(excerpts, content), particular, texts, labels, weights)
+    found = measured(model)
+    colliding = {w for words in ordinary for w in words if found[f"{w} "[:START]] and found.margin(w) >= model.threshold}
+    if not colliding:
+        return model
+    harmless = "".join(f" {w}" for w in sorted(colliding)).encode()[:HARMLESS_BYTES]
+    return calibrated(Dictionaries(excerpts, harmless + content), particular, texts, labels, weights)
+
+
+def calibrated(model: Dictionaries, particular: list[str], texts: list[str], labels: list[int], weights: list[float] | None) -> Dictionaries:
+    """The model with the size of a full match and the best threshold on the sample."""
+    toxic = compressors(model.toxic, model.ordinary)[1]
+    model = replace(model, least=int(np.median([len(toxic(alone(u, model))) for u in particular])))
     values = [max(margins(t, model), default=NOTHING) for t in texts]
-    return Dictionaries(model.toxic, model.ordinary, least, best_threshold(values, labels, weights or [1.0] * len(texts)))
+    return replace(model, threshold=best_threshold(values, labels, weights or [1.0] * len(texts)))
 
 
 def toxicity(text: str | None, model: Dictionaries | None) -> float:

@@ -18,12 +18,20 @@ from tokenizers import Tokenizer
 
 WORD_END = "</w>"
 #: Words kept per Python worker before the table starts anew.
-KEPT_WORDS = 300_000
+KEPT_WORDS = 800_000
 #: The vocabulary's split, for Latin-1 text.
 LETTERS, NUMBERS = "a-zªµºß-öø-ÿ", "0-9²³¹¼½¾"
 SPACES = r"\t-\r \x85\xa0"
 WORD = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[{NUMBERS}]|[^{SPACES}{LETTERS}{NUMBERS}]+")
-WIDE = re.compile("[^\x00-\xff]|<\\|")
+
+
+def plain(text: str) -> bool:
+    """Latin-1 text without the opening of a special token."""
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return False
+    return "<|" not in text
 
 
 class WordTokenizer:
@@ -43,7 +51,7 @@ class WordTokenizer:
     def learn(self, words: set[str]) -> None:
         if len(self.known) > KEPT_WORDS:
             self.known.clear()
-        fresh = sorted(words - self.known.keys())
+        fresh = list(words - self.known.keys())
         for at in range(0, len(fresh), 1000):
             some = fresh[at : at + 1000]
             ids = np.array(self.library.encode(" ".join(some), add_special_tokens=False).ids, "<u4")
@@ -58,7 +66,7 @@ class WordTokenizer:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
-        batch = [None if WIDE.search(t) else WORD.findall(t.lower()) for t in texts]
+        batch = [WORD.findall(t.lower()) if plain(t) else None for t in texts]
         self.learn(set().union(*(words for words in batch if words)))
         known = self.known.__getitem__
         return [self.whole(text) if words is None else b"".join(map(known, words)) for text, words in zip(texts, batch)]
