@@ -52,9 +52,9 @@ class WordTokenizer:
         if len(self.known) > KEPT_WORDS:
             self.known.clear()
         fresh = list(words - self.known.keys())
-        for at in range(0, len(fresh), 1000):
-            some = fresh[at : at + 1000]
-            ids = np.array(self.library.encode(" ".join(some), add_special_tokens=False).ids, "<u4")
+        parts = [fresh[at : at + 1000] for at in range(0, len(fresh), 1000)]
+        for some, encoded in zip(parts, self.library.encode_batch_fast([" ".join(p) for p in parts], add_special_tokens=False)):
+            ids = np.array(encoded.ids, "<u4")
             cuts = np.flatnonzero(self.ends[ids]) + 1
             if len(cuts) == len(some):
                 raw, last = ids.tobytes(), 0
