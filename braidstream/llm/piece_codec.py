@@ -32,7 +32,7 @@ from braidstream.llm.common import map_batches
 
 MARK = "▁"
 #: Chunks kept per Python worker before the table starts anew.
-KEPT_CHUNKS = 300_000
+KEPT_CHUNKS = 800_000
 #: Chunks of up to this many symbols scan for the best pair; longer ones keep a heap.
 SCAN_LIMIT = 24
 
