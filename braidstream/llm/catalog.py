@@ -6,8 +6,9 @@ from collections.abc import Callable
 
 from braidstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from braidstream.llm import best_fit_pack, cross_parse, dictionary_toxicity, piece_codec, quality_qda, rule_cascade, secret_scan, simhash_ring, url_filter
+from braidstream.llm import best_fit_pack, cross_parse, dictionary_toxicity, norm_topk, piece_codec, quality_qda, rule_cascade, secret_scan, simhash_ring, url_filter
 from braidstream.llm.common import table
 
 
@@ -37,6 +38,11 @@ def op2_cross_parse(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cross_parse.identify(docs, cross_parse.train(docs))
 
 
+def op3_norm_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The five highest inner products of every fiftieth vector with all others."""
+    return norm_topk.search(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, k=5, scale=256)
+
+
 def op4_quality_qda(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Quality score of every document; a quarter of the labels is held out of the fit."""
     docs = table(spark, sf_dir, "documents")
@@ -63,6 +69,7 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_secret_scan": op1_secret_scan,
     "op2_cross_parse": op2_cross_parse,
+    "op3_norm_topk": op3_norm_topk,
     "op4_quality_qda": op4_quality_qda,
     "op5_dictionary_toxicity": op5_dictionary_toxicity,
     "op6_rule_cascade": op6_rule_cascade,
@@ -71,6 +78,18 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_url_filter": op9_url_filter,
     "op10_best_fit_pack": op10_best_fit_pack,
 }
+OP3_SQL = """
+WITH v AS (
+  SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS w
+  FROM embeddings WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (
+  SELECT q.vec_id AS query_id, c.vec_id,
+    CAST(list_sum(list_transform(list_zip(q.w, c.w), lambda p: p[1] * p[2])) AS BIGINT) AS score
+  FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 50 = 0)
+SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score
+FROM s QUALIFY rank <= 5
+"""
+
 OP6_SQL = r"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
 w AS (
@@ -123,4 +142,4 @@ SELECT page_id, host, path, rule, CASE
 FROM r
 """
 
-ORACLE_SQL: dict[str, str] = {"op6_rule_cascade": OP6_SQL, "op9_url_filter": OP9_SQL}
+ORACLE_SQL: dict[str, str] = {"op3_norm_topk": OP3_SQL, "op6_rule_cascade": OP6_SQL, "op9_url_filter": OP9_SQL}
