@@ -16,8 +16,8 @@ FOREVER = (1 << 63) - 1
 
 
 def micros(timestamp: Column) -> Column:
-    """Microseconds of a timestamp, with or without a time zone."""
-    return F.unix_micros(timestamp.cast("timestamp"))
+    """Microseconds of a timestamp since 1970 as the clock shows it, whatever the session's zone."""
+    return F.timestamp_diff("MICROSECOND", F.lit("1970-01-01 00:00:00").cast("timestamp_ntz"), timestamp.cast("timestamp_ntz"))
 
 
 def order_key(arrival_us: Column, position: int, rid: Column) -> Column:

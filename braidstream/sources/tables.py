@@ -10,8 +10,12 @@ from pyspark.sql import types as T
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """A given table; timestamps without a time zone become UTC timestamps, which watermarks need."""
-    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """A given table."""
+    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def zoned(df: DataFrame) -> DataFrame:
+    """Timestamps without a time zone as timestamps, which watermarks need (the session's zone should be UTC)."""
     naive = {f.name: F.col(f.name).cast("timestamp") for f in df.schema.fields if isinstance(f.dataType, T.TimestampNTZType)}
     return df.withColumns(naive) if naive else df
 
