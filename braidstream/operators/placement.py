@@ -46,6 +46,16 @@ def route_random(df: DataFrame, rid: Column, n: int) -> DataFrame:
     return place_random(df, rid, n)
 
 
+def route_udtf_tasks(df: DataFrame, n: int) -> DataFrame:
+    """As ``route_broadcast``, by a Python table function; ``explode`` stays in the JVM and is the better choice."""
+    from braidstream.operators.relational import RouteTasks
+
+    spark = df.sparkSession
+    spark.udtf.register("route_tasks", RouteTasks)
+    df.createOrReplaceTempView("_routed_rows")
+    return spark.sql(f"SELECT r.*, t.task FROM _routed_rows r, LATERAL route_tasks({int(n)}) t")
+
+
 def task_sizes(store: DataFrame) -> DataFrame:
     """One row with a map from task to stored rows."""
     counts = store.groupBy(TASK).agg(F.count("*").alias("n"))
