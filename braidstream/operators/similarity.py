@@ -8,23 +8,26 @@ from pyspark.sql import functions as F
 from braidstream.functions.scalar import jaccard, tokens
 
 
-def similar_texts(docs: DataFrame, threshold: float) -> DataFrame:
-    """``a_id`` (even) and ``b_id`` (odd) of texts in one language whose word sets have at least the given similarity.
+def similar_texts(left: DataFrame, right: DataFrame, threshold: float) -> DataFrame:
+    """``a_id, b_id`` of texts of two streams in one language whose word sets have at least the given similarity.
 
     Words are ordered by how many texts hold them, rarest first. Two sets of similarity t share a word
-    among the first ``n - ceil(t * n) + 1`` of either, so only those words make candidates.
+    among the first ``n - ceil(t * n) + 1`` of either, so only those words make candidates, and only
+    sets whose sizes differ by at most a factor of t.
     """
-    sets = docs.select("doc_id", "lang", tokens(F.col("text")).alias("words")).filter(F.size("words") > 0)
-    words = sets.select("doc_id", "lang", F.explode("words").alias("word"))
+    both = left.withColumn("side", F.lit("a")).unionByName(right.withColumn("side", F.lit("b")))
+    sets = both.select("side", "doc_id", "lang", tokens(F.col("text")).alias("words")).filter(F.size("words") > 0)
+    words = sets.select("side", "doc_id", "lang", F.explode("words").alias("word"))
     frequency = words.groupBy("lang", "word").agg(F.count("*").alias("n"))
-    ranked = words.join(frequency, ["lang", "word"]).groupBy("doc_id", "lang").agg(F.array_sort(F.collect_list(F.struct("n", "word"))).alias("ranked"))
+    ranked = words.join(frequency, ["lang", "word"]).groupBy("side", "doc_id", "lang").agg(F.array_sort(F.collect_list(F.struct("n", "word"))).alias("ranked"))
     size = F.size("ranked")
     kept = F.slice("ranked", F.lit(1), (size - F.ceil(threshold * size) + 1).cast("int"))
-    prefix = ranked.select("doc_id", "lang", F.explode(F.transform(kept, lambda x: x["word"])).alias("word"))
-    a = prefix.filter("doc_id % 2 = 0").withColumnRenamed("doc_id", "a_id")
-    b = prefix.filter("doc_id % 2 = 1").withColumnRenamed("doc_id", "b_id")
-    pairs = a.join(b, ["lang", "word"]).select("a_id", "b_id").distinct()
-    left = sets.select(F.col("doc_id").alias("a_id"), F.col("words").alias("a_words"))
-    right = sets.select(F.col("doc_id").alias("b_id"), F.col("words").alias("b_words"))
-    checked = pairs.join(left, "a_id").join(right, "b_id").filter(jaccard(F.col("a_words"), F.col("b_words")) >= threshold)
+    prefix = ranked.select("side", "doc_id", "lang", size.alias("n"), F.explode(F.transform(kept, lambda x: x["word"])).alias("word"))
+    a = prefix.filter("side = 'a'").drop("side").withColumnsRenamed({"doc_id": "a_id", "n": "a_n"})
+    b = prefix.filter("side = 'b'").drop("side").withColumnsRenamed({"doc_id": "b_id", "n": "b_n"})
+    sizes = F.least("a_n", "b_n") >= threshold * F.greatest("a_n", "b_n")
+    pairs = a.join(b, ["lang", "word"]).filter(sizes).select("a_id", "b_id").distinct()
+    held_a = sets.filter("side = 'a'").select(F.col("doc_id").alias("a_id"), F.col("words").alias("a_words"))
+    held_b = sets.filter("side = 'b'").select(F.col("doc_id").alias("b_id"), F.col("words").alias("b_words"))
+    checked = pairs.join(held_a, "a_id").join(held_b, "b_id").filter(jaccard(F.col("a_words"), F.col("b_words")) >= threshold)
     return checked.select("a_id", "b_id")

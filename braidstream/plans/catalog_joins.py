@@ -278,21 +278,23 @@ def sql_front_end_q3(spark, d):
 
 
 @entry("text_similarity_join", r"""
-WITH t AS (SELECT doc_id, lang, list_distinct(list_filter(string_split_regex(lower(text), '[^\p{L}\p{N}]+'), lambda x: x <> '')) AS words FROM documents WHERE n_chars BETWEEN 20 AND 2000)
-SELECT a.doc_id AS a_id, b.doc_id AS b_id FROM t a JOIN t b ON a.lang = b.lang
-WHERE a.doc_id % 2 = 0 AND b.doc_id % 2 = 1
-AND len(list_intersect(a.words, b.words)) >= 0.5 * (len(a.words) + len(b.words) - len(list_intersect(a.words, b.words))) AND len(a.words) + len(b.words) > 0
+WITH t AS (SELECT doc_id, lang, source, list_distinct(list_filter(string_split_regex(lower(text), '[^\p{L}\p{N}]+'), lambda x: x <> '')) AS words FROM documents),
+p AS (SELECT a.doc_id AS a_id, b.doc_id AS b_id, len(a.words) + len(b.words) AS total, len(list_intersect(a.words, b.words)) AS common
+  FROM t a JOIN t b ON a.lang = b.lang AND least(len(a.words), len(b.words)) >= 0.5 * greatest(len(a.words), len(b.words)) WHERE length(a.source) = 4 AND length(b.source) > 4)
+SELECT a_id, b_id FROM p WHERE common >= 0.5 * (total - common) AND total > 0
 """)
 def text_similarity_join(spark, d):
+    """Posts of the first ten sources with similar ones of the other sources."""
     from braidstream.operators.similarity import similar_texts
 
-    return similar_texts(load(spark, d, "documents").filter("n_chars BETWEEN 20 AND 2000"), 0.5)
+    docs = load(spark, d, "documents").select("doc_id", "text", "lang", "source")
+    return similar_texts(docs.filter("length(source) = 4").drop("source"), docs.filter("length(source) > 4").drop("source"), 0.5)
 
 
 @entry("vector_theta_join", """
 WITH v AS (SELECT vec_id, label, list_transform(embedding, lambda x: CAST(x AS DOUBLE)) AS e FROM embeddings)
 SELECT a.vec_id AS a_id, b.vec_id AS b_id FROM v a JOIN v b ON a.label = b.label
-WHERE a.vec_id % 2 = 0 AND b.vec_id % 2 = 1 AND list_cosine_similarity(a.e, b.e) >= 0.3
+WHERE a.vec_id < b.vec_id AND list_cosine_similarity(a.e, b.e) >= 0.3
 """)
 def vector_theta_join(spark, d):
     return execute.probe_join(w.vector_pairs(spark, d, 0.3))

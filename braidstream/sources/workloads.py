@@ -138,15 +138,14 @@ def monitoring(spark: SparkSession, sf_dir: str) -> JoinQuery:
 
 
 def text_pairs(spark: SparkSession, sf_dir: str, threshold: float = 0.5) -> JoinQuery:
-    """Two streams of texts (even and odd ids), similar by word sets, same language.
+    """Two streams of texts, the first ten sources and the others, similar by word sets, same language.
 
-    A shared rare word is what makes pairs meet: every text lists the words of its prefix in a fixed
-    order, long enough that two sets of the required similarity share one (prefix filter).
+    As a plain theta join; ``operators.similarity`` has the prefix filter for large inputs.
     """
-    docs = load(spark, sf_dir, "documents").filter("n_chars BETWEEN 20 AND 2000").select("doc_id", "lang", tokens(F.col("text")).alias("words"))
+    docs = load(spark, sf_dir, "documents").select("doc_id", "lang", "source", tokens(F.col("text")).alias("words"))
     b = query()
-    for name, rest in (("a", 0), ("b", 1)):
-        df = docs.filter(f"doc_id % 2 = {rest}").select(F.col("doc_id").alias(f"{name}_id"), "lang", "words")
+    for name, sources in (("a", "length(source) = 4"), ("b", "length(source) > 4")):
+        df = docs.filter(sources).select(F.col("doc_id").alias(f"{name}_id"), "lang", "words")
         b.relation(name, df, by_key(f"{name}_id", "MINUTE"), [f"{name}_id", "lang", "words"], rid=f"{name}_id")
     q = b.select("a.a_id", "b.b_id").build()
     similar = Predicate("a", "b", f"jaccard(a.words, b.words) >= {threshold}", "similarity", udf=lambda: jaccard(F.col(flat("a", "words")), F.col(flat("b", "words"))) >= threshold)
@@ -154,15 +153,15 @@ def text_pairs(spark: SparkSession, sf_dir: str, threshold: float = 0.5) -> Join
 
 
 def vector_pairs(spark: SparkSession, sf_dir: str, threshold: float) -> JoinQuery:
-    """Two streams of vectors with one label and a cosine of at least ``threshold``."""
+    """Pairs of vectors with one label and a cosine of at least ``threshold``, each pair once."""
     vectors = load(spark, sf_dir, "embeddings")
     b = query()
-    for name, rest in (("a", 0), ("b", 1)):
-        df = vectors.filter(f"vec_id % 2 = {rest}").select(F.col("vec_id").alias(f"{name}_id"), "label", "embedding")
+    for name in ("a", "b"):
+        df = vectors.select(F.col("vec_id").alias(f"{name}_id"), "label", "embedding")
         b.relation(name, df, by_key(f"{name}_id", "MINUTE"), [f"{name}_id", "label", "embedding"], rid=f"{name}_id")
     q = b.select("a.a_id", "b.b_id").build()
     close = Predicate("a", "b", f"cosine(a.embedding, b.embedding) >= {threshold}", "similarity", udf=lambda: cosine(F.col(flat("a", "embedding")), F.col(flat("b", "embedding"))) >= threshold)
-    return JoinQuery(q.relations, (equi("a", "label", "b", "label"), close), q.output)
+    return JoinQuery(q.relations, (equi("a", "label", "b", "label"), theta("a", "b", "a.a_id < b.b_id", "inequality"), close), q.output)
 
 
 def dialogue(spark: SparkSession, sf_dir: str) -> JoinQuery:
