@@ -7,6 +7,7 @@ from collections.abc import Sequence
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from braidstream.functions.scalar import bin_of
@@ -140,19 +141,19 @@ def arrival_rate(df: DataFrame, time: str, size: str, slide: str | None = None,
     return df.groupBy(*keys, w.alias("w")).agg(F.count("*").alias("n")).select(*keys, F.col("w.start").alias("w_start"), F.col("w.end").alias("w_end"), "n")
 
 
-@pandas_udf("boolean")
+@pandas_udf(T.BooleanType())
 def close_values(a: pd.Series, b: pd.Series) -> pd.Series:
     """An arbitrary predicate in Python: values within five of each other."""
     return (a - b).abs() <= 5
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def spread(v: pd.Series) -> float:
     """A user aggregate: the distance from the smallest to the largest value."""
     return float(v.max() - v.min())
 
 
-@udtf(returnType="task int")
+@udtf(returnType=T.StructType([T.StructField("task", T.IntegerType())]))
 class RouteTasks:
     """A table function that lists the tasks of a store; ``explode`` does the same inside the JVM."""
 
