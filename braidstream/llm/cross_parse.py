@@ -106,14 +106,20 @@ class Parser:
         return out
 
     def _complete(self, step: list[dict[int, int]]) -> np.ndarray:
-        """Entries are the next state times the alphabet's size; negative where a phrase ended."""
-        first = np.zeros(self.width, np.int32)
+        """Entries are the next state times the alphabet's size; negative where a phrase ended.
+
+        One state more than the automaton has stands for a symbol that the language lacks: a phrase
+        of its own, which any next symbol ends. The initial state is left at once and never entered again.
+        """
+        lone = len(step) * self.width
+        first = np.full(self.width, lone, np.int32)
         for s, to in step[0].items():
             first[s] = to * self.width
-        table = np.tile(-first - 1, (len(step), 1)).astype(np.int32)
+        table = np.tile(-first - 1, (len(step) + 1, 1)).astype(np.int32)
         for state, moves in enumerate(step):
             for s, to in moves.items():
                 table[state, s] = to * self.width
+        table[0] = first
         return table.reshape(-1)
 
     def phrases(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:

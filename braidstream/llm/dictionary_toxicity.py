@@ -67,6 +67,10 @@ def units(word: str) -> list[str]:
     return [f"{word} ", *(word[:k] for k in BEGINNINGS if k <= len(word))]
 
 
+def start_of(word: str) -> str:
+    return f"{word} "[:START]
+
+
 def contrast(toxic: list[list[str]], ordinary: list[list[str]]) -> list[str]:
     """Words and word beginnings particular to toxic documents, most particular first.
 
@@ -132,13 +136,14 @@ def alone(unit: str, model: Dictionaries) -> bytes:
     return f" {unit}".encode() + model.ordinary[TAIL]
 
 
-class Margins(dict):
-    """Margins of words; the table itself tells which word starts are worth a look."""
+class Margins:
+    """Margins of words under a model. Only words that begin like an excerpt can have one that counts: a
+    window starts at the word, and so does every excerpt."""
 
     def __init__(self, model: Dictionaries):
-        super().__init__()
         self.model, self.words = model, {}
         self.ordinary, self.toxic = compressors(model.toxic, model.ordinary)
+        self.starts = {start_of(u) for u in model.toxic.decode(errors="ignore").split()}
 
     def gain(self, unit: str) -> tuple[int, int]:
         """Bytes that the toxic dictionary saves on a unit, and bytes beyond a full match."""
@@ -146,21 +151,15 @@ class Margins(dict):
         left = len(self.toxic(part))
         return len(self.ordinary(part)) - left, max(0, left - self.model.least)
 
-    def __missing__(self, start: str) -> bool:
-        """Whether the toxic dictionary saves anything on a word's first bytes."""
-        self[start] = found = self.gain(start)[0] > 0
-        return found
-
     def margin(self, word: str) -> float:
         if (best := self.words.get(word)) is None:
             best = self.words[word] = float(max(g - 2 * left for g, left in map(self.gain, units(word))))
         return best
 
     def of(self, text: str | None) -> list[float]:
-        if len(self) + len(self.words) > KEPT_MARGINS:
-            self.clear()
+        if len(self.words) > KEPT_MARGINS:
             self.words.clear()
-        return [self.margin(w) for w in words_of(text) if self[f"{w} "[:START]]]
+        return [self.margin(w) for w in words_of(text) if start_of(w) in self.starts]
 
 
 @lru_cache(maxsize=2)
@@ -170,7 +169,7 @@ def measured(model: Dictionaries) -> Margins:
 
 
 def margins(text: str | None, model: Dictionaries) -> list[float]:
-    """Margins of those of a text's words that the toxic dictionary shortens."""
+    """Margins of those of a text's words that begin like an excerpt."""
     return measured(model).of(text)
 
 
@@ -200,7 +199,7 @@ def fit(texts: list[str], labels: list[int], weights: list[float] | None = None)
     content = trained([w for words in ordinary for w in windows(words)][:40_000], ORDINARY_BYTES)
     model = calibrated(Dictionaries(excerpts, content), particular, texts, labels, weights)
     found = measured(model)
-    colliding = {w for words in ordinary for w in words if found[f"{w} "[:START]] and found.margin(w) >= model.threshold}
+    colliding = {w for words in ordinary for w in words if start_of(w) in found.starts and found.margin(w) >= model.threshold}
     if not colliding:
         return model
     harmless = "".join(f" {w}" for w in sorted(colliding)).encode()[:HARMLESS_BYTES]

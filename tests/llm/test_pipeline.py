@@ -1,0 +1,49 @@
+import corpus_pipeline
+from braidstream.llm import best_fit_pack, cross_parse, quality_qda, secret_scan, simhash_ring
+from tests.llm.test_search_and_rules import grouped, plain_fingerprint
+
+
+def test_stages_one_by_one(spark, small, tmp_path):
+    """Every stage against its decisions made apart, on the rows that its predecessor kept."""
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    kept = {}
+    for name, stage in corpus_pipeline.STAGES:
+        before = docs
+        out = stage(spark, docs, small)
+        out.write.parquet(f"{tmp_path}/{name}")
+        docs = spark.read.parquet(f"{tmp_path}/{name}")
+        kept[name] = docs
+        texts = {r["doc_id"]: r["text"] for r in before.collect()}
+        if name != "packing":
+            assert docs.columns == before.columns
+            after = {r["doc_id"]: r["text"] for r in docs.collect()}
+        if name == "quality":
+            model = quality_qda.train(before, spark.read.parquet(f"{small}/labels.parquet"))
+            assert set(after) == {r["doc_id"] for r in quality_qda.score(before, model).filter("predicted = 1").collect()}
+        if name == "language":
+            rows = cross_parse.identify(before, cross_parse.train(before)).collect()
+            assert set(after) == {r["doc_id"] for r in rows if r["lang_pred"] != "und" and r["score"] >= cross_parse.LEAST_SCORE}
+        if name == "near_duplicates":
+            groups = grouped({i: plain_fingerprint(t) for i, t in texts.items()})
+            assert set(after) == set(groups.values())
+        if name == "secrets":
+            assert after == {i: secret_scan.redacted(t) for i, t in texts.items()}
+            assert all(r["n_chars"] == len(r["text"]) for r in docs.collect())
+        if name == "packing":
+            assert {r["doc_id"] for r in docs.collect()} == set(texts)
+    assert corpus_pipeline.run(spark, small).count() == kept["packing"].count()
+    assert best_fit_pack.ROUNDS and simhash_ring.DISTANCE == 3
+
+
+def test_empty_corpus(spark, small, docs):
+    frame = docs([]).drop("score", "key")
+    for _, stage in corpus_pipeline.STAGES:
+        frame = stage(spark, frame, small)
+        assert frame.count() == 0
+
+
+def test_odd_corpus(spark, small, docs, odd):
+    frame = docs(odd).drop("score", "key")
+    for _, stage in corpus_pipeline.STAGES:
+        frame = stage(spark, frame, small)
+    frame.collect()
