@@ -9,7 +9,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from braidstream.functions.arrival import EXPIRES, FOREVER, KEY, alive, earlier, expiry, micros, order_key
@@ -24,7 +24,8 @@ Orders = dict[Node, tuple[Node, ...]]
 
 @dataclass(frozen=True)
 class Options:
-    """How hops join, over how many tasks, and how inner results are kept (``write``, ``persist`` or ``inline``)."""
+    """How hops join (see ``chosen_local`` and ``local_join``), over how many tasks, and how inner results are
+    kept (``write``, ``persist`` or ``inline``)."""
 
     local: str = "auto"
     tasks: int = 4
@@ -40,18 +41,44 @@ def store(q: JoinQuery, name: str) -> DataFrame:
     return rows.select(*[F.col(c).alias(flat(name, c)) for c in r.columns], order_key(at, q.position(name), rid).alias(KEY), expiry(at, r.window).alias(EXPIRES))
 
 
+def time_bin(at: Column, width: int) -> Column:
+    """The number of the span of ``width`` micros that holds ``at``, in whole-number arithmetic."""
+    return ((at - F.pmod(at, F.lit(width))) / F.lit(width)).cast("long")
+
+
+def chosen_local(q: JoinQuery, met: tuple[str, ...], target: Node, local: str) -> str:
+    """``auto`` picks time bins where a hop has windows but no equality, value bins for a band without windows, and
+    otherwise leaves the choice to Catalyst."""
+    predicates = q.between(met, target.leaves)
+    if local != "auto" or any(p.equi for p in predicates):
+        return local
+    if all(q.relation(n).window is not None for n in target.leaves):
+        return "time"
+    return "range" if any(p.band for p in predicates) else local
+
+
 def hop(q: JoinQuery, partial: DataFrame, met: tuple[str, ...], held: DataFrame, target: Node, options: Options) -> DataFrame:
-    """Extend partial results by the rows of a store that came earlier, match, and share a window."""
+    """Extend partial results by the rows of a store that came earlier, match, and share a window.
+
+    With ``time`` bins as wide as the target's largest window, a stored row that is still in its window
+    lies in the probe's bin or the one before, so work grows with the bins and not with their square.
+    """
     held = held.withColumnsRenamed({KEY: "_store_key", EXPIRES: "_store_expires"})
     conditions = [earlier(F.col("_store_key"), F.col(KEY))]
     windowed = any(q.relation(n).window is not None for n in (*met, *target.leaves))
     if windowed:
         conditions.append(alive(F.col(KEY), F.least(EXPIRES, "_store_expires")))
-    predicates = q.between(met, target.leaves)
-    rows = local_join.join(partial, held, predicates, conditions, options.local, options.tasks, F.col("_store_key"))
+    local = chosen_local(q, met, target, options.local)
+    if local == "time":
+        width = max(1, int(max(q.relation(n).window for n in target.leaves) * 1_000_000))
+        now = time_bin(F.col(KEY)["at"], width)
+        partial = partial.withColumn("_probe_bin", F.explode(F.array(now - 1, now)))
+        held = held.withColumn("_time_bin", time_bin(F.col("_store_key")["at"], width))
+        conditions.insert(0, F.col("_probe_bin") == F.col("_time_bin"))
+    rows = local_join.join(partial, held, q.between(met, target.leaves), conditions, local, options.tasks, F.col("_store_key"))
     if windowed:
         rows = rows.withColumn(EXPIRES, F.least(EXPIRES, "_store_expires"))
-    return rows.drop("_store_key", "_store_expires")
+    return rows.drop("_store_key", "_store_expires", "_probe_bin", "_time_bin")
 
 
 def probe_chain(q: JoinQuery, frames: dict[Node, DataFrame], order: tuple[Node, ...], options: Options = Options(), observer: Callable[[int, DataFrame], DataFrame] | None = None) -> DataFrame:

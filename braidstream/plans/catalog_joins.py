@@ -121,7 +121,7 @@ def windowed_funnel(spark, d):
 
 @entry("windowed_theta3", window_sql(VKP, {"v": 2, "k": 1, "p": 3}, "v.value < k.value AND abs(k.value - p.value) <= 5"))
 def windowed_theta3(spark, d):
-    return execute.probe_join(w.theta3(spark, d), options=Options(local="range"))
+    return execute.probe_join(w.theta3(spark, d))
 
 
 @entry("local_join_nested", window_sql(VKP, {"v": 12, "k": 12, "p": 12}, "v.user_id = k.user_id AND k.user_id = p.user_id"))

@@ -15,7 +15,7 @@ from braidstream.plans.catalog_joins import entry as _entry
 from braidstream.plans.cost import storage_cost, tree_probe_cost
 from braidstream.plans.model import Resources, Stats
 from braidstream.plans.probe_order import best_orders, given_orders, greedy_orders, worst_orders
-from braidstream.plans.statistics import measure, pair_selectivity
+from braidstream.plans.statistics import measure, pair_selectivity, sketched_pairs
 from braidstream.plans.topology import compile_plan, topology_frame
 from braidstream.plans.tree import SHAPES, flat_tree, left_deep, shape_tree
 from braidstream.plans.tree_search import fuse_chain
@@ -182,6 +182,15 @@ def stats_selectivity(spark, d):
     return pair_selectivity(load(spark, d, "orders"), load(spark, d, "lineitem"), "o_orderkey", "l_orderkey")
 
 
+@entry("stats_sketch_join_size", "SELECT CAST(count(*) AS BIGINT) AS exact, true AS close FROM orders JOIN lineitem ON o_orderkey = l_orderkey")
+def stats_sketch_join_size(spark, d):
+    """The sketch is within a tenth of the exact number of pairs."""
+    o, l = load(spark, d, "orders"), load(spark, d, "lineitem")
+    exact = pair_selectivity(o, l, "o_orderkey", "l_orderkey").select(F.col("pairs").alias("exact"))
+    rough = sketched_pairs(o, l, "o_orderkey", "l_orderkey")
+    return exact.crossJoin(rough).select("exact", (F.abs(F.col("pairs") - F.col("exact")) <= 0.1 * F.col("exact")).alias("close"))
+
+
 def _plan_sql(fanouts: list[float], capacity: float) -> str:
     """Probe and storage totals of the flat plan of a three-way chain, counted in SQL."""
     chain = chain_sql(fanouts, "1 AS x").split(" SELECT 1 AS x")[0]
@@ -262,6 +271,17 @@ def fuse_trace_chain4(spark, d):
     return spark.createDataFrame(rows, "trace string, round int, first string, last string, added double, storage double")
 
 
+@entry("fuse_trace_q2", """SELECT * FROM (VALUES (1, 'n', 'r', 25.0::DOUBLE, 53155.0::DOUBLE), (2, 's', 'r', 100.0, 53255.0), (3, 'p', 'ps', 51000.0, 104255.0)) t(round, first, last, added, storage)""")
+def fuse_trace_q2(spark, d):
+    """Fusion of the five-way chain under stated statistics: the small dimensions first, then the large link."""
+    sizes = {"p": 2000.0, "ps": 51000.0, "s": 100.0, "n": 25.0, "r": 5.0}
+    keys = {("p", "ps"): 1 / 2000, ("ps", "s"): 1 / 100, ("s", "n"): 1 / 25, ("n", "r"): 1 / 5}
+    stats = Stats(sizes, {frozenset(k): f for k, f in keys.items()})
+    steps = fuse_chain(list(sizes), 150_000, stats)[1]
+    rows = [(s.round, s.first, s.last, round(s.added, 6), round(s.storage, 6)) for s in steps]
+    return spark.createDataFrame(rows, "round int, first string, last string, added double, storage double")
+
+
 @entry("tasks_by_capacity", "SELECT share, CAST(ceil(1 / share) AS BIGINT) AS n_tasks FROM (VALUES (0.1::DOUBLE), (0.2), (0.5), (1.0)) t(share)")
 def tasks_by_capacity(spark, d):
     n = load(spark, d, "events").agg(F.count("*").alias("n"))

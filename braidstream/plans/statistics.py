@@ -59,3 +59,19 @@ def pair_selectivity(left: DataFrame, right: DataFrame, left_key: str, right_key
     pairs = a.join(b, "k").agg(F.coalesce(F.sum(F.col("a") * F.col("b")), F.lit(0)).cast("long").alias("pairs"))
     total = left.agg(F.count("*").alias("n_left")).crossJoin(right.agg(F.count("*").alias("n_right")))
     return pairs.crossJoin(total)
+
+
+def sketched_pairs(left: DataFrame, right: DataFrame, left_key: str, right_key: str, buckets: int = 16_384, rows: int = 7) -> DataFrame:
+    """Join size from signed bucket sums of either side, a synopsis of fixed size: the median of independent rows.
+
+    Sides are summarized apart, so the sketches can be kept per relation and combined later.
+    """
+
+    def summary(df: DataFrame, key: str, name: str) -> DataFrame:
+        numbers = F.explode(F.array(*[F.lit(i) for i in range(rows)])).alias("row")
+        signed = df.select(F.col(key).alias("k"), numbers).withColumns({"bucket": F.pmod(F.xxhash64("k", "row"), F.lit(buckets)), "sign": 1 - 2 * F.pmod(F.xxhash64("row", "k", F.lit("sign")), F.lit(2))})
+        return signed.filter("k IS NOT NULL").groupBy("row", "bucket").agg(F.sum("sign").alias(name))
+
+    products = summary(left, left_key, "a").join(summary(right, right_key, "b"), ["row", "bucket"])
+    per_row = products.groupBy("row").agg(F.sum(F.col("a") * F.col("b")).alias("pairs"))
+    return per_row.agg(F.percentile("pairs", 0.5).cast("long").alias("pairs"))

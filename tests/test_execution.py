@@ -120,6 +120,20 @@ def test_random_theta_queries_equal_the_definition(spark):
             assert found(run) == want
 
 
+@pytest.mark.parametrize("windows", [(1, 1, 1), (5, 20, 3), (0.5, 7, 50)])
+def test_time_bins_lose_nothing(spark, windows):
+    rnd = random.Random(9)
+    b = query()
+    for n, window in zip(("a", "b", "c"), windows):
+        rows = [(i, rnd.randint(0, 20), rnd.randint(-30, 50)) for i in range(40)]
+        b.relation(n, spark.createDataFrame(rows, f"{n}_id int, v int, s long"), "timestamp_seconds(s)", [f"{n}_id", "v"], rid=f"{n}_id", window=window)
+    q = b.where("a", "b", "a.v < b.v").where("b", "c", "b.v <> c.v").build()
+    assert execute.chosen_local(q, ("a",), flat_tree(q.names).children[1], "auto") == "time"
+    want = found(baselines.native_join(q))
+    assert want and found(execute.probe_join(q)) == want
+    assert found(execute.tree_join(q, left_deep(q.names), options=Options(keep="inline"))) == want
+
+
 def test_random_placement_is_immune_to_skew(spark):
     rows = spark.range(10_000).withColumn("k", F.lit(1))
     sizes = [r["count"] for r in place_random(rows, F.col("id"), 4).groupBy(TASK).count().collect()]
