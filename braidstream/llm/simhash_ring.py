@@ -120,13 +120,15 @@ def group(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text")
 def keep_one(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """``docs`` with one document of each component: the one with the smallest id.
 
-    Rows that repeat an id are one document; of those one row stays.
+    Rows that repeat an id are one document; of those one row stays. A null id is an id like any other, and
+    larger than all.
     """
     prints = checkpointed(fingerprints(docs, id_column, text_column))
-    winners = prints.join(labelled(prints), "fp").filter("doc_id = component_id")
-    counted = checkpointed(winners.groupBy("doc_id").agg(F.count("*").alias("n")).withColumnRenamed("doc_id", "winner"))
-    kept = docs.join(counted.filter("n = 1"), F.col(id_column) == F.col("winner"), "left_semi")
+    winners = prints.join(labelled(prints), "fp").filter("doc_id <=> component_id")
+    counted = checkpointed(winners.groupBy("doc_id").agg(F.count("*").alias("n")).withColumnRenamed("doc_id", "_winner_id"))
+    same = F.col(id_column).eqNullSafe(F.col("_winner_id"))
+    kept = docs.join(counted.filter("n = 1"), same, "left_semi")
     if counted.filter("n > 1").isEmpty():
         return kept
-    repeated = docs.join(counted.filter("n > 1"), F.col(id_column) == F.col("winner"), "left_semi")
+    repeated = docs.join(counted.filter("n > 1"), same, "left_semi")
     return kept.unionByName(repeated.dropDuplicates([id_column]))

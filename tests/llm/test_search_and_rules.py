@@ -44,7 +44,7 @@ def test_topk_with_odd_vectors(spark):
     rng = np.random.default_rng(4)
     rows = [(i, (rng.normal(size=20) * (1 + i % 7)).astype(np.float32).tolist()) for i in range(300)]
     rows += [(300, None), (301, [None] * 20), (302, [float("nan")] * 20), (303, [float("inf")] + [0.0] * 19), (304, rows[0][1]), (305, rows[0][1]), (350, [0.5, 0.25]), (400, [])]
-    df = spark.createDataFrame([(i, v, None, None, None) for i, v in rows], VECTORS)
+    df = spark.createDataFrame([(i, v, None, None, None) for i, v in [*rows, (None, rows[0][1])]], VECTORS)
     got = sorted(tuple(r) for r in norm_topk.search(df, F.col("vec_id") % 50 == 0).select("query_id", "rank", "vec_id", "score").collect())
     assert got == exact(rows, 5)
     assert norm_topk.search(df.limit(0), F.col("vec_id") % 50 == 0).count() == 0
@@ -182,6 +182,8 @@ def test_one_of_each_group_stays(docs):
     texts = ["a b c d e f g", "A b c d e f g", "other words are here now", None, "", "a b c d e f g"]
     frame = docs(texts, ids=[5, 3, 7, 9, 8, 5])
     assert sorted(r["doc_id"] for r in simhash_ring.keep_one(frame).collect()) == [3, 7, 8]
+    nameless = docs(["a b c d e f g", "something else entirely here", "a b c d e f g"], ids=[None, None, 4])
+    assert sorted(map(str, (r["doc_id"] for r in simhash_ring.keep_one(nameless).collect()))) == ["4", "None"]
     twice = docs(["a b c d e", "a b c d e"], ids=[4, 4])
     assert simhash_ring.keep_one(twice).count() == 1
 
