@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from braidstream.functions.arrival import KEY
+from braidstream.functions.arrival import KEY, micros
 from braidstream.functions.scalar import copies
 from braidstream.operators import execute
 from braidstream.operators.execute import Options, chosen_orders, frames_of, merged
@@ -94,7 +94,7 @@ def local_work(probes: DataFrame, stored: DataFrame, time: str, n_tasks: int, bu
     Arrivals are counted per bucket first; inside a bucket each probe counts the stored rows of
     earlier buckets, so no pair is formed.
     """
-    bucket = F.floor(F.unix_seconds(time) / bucket_s).alias("bucket")
+    bucket = F.floor(micros(F.col(time)) / (bucket_s * 1_000_000)).alias("bucket")
     p, s = probes.groupBy(bucket).agg(F.count("*").alias("probes")), stored.groupBy(bucket).agg(F.count("*").alias("stored"))
     both = p.join(s, "bucket", "full").fillna(0, ["probes", "stored"])
     before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)

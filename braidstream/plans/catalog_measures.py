@@ -345,5 +345,5 @@ h AS (SELECT *, coalesce(sum(stored) OVER (ORDER BY bucket ROWS BETWEEN UNBOUNDE
 SELECT bucket, n AS n_tasks, CAST(probes * ceil(held / n::DOUBLE) AS BIGINT) AS evaluations FROM h, (VALUES (1), (4)) k(n) WHERE probes > 0""")
 def local_work_growth(spark, d):
     """A quarter of the predicate evaluations per task with four tasks."""
-    e = load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    e = load(spark, d, "events")
     return execute.merged([measures.local_work(e.filter("event_type = 'view'"), e.filter("event_type = 'click'"), "ts", n, 86400) for n in (1, 4)])
