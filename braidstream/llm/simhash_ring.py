@@ -118,17 +118,21 @@ def group(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text")
 
 
 def keep_one(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """``docs`` with one document of each component: the one with the smallest id.
+    """``docs`` with one document of each component: the one with the smallest id (a null id is larger than all).
 
-    Rows that repeat an id are one document; of those one row stays. A null id is an id like any other, and
-    larger than all.
+    Where ids repeat, a document is an id with a fingerprint, and of rows that share both one stays; the
+    fingerprints then travel with the rows.
     """
     prints = checkpointed(fingerprints(docs, id_column, text_column))
-    winners = prints.join(labelled(prints), "fp").filter("doc_id <=> component_id")
-    counted = checkpointed(winners.groupBy("doc_id").agg(F.count("*").alias("n")).withColumnRenamed("doc_id", "_winner_id"))
+    winners = prints.join(labelled(prints), "fp").filter("doc_id <=> component_id").select(F.col("doc_id").alias("_winner_id"), F.col("fp").alias("_winner_fp"))
     same = F.col(id_column).eqNullSafe(F.col("_winner_id"))
-    kept = docs.join(counted.filter("n = 1"), same, "left_semi")
-    if counted.filter("n > 1").isEmpty():
-        return kept
-    repeated = docs.join(counted.filter("n > 1"), same, "left_semi")
-    return kept.unionByName(repeated.dropDuplicates([id_column]))
+    if prints.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
+        return docs.join(winners, same, "left_semi")
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
+
+    def make():
+        return lambda rows: rows | {"_fp": [fingerprint((t or "").encode()) for t in rows[text_column]]}
+
+    marked = map_batches(docs, docs.columns, f"{schema}, _fp long", make)
+    kept = marked.join(winners, same & (F.col("_fp") == F.col("_winner_fp")), "left_semi")
+    return kept.dropDuplicates([id_column, "_fp"]).drop("_fp")
