@@ -166,7 +166,7 @@ class Parser:
         return names, scores
 
 
-@lru_cache(maxsize=2)
+@lru_cache(maxsize=1)
 def parser(texts: tuple[tuple[str, str], ...]) -> Parser:
     """The worker's parser of the given learning texts; only these few kilobytes travel with tasks."""
     return Parser(dict(texts))

@@ -18,7 +18,7 @@ from tokenizers import Tokenizer
 
 WORD_END = "</w>"
 #: Words kept per Python worker before the table starts anew.
-KEPT_WORDS = 500_000
+KEPT_WORDS = 340_000
 #: The vocabulary's split, for Latin-1 text.
 LETTERS, NUMBERS = "a-zªµºß-öø-ÿ", "0-9²³¹¼½¾"
 SPACES = r"\t-\r \x85\xa0"
