@@ -83,11 +83,14 @@ def main() -> None:
         n = input_rows(q)
         times[name] = round(statistics.mean(seconds(lambda: consume(build())) for _ in range(RUNS)), 3)
         rates[name] = round(n / times[name])
+    week = w.event_types(spark, SF_DIR, {"v": "view", "k": "click"}, {}, [p for p in theta.predicates if p.pair == frozenset("vk")])
+    week = week.with_frames({r.name: r.df.filter("ts < TIMESTAMP_NTZ '2024-01-08 00:00:00'") for r in week.relations})
+    nested = {k: seconds(lambda: consume(execute.probe_join(week, options=execute.Options(local="nested", tasks=k)))) for k in (1, 2, 4, 8)}
     names = [f"r{i}" for i in range(7)]
     seven = Stats({n: 1e6 for n in names}, {frozenset(p): 1e-6 for p in zip(names, names[1:])})
     optimizer = seconds(lambda: greedy_orders(tree.flat_tree(names), seven, Resources(4)))
     total = round(sum(times.values()), 3)
-    print(json.dumps({"metric": "headline queries", "value": total, "unit": "sec", "queries": times, "input_rows_per_sec": rates, "probe_order_n7_sec": round(optimizer, 5), "runs": RUNS, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1]}))
+    print(json.dumps({"metric": "headline queries", "value": total, "unit": "sec", "queries": times, "input_rows_per_sec": rates, "probe_order_n7_sec": round(optimizer, 5), "nested_speed_up": {k: round(nested[1] / t, 2) for k, t in nested.items()}, "runs": RUNS, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1]}))
 
 
 if __name__ == "__main__":

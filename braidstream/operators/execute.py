@@ -8,12 +8,14 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from itertools import combinations
 
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from braidstream.functions.arrival import EXPIRES, FOREVER, KEY, alive, earlier, expiry, micros, order_key
 from braidstream.operators import local_join
+from braidstream.plans.cost import join_size
 from braidstream.plans.model import JoinQuery, Relation, Resources, Stats, flat
 from braidstream.plans.probe_order import greedy_orders
 from braidstream.plans.tree import Fused, Leaf, Node, flat_tree
@@ -133,6 +135,9 @@ def frames_of(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, opt
 
 def operator(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, options: Options, orders: Callable | dict | None = None) -> DataFrame:
     """All composite rows of one operator."""
+    if options.local == "nested":
+        for a, b in combinations(node.children, 2):
+            local_join.refuse_if_quadratic(join_size(a.leaves, stats), join_size(b.leaves, stats))
     frames = frames_of(q, node, stats, resources, options, orders if callable(orders) else None)
     return merged(list(chains(q, node, frames, chosen_orders(node, stats, resources, orders), options).values()))
 

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from braidstream.functions.scalar import bin_of
 from braidstream.operators.placement import TASK, place_random, route_broadcast
-from braidstream.plans.model import Predicate, flat, flat_names
+from braidstream.plans.model import Predicate, flat
 
 HINTS = {"hash": "shuffle_hash", "merge": "merge", "broadcast": "broadcast", "replicate": "shuffle_replicate_nl"}
 #: Estimated comparisons of one nested hop above which it is refused.
@@ -26,19 +26,11 @@ def conjunction(parts: list[Column]) -> Column:
 
 
 def residual(p: Predicate) -> Column:
-    """The predicate in a form that is no join key: both sides of the equality mention both relations."""
-    if p.equi:
-        a, b = F.col(flat(p.left, p.equi[0])), F.col(flat(p.right, p.equi[1]))
-        return F.least(a, b) == F.greatest(a, b) if p.kind == "equi" else p.column()
-    return p.column()
-
-
-def null_safe_residual(p: Predicate) -> Column:
-    """As ``residual``; null keys never match."""
-    if not p.equi:
+    """The predicate in a form that is no join key: both sides of an equality mention both relations, and null keys never match."""
+    if p.kind != "equi" or not p.equi:
         return p.column()
     a, b = F.col(flat(p.left, p.equi[0])), F.col(flat(p.right, p.equi[1]))
-    return a.isNotNull() & b.isNotNull() & residual(p)
+    return a.isNotNull() & b.isNotNull() & (F.least(a, b) == F.greatest(a, b))
 
 
 def refuse_if_quadratic(left_rows: float, right_rows: float) -> None:
@@ -51,7 +43,7 @@ def join(partial: DataFrame, store: DataFrame, predicates: list[Predicate], more
     """Rows of ``partial`` with rows of ``store`` under the predicates and the further conditions."""
     if local == "nested":
         sides = route_broadcast(partial, tasks).withColumnRenamed(TASK, "_probe_task"), place_random(store, store_rid, tasks)
-        condition = (F.col("_probe_task") == F.col(TASK)) & conjunction([*map(null_safe_residual, predicates), *more])
+        condition = (F.col("_probe_task") == F.col(TASK)) & conjunction([*map(residual, predicates), *more])
         return sides[0].join(sides[1], condition).drop("_probe_task", TASK)
     if local == "range" and (banded := next((p for p in predicates if p.band), None)):
         return _binned(partial, store, banded, predicates, more)
@@ -84,6 +76,3 @@ def theta_join(left: DataFrame, right: DataFrame, condition: str | Column, n_tas
     condition = F.expr(condition) if isinstance(condition, str) else condition
     return copies.join(held, (F.col("_probe_task") == F.col(TASK)) & condition).drop("_probe_task", TASK)
 
-
-def predicate_text(predicates: list[Predicate]) -> str:
-    return " AND ".join(flat_names(p.expr, (p.left, p.right)) for p in predicates) or "true"

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from braidstream.functions.arrival import KEY, micros
+from braidstream.functions.arrival import micros
 from braidstream.functions.scalar import copies
 from braidstream.operators import execute
 from braidstream.operators.execute import Options, chosen_orders, frames_of, merged
@@ -122,5 +122,14 @@ def chain_counts(q: JoinQuery, options: Options = Options()) -> DataFrame:
     return merged([d.agg(F.count("*").alias("n")).select(F.lit(str(n)).alias("anchor"), "n") for n, d in parts.items()])
 
 
-def latest_arrival(rows: DataFrame) -> DataFrame:
-    return rows.withColumn("arrival_us", F.col(KEY)["at"])
+
+def latency(rows: DataFrame, start_us: str, end_us: str) -> DataFrame:
+    """Seconds from ``start_us`` to ``end_us``: quartile box, whiskers at 0.025 and 0.975, and the mean.
+
+    For wall-clock latency the later component carries its ingest time along and the sink adds its own clock;
+    for event time the two are arrivals.
+    """
+    at = [0.025, 0.25, 0.5, 0.75, 0.975]
+    lag = rows.select(((F.col(end_us) - F.col(start_us)) / 1e6).alias("lag"))
+    q = lag.agg(F.percentile("lag", at).alias("q"), F.round(F.avg("lag"), 3).alias("mean"))
+    return q.select(*[F.round(F.col("q")[i], 3).alias(f"p{str(x)[2:]}") for i, x in enumerate(at)], "mean")

@@ -10,7 +10,7 @@ from braidstream.operators.execute import Options
 from braidstream.plans import sql_front
 from braidstream.plans.model import Resources
 from braidstream.plans.statistics import measure
-from braidstream.plans.tree import Fused, Leaf, flat_tree, left_deep, parse_tree, shape_tree
+from braidstream.plans.tree import Leaf, flat_tree, left_deep, parse_tree, shape_tree
 from braidstream.plans.tree_search import fuse_chain, fuse_graph
 from braidstream.sources import workloads as w
 from braidstream.sources.tables import load
@@ -313,6 +313,3 @@ def late_arrival_equivalence(spark, d):
 
     return replay_in_batches(w.funnel(spark, d), parse_tree("((v k) p)"), batches=3, delay_s=3600)
 
-
-def tree_of(q, text: str | None) -> Fused:
-    return flat_tree(q.names) if text is None else parse_tree(text)

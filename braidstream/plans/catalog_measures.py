@@ -334,10 +334,7 @@ def latency_summary(spark, d):
 
     e = load(spark, d, "events").select("user_id", "event_type", micros(F.col("ts")).alias("us"))
     v, p = (e.filter(F.col("event_type") == k).select("user_id", F.col("us").alias(n)) for k, n in (("view", "a"), ("purchase", "b")))
-    lag = v.join(p, "user_id").filter("b > a AND b - a < 43200000000").select(((F.col("b") - F.col("a")) / 1e6).alias("lag"))
-    at = [0.025, 0.25, 0.5, 0.75, 0.975]
-    q = lag.agg(F.percentile("lag", at).alias("q"), F.round(F.avg("lag"), 3).alias("mean"))
-    return q.select(*[F.round(F.col("q")[i], 3).alias(f"p{str(x)[2:]}") for i, x in enumerate(at)], "mean")
+    return measures.latency(v.join(p, "user_id").filter("b > a AND b - a < 43200000000"), "a", "b")
 
 
 @entry("local_work_growth", """WITH p AS (SELECT CAST(floor(epoch_us(ts) // 1000000 / 86400) AS BIGINT) AS bucket, count(*) FILTER (event_type = 'view') AS probes, count(*) FILTER (event_type = 'click') AS stored FROM events WHERE event_type IN ('view', 'click') GROUP BY 1),

@@ -76,13 +76,26 @@ class Incremental:
         return self.spark.read.schema(f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in schema.fields)}, batch_id long").parquet(self.places[str(node)])
 
     def chain(self, order: tuple[Node, ...], batch_id: int) -> DataFrame:
-        """New results whose last processed component is one of the batch's rows of ``order[0]``."""
+        """New results whose last processed component is one of the batch's rows of ``order[0]``.
+
+        Where a hop has windows on both sides but no equality, bins as wide as the largest of them make
+        a probe meet three bins of the store: rows may be processed out of order, so both neighbours count.
+        """
         rows, met = self.table(order[0]).filter(F.col("batch_id") == batch_id).drop("batch_id"), order[0].leaves
         for target in order[1:]:
             held = self.table(target).drop("batch_id").withColumnsRenamed({SEQ: "_store_seq", AT: "_store_at", EXPIRES: "_store_expires"})
             conditions = [F.col("_store_seq") < F.col(SEQ), F.greatest(AT, "_store_at") < F.least(EXPIRES, "_store_expires")]
-            rows = local_join.join(rows, held, self.q.between(met, target.leaves), conditions, self.local, 4, F.col("_store_seq"))
-            rows = rows.withColumns({AT: F.greatest(AT, "_store_at"), EXPIRES: F.least(EXPIRES, "_store_expires")}).drop("_store_seq", "_store_at", "_store_expires")
+            predicates = self.q.between(met, target.leaves)
+            windows = [self.q.relation(n).window for n in (*met, *target.leaves)]
+            if None not in windows and not any(p.equi for p in predicates):
+                width = max(1, int(max(windows) * 1_000_000))
+                now = execute.time_bin(F.col(AT), width)
+                rows = rows.withColumn("_probe_bin", F.explode(F.array(now - 1, now, now + 1)))
+                held = held.withColumn("_time_bin", execute.time_bin(F.col("_store_at"), width))
+                conditions.insert(0, F.col("_probe_bin") == F.col("_time_bin"))
+            rows = local_join.join(rows, held, predicates, conditions, self.local, 4, F.col("_store_seq"))
+            rows = rows.withColumns({AT: F.greatest(AT, "_store_at"), EXPIRES: F.least(EXPIRES, "_store_expires")})
+            rows = rows.drop("_store_seq", "_store_at", "_store_expires", "_probe_bin", "_time_bin")
             met = (*met, *target.leaves)
         return rows
 

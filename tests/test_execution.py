@@ -11,7 +11,7 @@ from braidstream.operators import relational as ops
 from braidstream.operators.execute import Options
 from braidstream.operators.placement import TASK, place_by_key, place_random
 from braidstream.plans import sql_front, topology
-from braidstream.plans.model import JoinQuery, Resources, equi, query, theta
+from braidstream.plans.model import JoinQuery, Resources, Stats, equi, query, theta
 from braidstream.plans.probe_order import best_orders, greedy_orders, worst_orders
 from braidstream.plans.statistics import measure, sampled_selectivity
 from braidstream.plans.tree import all_chain_trees, flat_tree, left_deep, parse_tree
@@ -155,6 +155,15 @@ def test_refusals(spark):
 
     with pytest.raises(ValueError):
         refuse_if_quadratic(1e8, 1e8)
+    q = four(spark)
+    huge = Stats({n: 1e9 for n in q.names}, {})
+    with pytest.raises(ValueError):
+        execute.probe_join(q, huge, options=Options(local="nested"))
+
+
+def test_latency_box(spark):
+    rows = spark.range(101).selectExpr("0L AS a", "id * 1000000 AS b")
+    assert tuple(measures.latency(rows, "a", "b").first()) == (2.5, 25.0, 50.0, 75.0, 97.5, 50.0)
 
 
 def test_measured_statistics(spark, small):

@@ -46,6 +46,13 @@ def test_batches_equal_replay(spark, small, tree):
     assert found(replay_in_batches(q, parse_tree(tree), 4, delay_s=3600)) == found(execute.probe_join(q))
 
 
+@pytest.mark.parametrize("tree", ["(v k p)", "((v k) p)"])
+def test_batches_equal_replay_without_equality(spark, small, tree):
+    q = w.theta3(spark, small)
+    want = found(execute.probe_join(q))
+    assert want and found(replay_in_batches(q, parse_tree(tree), 3, delay_s=7200)) == want
+
+
 def test_incremental_stream_and_restart(spark, small, folder, tmp_path):
     q, want = streamed(spark, small, folder), found(execute.probe_join(w.funnel(spark, small)))
     inc = Incremental(spark, q, parse_tree("((v k) p)"), str(tmp_path / "run"), 3600)
