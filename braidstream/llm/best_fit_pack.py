@@ -28,7 +28,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from braidstream.llm.common import checkpointed, map_batches
+from braidstream.llm.common import checkpointed, map_batches, releasable
 from braidstream.llm.word_tokens import tokenizer
 
 #: Pieces that one packing task holds, about.
@@ -37,6 +37,8 @@ GROUP_PIECES = 25_000
 ROUNDS = 2
 CLOSING = np.zeros(1, "<u4").tobytes()
 
+releasable(__name__, tokenizer.cache_clear)
+
 PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 

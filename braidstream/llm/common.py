@@ -34,6 +34,21 @@ def crc_of_id(modulus: int, column: str = "doc_id") -> Column:
     return F.crc32(F.col(column).cast("string").cast("binary")) % modulus
 
 
+_RELEASES: dict[str, Callable[[], None]] = {}
+
+
+def releasable(module: str, release: Callable[[], None]) -> None:
+    """Say how to give up what a module keeps in a Python worker between tasks."""
+    _RELEASES[module] = release
+
+
+def claim(module: str) -> None:
+    """A worker that turns to a module's tasks gives up what the others have kept."""
+    for name, release in _RELEASES.items():
+        if name != module:
+            release()
+
+
 def map_batches(df: DataFrame, columns: list[str], schema: str, make: Callable[[], Callable[[dict[str, list]], dict[str, list]]]) -> DataFrame:
     """Run a batch function over ``columns`` in Arrow batches.
 
@@ -47,6 +62,7 @@ def map_batches(df: DataFrame, columns: list[str], schema: str, make: Callable[[
     target = to_arrow_schema(StructType.fromDDL(schema))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim(make.__module__)
         work = make()
         for batch in batches:
             for start in range(0, batch.num_rows, SLICE_ROWS):

@@ -25,7 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from braidstream.llm.common import crc_of_id, map_batches
+from braidstream.llm.common import crc_of_id, map_batches, releasable
 
 #: Labelled characters that a language's automaton holds at most, and documents drawn for it, about.
 SAMPLE_CHARS, SAMPLE_DOCS, LONGEST_SAMPLE = 24_000, 60, 20_000
@@ -172,6 +172,9 @@ def parser(texts: tuple[tuple[str, str], ...]) -> Parser:
     return Parser(dict(texts))
 
 
+releasable(__name__, parser.cache_clear)
+
+
 def train(docs: DataFrame, usable=None) -> tuple[tuple[str, str], ...]:
     """A bounded text for every language: whole documents drawn by a hash at a rate from the language's count."""
     usable = crc_of_id(FOLDS) != HELD if usable is None else usable

@@ -32,7 +32,7 @@ import numpy as np
 import zstandard
 from pyspark.sql import DataFrame
 
-from braidstream.llm.common import crc_of_id, map_batches
+from braidstream.llm.common import crc_of_id, map_batches, releasable
 from braidstream.llm.labelled import sample
 
 SAMPLE_PER_CLASS = 1_500
@@ -168,6 +168,9 @@ def measured(model: Dictionaries) -> Margins:
     return Margins(model)
 
 
+releasable(__name__, measured.cache_clear)
+
+
 def margins(text: str | None, model: Dictionaries) -> list[float]:
     """Margins of those of a text's words that begin like an excerpt."""
     return measured(model).of(text)

@@ -28,7 +28,7 @@ import numpy as np
 import sentencepiece
 from pyspark.sql import DataFrame
 
-from braidstream.llm.common import map_batches
+from braidstream.llm.common import map_batches, releasable
 
 MARK = "▁"
 #: Chunks kept per Python worker before the table starts anew.
@@ -149,6 +149,9 @@ def encoder(path: str) -> PieceEncoder:
     return PieceEncoder(path)
 
 
+releasable(__name__, encoder.cache_clear)
+
+
 def round_trip(docs: DataFrame, model_path: str, id_column: str = "doc_id", text_column: str = "text", keep: bool = False) -> DataFrame:
     """Encode and decode every text.
 
