@@ -35,10 +35,14 @@ class Options:
 
 
 def store(q: JoinQuery, name: str) -> DataFrame:
-    """The store of a relation: its selection, the needed columns, order key and expiry."""
+    """The store of a relation: its selection, the needed columns, order key and expiry.
+
+    Without a row id the needed columns are hashed, so that no other column is read; rows that are equal in
+    them are interchangeable, and only rows of different relations are ever compared by their keys.
+    """
     r: Relation = q.relation(name)
     rows = r.df.filter(r.where) if r.where else r.df
-    rid = F.expr(r.rid) if r.rid else F.xxhash64(*rows.columns)
+    rid = F.expr(r.rid) if r.rid else F.xxhash64(*r.columns)
     at = micros(F.expr(r.arrival))
     return rows.select(*[F.col(c).alias(flat(name, c)) for c in r.columns], order_key(at, q.position(name), rid).alias(KEY), expiry(at, r.window).alias(EXPIRES))
 

@@ -22,7 +22,7 @@ KINDS = ("equi", "band", "inequality", "similarity", "udf", "theta")
 @dataclass(frozen=True)
 class Relation:
     """A named input. ``arrival`` is an SQL expression for a timestamp, ``rid`` one for a row id that
-    is unique in the relation (by default a hash of all columns), ``where`` a selection that is
+    is unique in the relation (by default a hash of the needed columns), ``where`` a selection that is
     applied before anything is stored, ``window`` seconds or None."""
 
     name: str
