@@ -10,7 +10,7 @@ from braidstream.functions.scalar import copies
 from braidstream.operators import execute
 from braidstream.operators.execute import Options, chosen_orders, frames_of, merged
 from braidstream.plans.cost import expected_counts, tasks_of
-from braidstream.plans.model import JoinQuery, Resources, Stats
+from braidstream.plans.model import JoinQuery, Resources, Stats, flat
 from braidstream.plans.tree import Fused, Leaf, flat_tree
 
 
@@ -133,3 +133,23 @@ def latency(rows: DataFrame, start_us: str, end_us: str) -> DataFrame:
     lag = rows.select(((F.col(end_us) - F.col(start_us)) / 1e6).alias("lag"))
     q = lag.agg(F.percentile("lag", at).alias("q"), F.round(F.avg("lag"), 3).alias("mean"))
     return q.select(*[F.round(F.col("q")[i], 3).alias(f"p{str(x)[2:]}") for i, x in enumerate(at)], "mean")
+
+
+def chain_size(q: JoinQuery) -> DataFrame:
+    """The exact number of results of a chain of equalities over full histories, without making one.
+
+    Counts per key value are passed from relation to relation, so work stays linear however large the result is.
+    """
+    order = q.chain_order()
+    counts = None
+    for i, name in enumerate(order):
+        rows = execute.store(q, name)
+        link = lambda a, b: next(p for p in q.between((a,), (b,)) if p.kind == "equi")
+        column = lambda p, n: flat(n, p.equi[0] if p.left == n else p.equi[1])
+        outgoing = F.col(column(link(name, order[i + 1]), name)) if i + 1 < len(order) else F.lit(1)
+        if counts is None:
+            counts = rows.groupBy(outgoing.alias("_to")).agg(F.count("*").alias("_n"))
+        else:
+            incoming = F.col(column(link(order[i - 1], name), name))
+            counts = rows.join(counts, incoming == F.col("_to")).groupBy(outgoing.alias("_next")).agg(F.sum("_n").alias("_n")).withColumnRenamed("_next", "_to")
+    return counts.agg(F.coalesce(F.sum("_n"), F.lit(0)).cast("long").alias("n"))

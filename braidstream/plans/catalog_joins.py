@@ -225,6 +225,29 @@ def chain_llll_counts(spark, d):
     return execute.probe_join(w.chain(spark, d, [0.01] * 4)).agg(F.count("*").alias("n"))
 
 
+def chain_size_sql(fanouts: list[float]) -> str:
+    """The size of a chain's result by counts per key."""
+    head = chain_sql(fanouts, "1").split(" SELECT 1 FROM")[0]
+    parts = ["m0 AS (SELECT rk AS k, count(*) AS n FROM r0 GROUP BY 1)"]
+    for i in range(1, len(fanouts)):
+        parts.append(f"m{i} AS (SELECT rk AS k, sum(n) AS n FROM r{i} JOIN m{i - 1} ON lk = k GROUP BY 1)")
+    last = len(fanouts)
+    return f"{head}, {', '.join(parts)} SELECT CAST(coalesce(sum(n), 0) AS BIGINT) AS n FROM r{last} JOIN m{last - 1} ON lk = k"
+
+
+@entry("chain_hhhh_size", chain_size_sql([10] * 4))
+def chain_hhhh_size(spark, d):
+    """Fan-out ten at each of four links: ten thousand results for each row, counted and not made."""
+    return measures.chain_size(w.chain(spark, d, [10] * 4))
+
+
+@entry("chain_fanout3", chain_sql([3] * 4, "CAST(count(*) AS BIGINT) AS n, CAST(sum(id0 + 3 * id4) AS BIGINT) AS checksum"))
+def chain_fanout3(spark, d):
+    """The same with fan-out three, made by a flat probe join."""
+    rows = execute.probe_join(w.chain(spark, d, [3] * 4))
+    return rows.agg(F.count("*").alias("n"), F.sum(F.col("id0") + 3 * F.col("id4")).alias("checksum"))
+
+
 @entry("chain_mm", chain_sql([1, 1], "id0, id1, id2"))
 def chain_mm(spark, d):
     q = w.chain(spark, d, [1, 1])

@@ -183,6 +183,25 @@ def test_topology_text(spark):
     assert "store  operator:(r s) -> store:(r s)" in text and "s.m = t.m" in text
 
 
+def test_topology_of_a_triangle(spark):
+    """A hop tests every predicate between its target and what is already joined."""
+    b = query()
+    for n in ("r", "s", "t"):
+        b.relation(n, spark.range(1).selectExpr("id", "id AS k"), "timestamp_micros(id)", ["id", "k"])
+    q = b.on("r.k", "s.k").on("r.id", "t.id").on("s.k", "t.k").build()
+    edges = topology.compile_plan(q, flat_tree(q.names), execute.even_stats(q))
+    probes = {(e.source, e.target): e.predicates for e in edges if e.role == "probe"}
+    assert probes["input:r", "store:s"] == "r.k = s.k"
+    assert probes["store:s", "store:t"] == "r.id = t.id AND s.k = t.k"
+    assert sum(e.role == "store" for e in edges) == 3
+    assert found(execute.probe_join(q)) == found(baselines.native_join(q))
+
+
+def test_chain_size_without_results(spark, small):
+    q = w.chain(spark, small, [3, 3])
+    assert measures.chain_size(q).first()["n"] == baselines.native_join(q).count()
+
+
 def test_sql_front_end(spark, small):
     sources = {"ev": sql_front.Source(tables.load(spark, small, "events"), "ts", "event_id")}
     q = sql_front.parse(
