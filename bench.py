@@ -85,7 +85,13 @@ def main() -> None:
         rates[name] = round(n / times[name])
     week = w.event_types(spark, SF_DIR, {"v": "view", "k": "click"}, {}, [p for p in theta.predicates if p.pair == frozenset("vk")])
     week = week.with_frames({r.name: r.df.filter("ts < TIMESTAMP_NTZ '2024-01-08 00:00:00'") for r in week.relations})
+    apart = {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.coalescePartitions.enabled": "false"}  # every task of a store by itself
+    before = {k: spark.conf.get(k) for k in apart}
+    for k, v in apart.items():
+        spark.conf.set(k, v)
     nested = {k: seconds(lambda: consume(execute.probe_join(week, options=execute.Options(local="nested", tasks=k)))) for k in (1, 2, 4, 8)}
+    for k, v in before.items():
+        spark.conf.set(k, v)
     names = [f"r{i}" for i in range(7)]
     seven = Stats({n: 1e6 for n in names}, {frozenset(p): 1e-6 for p in zip(names, names[1:])})
     optimizer = seconds(lambda: greedy_orders(tree.flat_tree(names), seven, Resources(4)))
