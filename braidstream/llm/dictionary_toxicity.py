@@ -3,9 +3,9 @@
 The ordinary dictionary is trained by zstandard on windows of ordinary labelled text. The toxic one
 holds the same content behind excerpts of toxic labelled text, so both compress ordinary text
 alike and only what is particular to toxic text tells them apart. The excerpts are the words and
-word beginnings that stand in many different contexts in toxic documents and hardly ever in
-ordinary ones; zstandard's own trainer picks ordinary phrases of long toxic documents instead
-(figures in the README).
+word beginnings that stand in different contexts in toxic documents significantly more often than in
+ordinary ones, each tested by itself and then put in order of the toxic documents they add; zstandard's
+own trainer picks ordinary phrases of long toxic documents instead (figures in the README).
 
 A text is folded to lower-case words, and every word makes short windows: the whole word and its
 beginnings, each before a fixed tail. (Windows of several words lose toxic words: zstandard stores a
@@ -24,9 +24,10 @@ their row; labels, language, source and id are never part of a score.
 from __future__ import annotations
 
 import re
-from collections import Counter, defaultdict
+from collections import Counter
 from dataclasses import dataclass, replace
 from functools import lru_cache
+from math import exp, lgamma, log, log1p
 
 import numpy as np
 import zstandard
@@ -42,10 +43,10 @@ LONGEST_WORD = 64
 #: Both together stay under 4,096 and the ordinary part over 2,048, so that every toxic match has an offset of the same cost.
 ORDINARY_BYTES, HARMLESS_BYTES, TOXIC_BYTES = 2_200, 600, 1_200
 #: Lengths of word beginnings that are looked at, and margins kept per worker.
-BEGINNINGS, START = range(4, 11), 4
+BEGINNINGS = range(4, 11)
 KEPT_MARGINS = 500_000
-#: Particular units: at least this share of the best word's contrast, and this many documents.
-LEAST_SHARE, LEAST_DOCUMENTS, KEEPS = 0.2, 3, 0.85
+#: Particular units: this many documents and different words before them, significantly more than this ratio of toxic to ordinary frequency, at this rate of false discoveries.
+LEAST_DOCUMENTS, LEAST_RATIO, DISCOVERY = 3, 1.0, 0.001
 FOLDS, HELD = 5, 0
 TOXIC_FROM = 0.5
 NOTHING = -30.0
@@ -67,40 +68,67 @@ def units(word: str) -> list[str]:
     return [f"{word} ", *(word[:k] for k in BEGINNINGS if k <= len(word))]
 
 
-def start_of(word: str) -> str:
-    return f"{word} "[:START]
+def unlikely(hits: int, misses: int, share: float) -> float:
+    """Chance of ``hits`` or more toxic documents among ``hits + misses``, each toxic with probability ``share``."""
+    n = hits + misses
+    logs = [lgamma(n + 1) - lgamma(k + 1) - lgamma(n - k + 1) + k * log(share) + (n - k) * log1p(-share) for k in range(hits, n + 1)]
+    return min(1.0, sum(map(exp, logs)))
+
+
+def significant(counts: dict[str, tuple[int, int]], share: float) -> list[str]:
+    """Units whose toxic and ordinary documents pass the test at a false-discovery rate of ``DISCOVERY`` (step-up)."""
+    ranked = sorted((unlikely(hits, misses, share), u) for u, (hits, misses) in counts.items())
+    last = max((n for n, (p, _) in enumerate(ranked, 1) if p <= DISCOVERY * n / len(ranked)), default=0)
+    return [u for _, u in ranked[:last]]
 
 
 def contrast(toxic: list[list[str]], ordinary: list[list[str]]) -> list[str]:
-    """Words and word beginnings particular to toxic documents, most particular first.
+    """Words and word beginnings particular to toxic documents, in the order in which they cover those documents.
 
-    A unit weighs as many documents and different words before it as it has, whichever is less,
-    cut down by its share in ordinary documents. Of nested beginnings the longest that keeps the
-    weight of a shorter one stands for both.
+    Every unit that stands behind different words, as in copies of one text it does not, is tested by
+    itself: its toxic against its ordinary documents. What is frequent elsewhere decides nothing, so rare
+    kinds stay. Then the unit comes next that adds most, where a document counts less the more
+    units it has already, and all counts less the more ordinary documents have the unit.
     """
     documents: Counter[str] = Counter()
     common: Counter[str] = Counter()
     for counter, texts in ((documents, toxic), (common, ordinary)):
         for words in texts:
             counter.update({u for w in set(words) for u in units(w)})
-    scale = 5 * len(toxic) / max(1, len(ordinary))
-    weight = {u: n / (1 + common[u] * scale) for u, n in documents.items() if n >= LEAST_DOCUMENTS}
-    floor = LEAST_SHARE * max(weight.values(), default=0.0)
-    contexts: dict[str, set[str]] = {u: set() for u, v in weight.items() if v >= floor}
+    ratio = len(toxic) / max(1, len(ordinary))
+    contexts: dict[str, set[str]] = {u: set() for u, n in documents.items() if n >= LEAST_DOCUMENTS and n > LEAST_RATIO * ratio * common[u]}
     for words in toxic:
         for before, word in zip(["", *words], words):
             for unit in units(word):
                 if unit in contexts:
                     contexts[unit].add(before)
-    weight = {u: min(len(c), documents[u]) / (1 + common[u] * scale) for u, c in contexts.items()}
-    floor = LEAST_SHARE * max(weight.values(), default=0.0)
+    counts = {u: (documents[u], common[u]) for u, c in contexts.items() if len(c) >= LEAST_DOCUMENTS}
+    share = LEAST_RATIO * ratio / (1 + LEAST_RATIO * ratio)
+    found = significant(counts, share)
+    return covering(found, toxic, {u: 1 + common[u] * 5 * ratio for u in found})
+
+
+def covering(found: list[str], toxic: list[list[str]], cost: dict[str, float]) -> list[str]:
+    """``found`` in greedy order of cover; a unit that a longer one holds stands back for it."""
+    having: dict[str, list[int]] = {u: [] for u in found}
+    for i, words in enumerate(toxic):
+        for unit in {u for w in set(words) for u in units(w)} & having.keys():
+            having[unit].append(i)
+    hits = np.zeros(len(toxic))
     chosen: list[str] = []
-    for unit in sorted((u for u, v in weight.items() if v >= floor), key=lambda u: (-len(u), u)):
-        shorter = [weight.get(unit[:k], 0.0) for k in range(BEGINNINGS[0], len(unit))]
-        longer = any(c.startswith(unit) for c in chosen)
-        if not longer and weight[unit] >= KEEPS * max(shorter, default=0.0):
-            chosen.append(unit)
-    return sorted(chosen, key=lambda u: (-weight[u], u))
+    left = {u: np.array(i) for u, i in having.items()}
+    while left:
+        best = max(sorted(left), key=lambda u: (np.sum(1 / (1 + hits[left[u]]) ** 2) / cost[u], len(u)))
+        hits[left.pop(best)] += 1
+        chosen.append(best)
+        left = {u: i for u, i in left.items() if not best.startswith(u)}
+    return chosen
+
+
+def within(found: list[str], size: int) -> list[str]:
+    """The first units that fit into ``size`` bytes, each with a blank before it."""
+    ends = np.cumsum([1 + len(u.encode()) for u in found])
+    return found[: int(np.searchsorted(ends, size, side="right"))]
 
 
 def trained(samples: list[bytes], size: int) -> bytes:
@@ -137,13 +165,11 @@ def alone(unit: str, model: Dictionaries) -> bytes:
 
 
 class Margins:
-    """Margins of words under a model. Only words that begin like an excerpt can have one that counts: a
-    window starts at the word, and so does every excerpt."""
+    """Margins of words under a model, whatever they begin with."""
 
     def __init__(self, model: Dictionaries):
-        self.model, self.words = model, {}
+        self.model, self.words, self.units = model, {}, {}
         self.ordinary, self.toxic = compressors(model.toxic, model.ordinary)
-        self.starts = {start_of(u) for u in model.toxic.decode(errors="ignore").split()}
 
     def gain(self, unit: str) -> tuple[int, int]:
         """Bytes that the toxic dictionary saves on a unit, and bytes beyond a full match."""
@@ -153,13 +179,22 @@ class Margins:
 
     def margin(self, word: str) -> float:
         if (best := self.words.get(word)) is None:
-            best = self.words[word] = float(max(g - 2 * left for g, left in map(self.gain, units(word))))
+            best = self.words[word] = max(map(self.unit_margin, units(word)))
         return best
 
+    def unit_margin(self, unit: str) -> float:
+        if (found := self.units.get(unit)) is None:
+            gain, left = self.gain(unit)
+            found = float(gain - 2 * left)
+            if not unit.endswith(" "):  # beginnings recur among words
+                self.units[unit] = found
+        return found
+
     def of(self, text: str | None) -> list[float]:
-        if len(self.words) > KEPT_MARGINS:
-            self.words.clear()
-        return [self.margin(w) for w in words_of(text) if start_of(w) in self.starts]
+        for kept in (self.words, self.units):
+            if len(kept) > KEPT_MARGINS:
+                kept.clear()
+        return [self.margin(w) for w in words_of(text)]
 
 
 @lru_cache(maxsize=2)
@@ -172,7 +207,7 @@ releasable(__name__, measured.cache_clear)
 
 
 def margins(text: str | None, model: Dictionaries) -> list[float]:
-    """Margins of those of a text's words that begin like an excerpt."""
+    """Margins of a text's words."""
     return measured(model).of(text)
 
 
@@ -198,11 +233,12 @@ def fit(texts: list[str], labels: list[int], weights: list[float] | None = None)
     particular = contrast(toxic, ordinary)
     if not particular:
         return None
-    excerpts = b"".join(f" {u}".encode() for u in reversed(particular))[-TOXIC_BYTES:]
+    particular = within(particular, TOXIC_BYTES)
+    excerpts = b"".join(f" {u}".encode() for u in reversed(particular))
     content = trained([w for words in ordinary for w in windows(words)][:40_000], ORDINARY_BYTES)
     model = calibrated(Dictionaries(excerpts, content), particular, texts, labels, weights)
     found = measured(model)
-    colliding = {w for words in ordinary for w in words if start_of(w) in found.starts and found.margin(w) >= model.threshold}
+    colliding = {w for words in ordinary for w in words if found.margin(w) >= model.threshold}
     if not colliding:
         return model
     harmless = "".join(f" {w}" for w in sorted(colliding)).encode()[:HARMLESS_BYTES]

@@ -133,6 +133,27 @@ def test_toxicity_small_model(spark, docs, odd):
     assert dictionary_toxicity.fit([], []) is None and dictionary_toxicity.toxicity("x", None) == 0.0
 
 
+def test_rare_kinds_of_toxic_text_are_kept():
+    """A kind of toxic text that is a twelfth of another is learned, too."""
+    some = ["red", "old", "new", "tall", "small", "warm", "cold"]
+    bad = [f"{some[i % 7]} awfulword {some[i % 5]} house" for i in range(120)] + [f"{some[i % 7]} grausling {some[i % 3]} haus" for i in range(10)]
+    good = [f"{some[i % 7]} garden {some[i % 5]} house" for i in range(120)] + [f"{some[i % 7]} garten {some[i % 3]} haus" for i in range(120)]
+    model = dictionary_toxicity.fit(bad + good, [1] * len(bad) + [0] * len(good))
+    assert dictionary_toxicity.toxicity("such an awfulword here", model) >= 0.5
+    assert dictionary_toxicity.toxicity("ein grausling hier", model) >= 0.5
+    assert dictionary_toxicity.toxicity("ein garten hier", model) < 0.5
+
+
+def test_toxicity_held_out_by_language(spark):
+    d = "/root/testdata/sf0.1"
+    truth = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{d}/labels.parquet").collect()}
+    langs = {r["doc_id"]: r["lang"] for r in spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "lang").collect()}
+    rows = [r for r in QUERIES["op5_dictionary_toxicity"](spark, d).collect() if r["held_out"] and r["doc_id"] in truth]
+    assert np.mean([r["predicted"] for r in rows if truth[r["doc_id"]] == 0]) < 0.03
+    for lang in ("en", "de", "fr", "es"):
+        assert np.mean([r["predicted"] for r in rows if truth[r["doc_id"]] == 1 and langs[r["doc_id"]] == lang]) > 0.6, lang
+
+
 def test_threshold_has_the_best_f1():
     cut = dictionary_toxicity.best_threshold([1.0, 2.0, 3.0, 4.0], [0, 0, 1, 1], [1, 1, 1, 1])
     assert 2 < cut < 3
