@@ -5,7 +5,8 @@ covariance are estimated on a sample of labelled rows (``SAMPLE_PER_CLASS`` of e
 the covariance is shrunk, first towards the pooled covariance and then towards its own mean
 variance. The lower Cholesky factors, their log-determinants and the means are computed once and
 sent with the tasks; the score of a document is the difference of the two Mahalanobis
-log-densities, turned into a probability by a logistic curve that is fitted on the sample.
+log-densities, turned into a probability by a logistic curve that is fitted on the sample. Rows of the
+sample are weighted by the labelled documents they stand for, so a score means the same at every size.
 
 Defined results: a null text counts as empty and is scored like one; with no usable labels of one
 of the classes every score is the share of the other (0.5 without any); empty tables give no rows;
@@ -98,28 +99,34 @@ def squashed(d: np.ndarray) -> np.ndarray:
     return np.sign(d) * np.log1p(np.abs(d))
 
 
-def logistic(d: np.ndarray, y: np.ndarray) -> tuple[float, float]:
-    """Slope and shift of a logistic curve by Newton steps with a small ridge."""
+def logistic(d: np.ndarray, y: np.ndarray, weight: np.ndarray) -> tuple[float, float]:
+    """Slope and shift of a logistic curve for weighted rows by Newton steps with a small ridge."""
     x, w = np.c_[d, np.ones(len(d))], np.array([1.0, 0.0])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        gradient = x.T @ (y - p) - 1e-3 * w
-        step = np.linalg.solve((x.T * (p * (1 - p))) @ x + 1e-3 * np.eye(2), gradient)
+        gradient = x.T @ (weight * (y - p)) - 1e-3 * w
+        step = np.linalg.solve((x.T * (weight * p * (1 - p))) @ x + 1e-3 * np.eye(2), gradient)
         w = w + step
         if np.abs(step).max() < 1e-9:
             break
     return float(w[0]), float(w[1])
 
 
-def fit(x: np.ndarray, y: np.ndarray, prior: tuple[float, float] | None = None) -> Discriminant | float:
-    """The discriminant of rows ``x`` with classes ``y``, or the share of class 1 if one class is absent."""
+def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray | None = None) -> Discriminant | float:
+    """The discriminant of rows ``x`` with classes ``y``, or the share of class 1 if one class is absent.
+
+    A row's weight is how many labelled documents of its class it stands for.
+    """
+    weight = np.ones(len(y)) if weight is None else np.asarray(weight, float)
     if len(y) == 0 or y.min() == y.max() or min(np.bincount(y)) < 2:
-        return float(y.mean()) if len(y) else 0.5
-    scale = np.maximum(x.std(axis=0), 1e-6)
+        return float(np.average(y, weights=weight)) if len(y) else 0.5
+    weight = weight / weight.mean()
+    centre = np.average(x, axis=0, weights=weight)
+    scale = np.maximum(np.sqrt(np.average(np.square(x - centre), axis=0, weights=weight)), 1e-6)
     z = x / scale
     means = np.array([z[y == c].mean(axis=0) for c in (0, 1)])
     own = [np.cov(z[y == c], rowvar=False, bias=True) for c in (0, 1)]
-    pooled = sum(np.mean(y == c) * own[c] for c in (0, 1))
+    pooled = sum(np.average(y == c, weights=weight) * own[c] for c in (0, 1))
     roots, logdets = [], []
     for covariance in own:
         mixed = (1 - POOLED) * covariance + POOLED * pooled
@@ -128,7 +135,7 @@ def fit(x: np.ndarray, y: np.ndarray, prior: tuple[float, float] | None = None)
         roots.append(np.linalg.inv(lower))
         logdets.append(2 * np.log(np.diag(lower)).sum())
     model = Discriminant(scale, means, np.array(roots), np.array(logdets), (1.0, 0.0))
-    model.curve = logistic(squashed(model.difference(x)), y)
+    model.curve = logistic(squashed(model.difference(x)), y, weight)
     return model
 
 
@@ -137,7 +144,7 @@ def train(docs: DataFrame, labels: DataFrame, usable=None) -> Discriminant | flo
     usable = crc_of_id(FOLDS) != HELD if usable is None else usable
     rows = sample(docs, labels, "quality", SAMPLE_PER_CLASS, usable)
     x = np.array([describe(t) for t in rows["text"].to_pylist()]).reshape(-1, WIDTH)
-    return fit(x, rows["label"].to_numpy().astype(int))
+    return fit(x, rows["label"].to_numpy().astype(int), rows["weight"].to_numpy())
 
 
 def score(docs: DataFrame, model: Discriminant | float, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:

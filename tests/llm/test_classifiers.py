@@ -94,6 +94,18 @@ def test_quality_edge_cases(spark, docs, odd):
     assert quality_qda.keep_good(frame, 1.0).count() == len(odd) and quality_qda.keep_good(frame, 0.0).count() == 0
 
 
+def test_quality_is_the_same_on_a_capped_sample():
+    """A sample with an equal number of either class, weighted back, predicts like all rows at 6 to 1."""
+    rng = np.random.default_rng(2)
+    x = np.r_[rng.normal(0, 1, (2000, 3)), rng.normal(1, 1, (12000, 3))]
+    y = np.repeat([0, 1], [2000, 12000])
+    whole = quality_qda.fit(x, y).score(x)
+    some = np.r_[np.arange(2000), 2000 + rng.permutation(12000)[:2000]]
+    capped = quality_qda.fit(x[some], y[some], np.where(y[some] == 1, 6.0, 1.0)).score(x)
+    assert np.abs(whole - capped).mean() < 0.02
+    assert np.mean((whole >= quality_qda.GOOD_FROM) == (capped >= quality_qda.GOOD_FROM)) > 0.98
+
+
 def test_discriminant_equals_densities():
     """The cached factors give the same as the densities written out."""
     rng = np.random.default_rng(1)
