@@ -17,8 +17,9 @@ SEQUENCE = 2048
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier rejects go."""
-    return quality_qda.keep_good(docs, quality_qda.train(docs, table(spark, sf_dir, "labels")))
+    """Documents that the quality classifier rejects go; all stay if the labels are too few for a classifier."""
+    model = quality_qda.train(docs, table(spark, sf_dir, "labels"))
+    return docs if isinstance(model, float) else quality_qda.keep_good(docs, model)
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

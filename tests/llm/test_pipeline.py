@@ -47,3 +47,9 @@ def test_odd_corpus(spark, small, docs, odd):
     for _, stage in corpus_pipeline.STAGES:
         frame = stage(spark, frame, small)
     frame.collect()
+
+
+def test_without_labels_all_documents_stay(spark, docs, tmp_path):
+    spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    frame = docs(["some clean text", "another one", None]).drop("score", "key")
+    assert corpus_pipeline.quality(spark, frame, str(tmp_path)).count() == 3
