@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from braidstream.llm.common import crc_of_id, map_batches, releasable
 
-#: Labelled characters that a language's automaton holds at most, and documents drawn for it, about.
+#: Labelled characters that a language's automaton holds at most, documents drawn for it, about, and characters of one that are read.
 SAMPLE_CHARS, SAMPLE_DOCS, LONGEST_SAMPLE = 24_000, 60, 20_000
 BLOCK = 1_024
 FOLDS, HELD = 4, 2
@@ -175,21 +175,28 @@ def parser(texts: tuple[tuple[str, str], ...]) -> Parser:
 releasable(__name__, parser.cache_clear)
 
 
+def shared(texts: list[str], most: int) -> str:
+    """Pieces of all texts, ``most`` characters together: what short ones leave goes to the longer ones."""
+    sizes, left = [0] * len(texts), most
+    for n, i in enumerate(sorted(range(len(texts)), key=lambda i: len(texts[i]))):
+        sizes[i] = min(len(texts[i]), left // (len(texts) - n))
+        left -= sizes[i]
+    return "".join(f"{t[:size]}\n" for t, size in zip(texts, sizes))
+
+
 def train(docs: DataFrame, usable=None) -> tuple[tuple[str, str], ...]:
-    """A bounded text for every language: whole documents drawn by a hash at a rate from the language's count."""
+    """A bounded text for every language: pieces of documents drawn by a hash at a rate from the language's count of texts."""
     usable = crc_of_id(FOLDS) != HELD if usable is None else usable
-    known = docs.filter(F.col("lang").isNotNull() & usable & F.col("text").isNotNull() & (F.length("text") <= LONGEST_SAMPLE))
-    counts = {r["lang"]: r["n"] for r in docs.filter(F.col("lang").isNotNull() & usable).groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    known = docs.filter(F.col("lang").isNotNull() & usable & F.col("text").isNotNull())
+    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     rate = F.lit(0)
     for lang, n in sorted(counts.items()):
         rate = F.when(F.col("lang") == lang, F.lit(min(_RANGE, int(_RANGE * SAMPLE_DOCS / n)))).otherwise(rate)
-    drawn = known.select("doc_id", "lang", "text").filter(F.pmod(F.xxhash64("doc_id", F.lit("language")), F.lit(_RANGE)) < rate)
-    texts: dict[str, str] = {}
+    drawn = known.filter(F.pmod(F.xxhash64("doc_id", F.lit("language")), F.lit(_RANGE)) < rate).select("doc_id", "lang", F.substring("text", 1, LONGEST_SAMPLE).alias("text"))
+    texts: dict[str, list[str]] = {}
     for row in drawn.toArrow().sort_by("doc_id").to_pylist():
-        held = texts.setdefault(row["lang"], "")
-        if len(held) < SAMPLE_CHARS:
-            texts[row["lang"]] = held + row["text"][: SAMPLE_CHARS - len(held)] + "\n"
-    return tuple(sorted(texts.items()))
+        texts.setdefault(row["lang"], []).append(row["text"])
+    return tuple(sorted((lang, shared(t, SAMPLE_CHARS)) for lang, t in texts.items()))
 
 
 def identify(docs: DataFrame, texts: tuple[tuple[str, str], ...], id_column: str = "doc_id", text_column: str = "text") -> DataFrame:

@@ -74,6 +74,15 @@ def test_language_never_learns_from_the_held_fold(spark, docs):
     assert dict(texts).keys() == {"en"}
 
 
+def test_language_of_long_or_null_texts_is_learned(spark, docs):
+    """Long texts give pieces, null ones do not count, and all drawn documents share the characters."""
+    free = [i for i in range(400) if zlib.crc32(str(i).encode()) % 4 != 2]
+    long = ["langer wortlaut " * 2000, "anderer inhalt " * 2000]
+    frame = docs([*long, *[None] * 300], ids=free[:302] if len(free) >= 302 else [*free, *range(1000, 1302 - len(free))], langs=["de"] * 302)
+    learned = dict(cross_parse.train(frame))["de"]
+    assert "langer wortlaut" in learned and "anderer inhalt" in learned and len(learned) <= cross_parse.SAMPLE_CHARS + 2
+
+
 def test_quality_held_out(spark):
     d = "/root/testdata/sf0.01"
     truth = {r["doc_id"]: r["quality"] for r in spark.read.parquet(f"{d}/labels.parquet").collect()}
