@@ -13,7 +13,7 @@ Queries are taken in blocks of about ``QUERY_BLOCK``, each small enough to be se
 block is compared with all vectors in one pass. A task returns at most k rows per query.
 
 Defined results: vectors that are null or hold null or non-finite components, and rows without an id, take no part;
-components are clipped to +-2**24 after scaling; shorter vectors count as padded with zeros; an empty
+components beyond +-2**24 after scaling raise an error; shorter vectors count as padded with zeros; an empty
 table gives no rows; ties go to the smaller id; rows that repeat an id are candidates of their own,
 but never of a query with that id; other columns are never read.
 """
@@ -40,7 +40,7 @@ SLACK = 1e-6
 def whole_vectors(rows: DataFrame, id_column: str, vector_column: str, scale: int) -> DataFrame:
     """``vec_id, v`` with ``v`` the scaled whole components of the vectors that take part."""
     bad: Column = F.exists(vector_column, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
-    whole = F.transform(vector_column, lambda x: F.floor(F.greatest(F.lit(-float(LARGEST)), F.least(F.lit(float(LARGEST)), scale * x.cast("double")))).cast("int"))
+    whole = F.transform(vector_column, lambda x: F.when(F.abs(scale * x.cast("double")) <= LARGEST, F.floor(scale * x.cast("double")).cast("int")).otherwise(F.raise_error(F.lit(f"a component is beyond {LARGEST} after scaling")).cast("int")))
     return rows.filter(F.col(id_column).isNotNull() & F.col(vector_column).isNotNull() & ~bad).select(F.col(id_column).cast("long").alias("vec_id"), whole.alias("v"))
 
 

@@ -220,3 +220,9 @@ def test_beyond_the_size_limit_a_join_gives_the_same(spark, monkeypatch):
     want = sorted(map(str, url_filter.judge(pages, listed).collect()))
     monkeypatch.setattr(url_filter, "LARGEST_BYTES", 0)
     assert sorted(map(str, url_filter.judge(pages, listed).select("page_id", "host", "path", "rule", "verdict").collect())) == want
+
+
+def test_topk_refuses_components_that_would_be_clipped(spark):
+    df = spark.createDataFrame([(0, [1e6, 0.0]), (1, [1.0, 2.0])], "vec_id long, embedding array<float>")
+    with pytest.raises(Exception, match="after scaling"):
+        norm_topk.search(df, F.col("vec_id") % 50 == 0).collect()
