@@ -10,13 +10,18 @@
 4. Partitions with a gap give up the pieces of all their open bins (certified ones only those of
    their emptiest bin); pieces given up by neighbouring partitions meet in a new, again bounded,
    group and are packed afresh by best-fit decreasing. A group keeps what it had unless the new
-   packing needs fewer bins. Every further round pairs more distant partitions.
+   packing needs fewer bins. Every further round pairs more distant partitions; rounds end when no gap
+   is left, when one saved no bin, or after ``MOST_ROUNDS``.
+
+``certificate`` holds a finished packing against the same bounds over all its pieces, which need only
+the number of pieces of each length.
 
 Only numbers move between partitions, never ids or texts; the numbers are written once to the
 checkpoint folder, so a lost executor does not repeat the tokenization.
 
-Defined results: a null text counts as empty and is one closing id; repeated rows are pieces of
-their own; an empty table gives no rows; other columns are never read.
+Defined results: a null text counts as empty and is one closing id; very long texts are tokenized whole and
+cut into pieces; pieces of equal length keep the order of their rows; repeated rows are pieces of
+their own; an empty table gives no rows; other columns are never read, whatever their names.
 """
 
 from __future__ import annotations
@@ -33,8 +38,8 @@ from braidstream.llm.word_tokens import tokenizer
 
 #: Pieces that one packing task holds, about.
 GROUP_PIECES = 25_000
-#: Exchange rounds; round r packs what 2**r neighbouring partitions gave up.
-ROUNDS = 2
+#: Exchange rounds at most; round r packs what 2**r neighbouring partitions gave up.
+MOST_ROUNDS = 6
 CLOSING = np.zeros(1, "<u4").tobytes()
 
 releasable(__name__, tokenizer.cache_clear)
@@ -92,9 +97,13 @@ def lower_bound(sizes: np.ndarray, capacity: int) -> int:
     One counts, for each threshold a, the sizes that exclude each other and what the others need
     beyond the room left beside them; the other rounds sizes to multiples of 1/k.
     """
-    if not len(sizes):
+    return bound_of_counts(np.bincount(sizes, minlength=capacity + 1), capacity)
+
+
+def bound_of_counts(count: np.ndarray, capacity: int) -> int:
+    """The same from the number of pieces of each size."""
+    if not count.any():
         return 0
-    count = np.bincount(sizes, minlength=capacity + 1)
     value = np.arange(capacity + 1)
     above, volume = np.cumsum(count[::-1])[::-1], np.cumsum((count * value)[::-1])[::-1]
     best = -(-int(volume[0]) // capacity)
@@ -141,15 +150,16 @@ def pack_group(sizes: np.ndarray, old: np.ndarray | None, capacity: int) -> tupl
 
 
 def repack(rows: DataFrame, capacity: int, round_number: int) -> DataFrame:
-    """One round of packing within ``box``; ``open`` marks what the next round may take."""
-    fields = f"{PIECE}, row_no long, shard long, box long, sequence_id long, offset long, open boolean"
+    """One round of packing within ``box``; ``open`` marks what the next round may take, ``gap`` is the box's."""
+    fields = f"{PIECE}, row_no long, shard long, box long, sequence_id long, offset long, open boolean, gap long, saved long"
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         sizes = pdf["length"].to_numpy(np.int64)
         old = pdf["sequence_id"].to_numpy(np.int64) if round_number else None
-        bins, given, _ = pack_group(sizes, old, capacity)
+        bins, given, gap = pack_group(sizes, old, capacity)
         base = (round_number << 56) + (int(pdf["box"].iloc[0]) << 26)
-        return pdf.assign(sequence_id=base + bins, offset=offsets(bins, sizes), open=given)
+        saved = len(np.unique(old)) - int(bins.max()) - 1 if round_number else 0
+        return pdf.assign(sequence_id=base + bins, offset=offsets(bins, sizes), open=given, gap=gap, saved=saved)
 
     return rows.groupBy("box").applyInPandas(run, fields).select(*[f.split()[0] for f in fields.split(", ")])
 
@@ -160,16 +170,29 @@ def pack(docs: DataFrame, vocabulary: str, capacity: int = 2048, id_column: str
     shards = -(-rows.filter(F.col("length") < capacity).count() // GROUP_PIECES) or 1
     full = rows.filter(F.col("length") == capacity).withColumns({"sequence_id": -1 - F.col("row_no"), "offset": F.lit(0).cast("long")})
     moving = rows.filter(F.col("length") < capacity).withColumn("shard", F.pmod(F.xxhash64("row_no"), F.lit(shards)))
-    moving = moving.withColumns({"box": F.col("shard"), "sequence_id": F.lit(None).cast("long"), "offset": F.lit(None).cast("long"), "open": F.lit(True)})
-    placed = checkpointed(repack(moving, capacity, 0))
-    done = [full, placed.filter(~F.col("open"))]
-    for r in range(1, ROUNDS + 1 if shards > 1 else 1):
+    unset = F.lit(None).cast("long")
+    moving = moving.withColumns({"box": F.col("shard"), "sequence_id": unset, "offset": unset, "open": F.lit(True), "gap": unset, "saved": unset})
+    placed, done = checkpointed(repack(moving, capacity, 0)), [full]
+    for r in range(1, MOST_ROUNDS + 1):
+        boxes = placed.groupBy("box").agg(F.max("gap").alias("gap"), F.max("saved").alias("saved"))
+        left = boxes.agg(F.sum("gap").alias("gap"), F.sum("saved").alias("saved"), F.count("*").alias("boxes")).first()
+        if left["boxes"] <= 1 or not left["gap"] or (r > 1 and not left["saved"]):
+            break
+        done.append(placed.filter(~F.col("open")))
         again = placed.filter("open").withColumn("box", F.shiftright("shard", r) if r == 1 else F.pmod("shard", F.lit(-(-shards // 2**r))))
         placed = checkpointed(repack(again, capacity, r))
-        done.append(placed.filter(~F.col("open")))
-    done.append(placed.filter("open"))
     columns = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]
-    out = done[0].select(*columns)
-    for part in done[1:]:
+    out = placed.select(*columns)
+    for part in done:
         out = out.unionByName(part.select(*columns))
     return out
+
+
+def certificate(packed: DataFrame, capacity: int = 2048) -> DataFrame:
+    """One row: sequences of a packing, the lower bound for all its pieces, and the gap between the two."""
+    counts = np.zeros(capacity + 1, np.int64)
+    for row in packed.groupBy("length").agg(F.count("*").alias("n")).collect():  # at most one row for each length
+        counts[row["length"]] = row["n"]
+    bound = F.lit(bound_of_counts(counts, capacity)).cast("long")
+    used = packed.groupBy("sequence_id").agg(F.sum("length").alias("filled")).agg(F.count("*").alias("sequences"))
+    return used.select("sequences", bound.alias("bound"), (F.col("sequences") - bound).alias("gap"))

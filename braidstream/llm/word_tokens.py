@@ -1,37 +1,148 @@
 """Token ids of a word-level BPE vocabulary, exactly as the tokenizers library gives them.
 
 The vocabulary lower-cases, drops white space and splits a text into words before any merge, so
-the ids of a text are the ids of its words one after another. For texts in the Latin-1 range,
-where lower case and the split are plain, words are looked up in a bounded table per Python
-worker; words new to it are encoded by the library, many in one call, and told apart by the
-word-end mark of each word's last piece. Any other text, and any that holds the opening of a
-special token, goes to the library whole.
+the ids of a text are the ids of its words one after another. Texts in the Latin-1 range, where lower
+case and the split are plain, are taken a batch at a time in array operations:
+
+1. character classes give the places where words start and end;
+2. a word of up to 16 bytes is its own key of two 64-bit numbers, looked up in a direct-mapped
+   table of fixed size whose entries point into a bounded array of ids;
+3. words that the table lacks are encoded by ranks, with a blank in the place of the word-end mark, and entered.
+
+Encoding by ranks joins any two neighbours that together are a piece, lowest id first. It equals the
+merge list if ids follow the merges' order and every piece is reached from its own bytes: a piece that
+lies between two boundaries has then been built by its own merge (tested over the whole vocabulary).
+
+Any other text, and any that holds the opening of a special token or a zero character, goes to the
+library whole. Memory is bounded by ``SLOTS`` and ``ARENA``, whatever the corpus holds.
 """
 
 from __future__ import annotations
 
-import re
 from functools import cache
 
 import numpy as np
+import tiktoken
 from tokenizers import Tokenizer
 
 WORD_END = "</w>"
-#: Words kept per Python worker before the table starts anew.
-KEPT_WORDS = 340_000
-#: The vocabulary's split, for Latin-1 text.
-LETTERS, NUMBERS = "a-zªµºß-öø-ÿ", "0-9²³¹¼½¾"
-SPACES = r"\t-\r \x85\xa0"
-WORD = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[{NUMBERS}]|[^{SPACES}{LETTERS}{NUMBERS}]+")
+#: Entries of the table, ids kept before it starts anew, bytes of a word in the table.
+SLOTS, ARENA, LONGEST = 1 << 20, 1 << 22, 16
+#: The vocabulary's classes of Latin-1 characters, and its contractions.
+SPACES = "\t\n\x0b\x0c\r \x85\xa0"
+NUMBERS = "0123456789²³¹¼½¾"
+SHORT, LONG = "stmd", ("re", "ve", "ll")
+SPACE, LETTER, NUMBER, OTHER = range(4)
+APOSTROPHE, BLANK = ord("'"), ord(" ")
+
+
+def _kinds() -> np.ndarray:
+    out = np.full(256, OTHER, np.uint8)
+    for code in range(256):
+        char = chr(code)
+        out[code] = SPACE if char in SPACES else NUMBER if char in NUMBERS else LETTER if char.isalpha() else OTHER
+    return out
+
+
+KIND = _kinds()
+#: Masks of the first n bytes of a 64-bit number.
+FIRST = np.array([(1 << (8 * n)) - 1 for n in range(9)], np.uint64)
 
 
 def plain(text: str) -> bool:
-    """Latin-1 text without the opening of a special token."""
+    """Latin-1 text without the opening of a special token and without zero characters."""
     try:
         text.encode("latin-1")
     except UnicodeEncodeError:
         return False
-    return "<|" not in text
+    return "<|" not in text and "\0" not in text
+
+
+def word_places(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and length of every word of lower-case Latin-1 ``codes`` that end in three blanks or more."""
+    kind = KIND[codes]
+    last = kind != SPACE
+    last[:-1] &= (kind[1:] != kind[:-1]) | (kind[:-1] == NUMBER)
+    at = np.flatnonzero(codes == APOSTROPHE)
+    at = at[np.where(at > 0, kind[at - 1], SPACE) != OTHER]  # the others belong to a run of symbols
+    if len(at):
+        first, second = codes[at + 1], codes[at + 2]
+        one = np.isin(first, np.frombuffer(SHORT.encode(), np.uint8))
+        two = np.zeros(len(at), bool)
+        for a, b in LONG:
+            two |= (first == ord(a)) & (second == ord(b))
+        last[at[one | two]] = False
+        last[at[one] + 1] = True
+        last[at[two] + 2] = True
+    ends = np.flatnonzero(last)
+    before = np.ones(len(codes), bool)
+    before[1:] = (kind[:-1] == SPACE) | last[:-1]
+    starts = np.flatnonzero(before & (kind != SPACE))
+    return starts, ends + 1 - starts
+
+
+def word_keys(codes: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The first and second eight bytes of every word; ``codes`` end in 16 bytes or more that belong to no word."""
+    wide = codes.astype(np.uint64)
+    for step in (1, 2, 4):
+        shifted = wide[step:] << np.uint64(8 * step)
+        wide = wide[: len(shifted)] | shifted
+    high = wide[np.minimum(starts + 8, len(wide) - 1)] & FIRST[np.clip(sizes - 8, 0, 8)]
+    return wide[starts] & FIRST[np.minimum(sizes, 8)], high
+
+
+def spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """All places of ranges, one range after another."""
+    ends = np.cumsum(sizes)
+    return np.repeat(starts - (ends - sizes), sizes) + np.arange(int(ends[-1]) if len(ends) else 0)
+
+
+class WordTable:
+    """A direct-mapped table from words to their ids: a new word takes the place of the old one in its slot."""
+
+    def __init__(self):
+        self.low, self.high = np.zeros(SLOTS, np.uint64), np.zeros(SLOTS, np.uint64)
+        self.start, self.size = np.zeros(SLOTS, np.int32), np.zeros(SLOTS, np.int32)
+        self.ids, self.used = np.empty(ARENA, "<u4"), 0
+
+    def slots(self, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+        mixed = (low ^ (high * np.uint64(0x9E3779B97F4A7C15))) * np.uint64(0xD6E8FEB86659FD93)
+        return ((mixed ^ (mixed >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)) >> np.uint64(64 - SLOTS.bit_length() + 1)
+
+    def make_room(self) -> None:
+        if self.used > ARENA // 2:
+            self.low[:] = 0
+            self.ids, self.used = np.empty(ARENA, "<u4"), 0
+
+    def append(self, ids: np.ndarray) -> int:
+        """Keep ids; the place of the first."""
+        at, self.used = self.used, self.used + len(ids)
+        if self.used > len(self.ids):
+            self.ids = np.concatenate([self.ids[:at], ids])
+        else:
+            self.ids[at : self.used] = ids
+        return at
+
+    def enter(self, slot: np.ndarray, low: np.ndarray, high: np.ndarray, start: np.ndarray, size: np.ndarray) -> None:
+        holder = np.empty(SLOTS, np.int64)
+        holder[slot] = np.arange(len(slot))
+        own = holder[slot] == np.arange(len(slot))  # one word for each slot
+        for column, values in ((self.low, low), (self.high, high), (self.start, start), (self.size, size)):
+            column[slot[own]] = values[own]
+
+
+def _byte_of() -> dict[str, int]:
+    """The byte that each character of a byte-level vocabulary stands for."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in set(shown)]
+    return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(hidden)}
+
+
+def rank_encoder(vocabulary: dict[str, int]) -> tiktoken.Encoding:
+    """The vocabulary's pieces as bytes, with a blank as the word-end mark, ranked by id."""
+    byte_of = _byte_of()
+    ranks = {bytes(map(byte_of.__getitem__, p.removesuffix(WORD_END))) + b" " * p.endswith(WORD_END): i for p, i in vocabulary.items() if not p.startswith("<|")}
+    return tiktoken.Encoding("words", pat_str="[^ ]+ ", mergeable_ranks=ranks, special_tokens={})
 
 
 class WordTokenizer:
@@ -43,33 +154,48 @@ class WordTokenizer:
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         for piece, i in vocabulary.items():
             self.ends[i] = piece.endswith(WORD_END)
-        self.known: dict[str, bytes] = {}
+        self.by_rank = rank_encoder(vocabulary)._core_bpe.encode_to_tiktoken_buffer
+        self.table = WordTable()
 
     def whole(self, text: str) -> bytes:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def learn(self, words: set[str]) -> None:
-        if len(self.known) > KEPT_WORDS:
-            self.known.clear()
-        fresh = list(words - self.known.keys())
-        parts = [fresh[at : at + 1000] for at in range(0, len(fresh), 1000)]
-        for some, encoded in zip(parts, self.library.encode_batch_fast([" ".join(p) for p in parts], add_special_tokens=False)):
-            ids = np.array(encoded.ids, "<u4")
-            cuts = np.flatnonzero(self.ends[ids]) + 1
-            if len(cuts) == len(some):
-                raw, last = ids.tobytes(), 0
-                for word, cut in zip(some, (cuts * 4).tolist()):
-                    self.known[word] = raw[last:cut]
-                    last = cut
-            else:  # a word that the library splits further
-                self.known.update((word, self.whole(word)) for word in some)
+    def ids_of(self, words: str) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of words that each end in a blank, one after another, and how many each has."""
+        ids = np.frombuffer(self.by_rank(words, set()), np.uint32)
+        cuts = np.flatnonzero(self.ends[ids]) + 1
+        return ids, np.diff(cuts, prepend=0)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
-        batch = [WORD.findall(t.lower()) if plain(t) else None for t in texts]
-        self.learn(set().union(*(words for words in batch if words)))
-        known = self.known.__getitem__
-        return [self.whole(text) if words is None else b"".join(map(known, words)) for text, words in zip(texts, batch)]
+        simple = [i for i, t in enumerate(texts) if plain(t)]
+        found = dict(zip(simple, self._together([texts[i].lower() for i in simple])))
+        return [found[i] if i in found else self.whole(t) for i, t in enumerate(texts)]
+
+    def _together(self, texts: list[str]) -> list[bytes]:
+        codes = np.frombuffer("\n".join([*texts, " " * (LONGEST + 8)]).encode("latin-1"), np.uint8)
+        starts, sizes = word_places(codes)
+        bounds = np.searchsorted(starts, np.cumsum([0, *(len(t) + 1 for t in texts)]))
+        low, high = word_keys(codes, starts, sizes)
+        table = self.table
+        table.make_room()
+        slot = table.slots(low, high)
+        lacking = (table.low[slot] != low) | (table.high[slot] != high) | (sizes > LONGEST)
+        place, count = table.start[slot], table.size[slot]
+        new = np.flatnonzero(lacking)
+        if len(new):
+            letters = codes[spread(starts[new], sizes[new] + 1)]
+            letters[np.cumsum(sizes[new] + 1) - 1] = BLANK
+            ids, numbers = self.ids_of(letters.tobytes().decode("latin-1"))
+            if len(numbers) != len(new):
+                raise ValueError("a word's ids have more or less than one word end")
+            place[new] = table.append(ids) + np.cumsum(numbers) - numbers
+            count[new] = numbers
+            short = new[sizes[new] <= LONGEST]
+            table.enter(slot[short], low[short], high[short], place[short], count[short])
+        raw = table.ids[spread(place, count)]
+        ends = np.concatenate([[0], np.cumsum(count)])[bounds].tolist()
+        return [raw[a:b].tobytes() for a, b in zip(ends, ends[1:])]
 
 
 @cache

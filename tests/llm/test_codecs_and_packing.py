@@ -114,6 +114,49 @@ def test_exchange_rounds(spark, docs, monkeypatch):
     assert bins >= pack.lower_bound(np.array([r["length"] for r in rows]), 32)
 
 
+def test_words_of_any_length_and_a_full_table(monkeypatch):
+    """Words longer than the table's, clashes in few slots, and a full array of ids change nothing."""
+    monkeypatch.setattr(word_tokens, "SLOTS", 8)
+    monkeypatch.setattr(word_tokens, "ARENA", 64)
+    model = word_tokens.WordTokenizer(WORDS)
+    rnd = np.random.default_rng(3)
+    letters = list("abcdefghij'1! é")
+    for _ in range(30):
+        texts = ["".join(rnd.choice(letters, rnd.integers(0, 80))) for _ in range(5)]
+        assert model.encode(texts) == [model.whole(t) for t in texts]
+
+
+def test_every_piece_is_reached_from_its_bytes():
+    """What encoding by ranks rests on: ids follow the merges, and each piece's own merges lead to it."""
+    import json
+
+    model = json.load(open(WORDS))["model"]
+    ids = model["vocab"]
+    merges = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
+    rank = {pair: n for n, pair in enumerate(merges)}
+    made = [ids[a + b] for a, b in merges]
+    assert made == sorted(made) and all(ids[a] < ids[a + b] > ids[b] for a, b in merges)
+    for a, b in merges:
+        parts = [*(a + b).removesuffix("</w>")]
+        if (a + b).endswith("</w>"):
+            parts[-1] += "</w>"
+        while len(parts) > 1:
+            best = min(range(len(parts) - 1), key=lambda i: rank.get((parts[i], parts[i + 1]), len(merges)))
+            assert (parts[best], parts[best + 1]) in rank, a + b
+            parts[best : best + 2] = [parts[best] + parts[best + 1]]
+        assert parts == [a + b]
+
+
+def test_certificate(spark, small, docs):
+    packed = QUERIES["op10_best_fit_pack"](spark, small)
+    row = pack.certificate(packed).first()
+    sizes = np.array([r["length"] for r in packed.select("length").collect()])
+    assert row["bound"] == pack.lower_bound(sizes, 2048) >= -(-sizes.sum() // 2048)
+    assert row["sequences"] == packed.select("sequence_id").distinct().count() and 0 <= row["gap"] <= 1 + 0.01 * row["bound"]
+    empty = pack.certificate(pack.pack(docs([]), WORDS, 64), 64).first()
+    assert (empty["sequences"], empty["bound"], empty["gap"]) == (0, 0, 0)
+
+
 def test_whole_tables(spark, small):
     texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{small}/documents.parquet").collect()}
     check_packing(QUERIES["op10_best_fit_pack"](spark, small).collect(), texts, 2048)

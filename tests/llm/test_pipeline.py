@@ -32,7 +32,7 @@ def test_stages_one_by_one(spark, small, tmp_path):
         if name == "packing":
             assert {r["doc_id"] for r in docs.collect()} == set(texts)
     assert corpus_pipeline.run(spark, small).count() == kept["packing"].count()
-    assert best_fit_pack.ROUNDS and simhash_ring.DISTANCE == 3
+    assert best_fit_pack.MOST_ROUNDS and simhash_ring.DISTANCE == 3
 
 
 def test_empty_corpus(spark, small, docs):
