@@ -14,11 +14,12 @@ merge list if ids follow the merges' order and every piece is reached from its o
 lies between two boundaries has then been built by its own merge (tested over the whole vocabulary).
 
 Any other text, and any that holds the opening of a special token or a zero character, goes to the
-library whole. Memory is bounded by ``SLOTS`` and ``ARENA``, whatever the corpus holds.
+library whole. Memory is bounded by ``SLOTS``, ``ARENA`` and ``BLOCK``, whatever the corpus holds.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import cache
 
 import numpy as np
@@ -28,6 +29,8 @@ from tokenizers import Tokenizer
 WORD_END = "</w>"
 #: Entries of the table, ids kept before it starts anew, bytes of a word in the table.
 SLOTS, ARENA, LONGEST = 1 << 20, 1 << 22, 16
+#: Characters that are taken at a time.
+BLOCK = 1 << 19
 #: The vocabulary's classes of Latin-1 characters, and its contractions.
 SPACES = "\t\n\x0b\x0c\r \x85\xa0"
 NUMBERS = "0123456789²³¹¼½¾"
@@ -81,6 +84,23 @@ def word_places(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return starts, ends + 1 - starts
 
 
+def blocks(codes: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Bounds of blocks of about ``BLOCK`` that end after white space; one longer word makes a longer block."""
+    at = 0
+    while at < len(codes):
+        end = at + BLOCK
+        if end >= len(codes):
+            end = len(codes)
+        elif len(gaps := np.flatnonzero(KIND[codes[at:end]] == SPACE)):
+            end = at + int(gaps[-1]) + 1
+        else:
+            while end < len(codes) and not len(gaps := np.flatnonzero(KIND[codes[end : end + BLOCK]] == SPACE)):
+                end += BLOCK
+            end = end + int(gaps[0]) + 1 if end < len(codes) else len(codes)
+        yield at, end
+        at = end
+
+
 def word_keys(codes: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """The first and second eight bytes of every word; ``codes`` end in 16 bytes or more that belong to no word."""
     wide = codes.astype(np.uint64)
@@ -173,9 +193,23 @@ class WordTokenizer:
         return [found[i] if i in found else self.whole(t) for i, t in enumerate(texts)]
 
     def _together(self, texts: list[str]) -> list[bytes]:
-        codes = np.frombuffer("\n".join([*texts, " " * (LONGEST + 8)]).encode("latin-1"), np.uint8)
+        """The same for plain lower-case texts, in blocks of bounded size."""
+        codes = np.frombuffer("".join(f"{t}\n" for t in texts).encode("latin-1"), np.uint8)
+        ends = np.cumsum([len(t) + 1 for t in texts])
+        ids, total, cuts = [np.empty(0, "<u4")], 0, [0]
+        for a, b in blocks(codes):
+            raw, starts, counted = self._block(codes[a:b])
+            inside = ends[(ends > a) & (ends <= b)] - a
+            cuts += (total + counted[np.searchsorted(starts, inside)]).tolist()
+            ids.append(raw)
+            total += len(raw)
+        whole = np.concatenate(ids)
+        return [whole[a:b].tobytes() for a, b in zip(cuts, cuts[1:])]
+
+    def _block(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of a block, where its words start, and how many ids come before each word and after the last."""
+        codes = np.concatenate([codes, np.full(LONGEST + 8, BLANK, np.uint8)])
         starts, sizes = word_places(codes)
-        bounds = np.searchsorted(starts, np.cumsum([0, *(len(t) + 1 for t in texts)]))
         low, high = word_keys(codes, starts, sizes)
         table = self.table
         table.make_room()
@@ -193,9 +227,7 @@ class WordTokenizer:
             count[new] = numbers
             short = new[sizes[new] <= LONGEST]
             table.enter(slot[short], low[short], high[short], place[short], count[short])
-        raw = table.ids[spread(place, count)]
-        ends = np.concatenate([[0], np.cumsum(count)])[bounds].tolist()
-        return [raw[a:b].tobytes() for a, b in zip(ends, ends[1:])]
+        return table.ids[spread(place, count)], starts, np.concatenate([[0], np.cumsum(count, dtype=np.int64)])
 
 
 @cache

@@ -118,6 +118,7 @@ def test_words_of_any_length_and_a_full_table(monkeypatch):
     """Words longer than the table's, clashes in few slots, and a full array of ids change nothing."""
     monkeypatch.setattr(word_tokens, "SLOTS", 8)
     monkeypatch.setattr(word_tokens, "ARENA", 64)
+    monkeypatch.setattr(word_tokens, "BLOCK", 37)
     model = word_tokens.WordTokenizer(WORDS)
     rnd = np.random.default_rng(3)
     letters = list("abcdefghij'1! é")
