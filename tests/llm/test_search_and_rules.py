@@ -51,7 +51,7 @@ def test_topk_with_odd_vectors(spark):
 
 
 def test_topk_in_blocks_and_with_hot_vector(spark, monkeypatch):
-    monkeypatch.setattr(norm_topk, "QUERY_BLOCK", 3)
+    monkeypatch.setattr(norm_topk, "BLOCK_BYTES", 3 * 6 * 8)
     monkeypatch.setattr(norm_topk, "SEEDS", 4)
     rng = np.random.default_rng(5)
     hot = rng.normal(size=6).astype(np.float32).tolist()
@@ -63,7 +63,7 @@ def test_topk_in_blocks_and_with_hot_vector(spark, monkeypatch):
 
 def test_pruning_skips_short_vectors():
     whole = np.eye(4) * 100
-    q = norm_topk.Queries(np.array([0]), whole[:1], *norm_topk.parts(whole[:1], np.eye(4)[:, :2]), np.array([5000.0]))
+    q = norm_topk.Queries(np.array([0]), whole[:1], *norm_topk.parts(whole[:1], np.eye(4)[:, :2]), np.array([5000]))
     s = norm_topk.Search(q, np.eye(4)[:, :2], 1)
     s.add(np.array([1]), np.array([[1.0, 0, 0, 0]]))
     assert not len(s.held[0])
@@ -222,7 +222,29 @@ def test_beyond_the_size_limit_a_join_gives_the_same(spark, monkeypatch):
     assert sorted(map(str, url_filter.judge(pages, listed).select("page_id", "host", "path", "rule", "verdict").collect())) == want
 
 
-def test_topk_refuses_components_that_would_be_clipped(spark):
-    df = spark.createDataFrame([(0, [1e6, 0.0]), (1, [1.0, 2.0])], "vec_id long, embedding array<float>")
-    with pytest.raises(Exception, match="after scaling"):
-        norm_topk.search(df, F.col("vec_id") % 50 == 0).collect()
+@pytest.mark.parametrize("size", [240.0, 1e6, 1.4e6])
+def test_topk_of_large_components_is_exact(spark, size):
+    """Sums of doubles, of 64-bit integers and of Python's; whole numbers compared with Python's."""
+    rng = np.random.default_rng(11)
+    width = 64
+    rows = [(i, (size * rng.uniform(0.5, 1, width) * rng.choice([-1, 1], width)).tolist()) for i in range(200)]
+    rows += [(1000 + i, rows[i][1]) for i in range(3)]
+    got = norm_topk.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3), F.col("vec_id") % 50 == 0)
+    assert sorted(tuple(r) for r in got.select("query_id", "rank", "vec_id", "score").collect()) == exact(rows, 5)
+
+
+def test_topk_of_huge_components(spark):
+    df = spark.createDataFrame([(0, [1e6, 1.0]), (1, [2e6, 0.0]), (2, [1e15, -4e15])], "vec_id long, embedding array<double>")
+    got = [tuple(r) for r in norm_topk.search(df.filter("vec_id < 2"), F.col("vec_id") % 50 == 0).collect()]
+    assert got == [(0, 1, 1, 256 * 256 * 2 * 10**12)]
+    many = norm_topk.inner(np.array([[2.0**63, 1.0]]), np.array([[0.0, 2.0**61]]), 2.0**130)
+    assert many.tolist() == [2**61]
+    with pytest.raises(Exception, match="beyond 64 bits"):
+        norm_topk.search(df.filter("vec_id <> 1"), F.col("vec_id") % 50 == 0).collect()
+
+
+def test_topk_reads_no_short_vectors():
+    """Lengths below the shortest one that can reach a threshold are filtered before any Python."""
+    whole = np.array([[300.0, 400.0]])
+    q = norm_topk.Queries(np.array([0]), whole, *norm_topk.parts(whole, np.eye(2)), np.array([5000]))
+    assert 9.9 < q.shortest() <= 10
