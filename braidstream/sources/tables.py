@@ -48,10 +48,54 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share, from ``spark.checkpoint.dir``; a temporary one only without that setting."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if not folder and not context.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoint-"))
     return context.getCheckpointDir()
 
 
+class SharedFiles:
+    """Small text files beside tables, through Hadoop's file systems, so any shared store will do."""
+
+    def __init__(self, spark: SparkSession):
+        self.jvm = spark.sparkContext._jvm
+        self.settings = spark.sparkContext._jsc.hadoopConfiguration()
+
+    def _at(self, path: str):
+        target = self.jvm.org.apache.hadoop.fs.Path(path)
+        return target.getFileSystem(self.settings), target
+
+    def names(self, folder: str) -> list[str]:
+        system, target = self._at(folder)
+        return [f.getPath().getName() for f in system.listStatus(target)] if system.exists(target) else []
+
+    def read(self, path: str) -> str:
+        system, target = self._at(path)
+        stream = system.open(target)
+        try:
+            return bytes(stream.readAllBytes()).decode()
+        finally:
+            stream.close()
+
+    def write(self, path: str, text: str) -> None:
+        """Whole or not at all: written beside, then renamed; an older file goes first."""
+        system, target = self._at(path)
+        _, beside = self._at(f"{path}.part")
+        stream = system.create(beside, True)
+        try:
+            stream.write(bytearray(text.encode()))
+        finally:
+            stream.close()
+        system.delete(target, False)
+        if not system.rename(beside, target):
+            raise OSError(f"could not rename to {path}")
+
+    def delete(self, path: str) -> None:
+        system, target = self._at(path)
+        system.delete(target, True)
+
+
 def written(df: DataFrame) -> DataFrame:
     """Materialize: written once to the shared folder, so several branches read it and a lost executor does not matter."""
     shared_folder(df.sparkSession)

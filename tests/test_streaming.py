@@ -53,36 +53,85 @@ def test_batches_equal_replay_without_equality(spark, small, tree):
     assert want and found(replay_in_batches(q, parse_tree(tree), 3, delay_s=7200)) == want
 
 
+@pytest.mark.parametrize("late", ["stored", "probes"])
+@pytest.mark.parametrize("tree", ["(v k p)", "(v (k p))"])
+def test_repeated_batches_change_nothing(spark, small, tree, late):
+    """Every batch is processed twice, the second time by a new object; rows come out of order."""
+    q = w.funnel(spark, small)
+    assert found(replay_in_batches(q, parse_tree(tree), 3, delay_s=3600, late=late, repeat=(0, 1, 2))) == found(execute.probe_join(q))
+
+
+def test_probes_kept_for_late_rows_without_equality(spark, small):
+    q = w.theta3(spark, small)
+    assert found(replay_in_batches(q, parse_tree("(v k p)"), 3, delay_s=7200, late="probes")) == found(execute.probe_join(q))
+
+
 def test_incremental_stream_and_restart(spark, small, folder, tmp_path):
     q, want = streamed(spark, small, folder), found(execute.probe_join(w.funnel(spark, small)))
     inc = Incremental(spark, q, parse_tree("((v k) p)"), str(tmp_path / "run"), 3600)
     frames = {n: q.relation(n).df for n in q.names}
     inc.start(frames).awaitTermination()
     assert found(inc.results()) == want and inc.dropped == 0
-    inc.start(frames).awaitTermination()  # nothing new after a restart
-    assert found(inc.results()) == want
-    inc.step(1, {n: load(spark, small, "events").limit(0).select(F.col("event_id").alias(f"{n}_id"), "user_id", "value", "ts", "event_type") for n in KINDS})
-    assert len(found(inc.results())) <= len(want)  # a repeated batch replaces its partition
+    again = Incremental(spark, q, parse_tree("((v k) p)"), str(tmp_path / "run"), 3600)
+    again.start(frames).awaitTermination()  # a new object over the same folder, nothing new
+    assert found(again.results()) == want
+
 
+def pair(spark, window=100):
+    from braidstream.plans.model import query
 
-def test_late_rows_within_and_beyond_the_delay(spark, tmp_path):
     def rows(n, *data):
         return spark.createDataFrame(list(data), f"{n}_id int, k int, s long")
 
-    from braidstream.plans.model import query
-
     b = query()
     for n in ("a", "b"):
-        b.relation(n, rows(n, (0, 0, 0)), "timestamp_seconds(s)", [f"{n}_id", "k"], rid=f"{n}_id", window=100)
-    q = b.on("a.k", "b.k").select("a.a_id", "b.b_id").build()
-    inc = Incremental(spark, q, parse_tree("(a b)"), str(tmp_path / uuid.uuid4().hex), delay_s=10)
-    inc.step(0, {"a": rows("a", (1, 1, 50)), "b": rows("b", (1, 9, 50))})
-    inc.step(1, {"a": rows("a", (2, 8, 60)), "b": rows("b", (2, 1, 45), (3, 1, 30))})  # 5 s late, and 20 s late
+        b.relation(n, rows(n, (0, 0, 0)), "timestamp_seconds(s)", [f"{n}_id", "k"], rid=f"{n}_id", window=window)
+    return b.on("a.k", "b.k").select("a.a_id", "b.b_id").build(), rows
+
+
+@pytest.mark.parametrize("late", ["stored", "probes"])
+def test_a_repeated_batch_has_the_first_watermark(spark, tmp_path, late):
+    """Delay zero: the first attempt's own rows must not make the second attempt's rows late."""
+    q, rows = pair(spark)
+    path = str(tmp_path / uuid.uuid4().hex)
+    inc = Incremental(spark, q, parse_tree("(a b)"), path, late=late)
+    inc.step(0, {"a": rows("a", (1, 1, 10)), "b": rows("b", (1, 1, 11))})
+    second = {"a": rows("a", (2, 2, 20), (3, 3, 30)), "b": rows("b", (2, 2, 21), (3, 3, 31))}
+    inc.step(1, second)
+    assert found(inc.results()) == [(1, 1), (2, 2), (3, 3)] and inc.dropped == 0
+    inc.step(1, second)
+    assert found(inc.results()) == [(1, 1), (2, 2), (3, 3)] and inc.dropped == 0
+    other = Incremental(spark, q, parse_tree("(a b)"), path, late=late)
+    other.step(1, second)
+    assert found(other.results()) == [(1, 1), (2, 2), (3, 3)] and other.dropped == 0
+    other.step(2, {"a": rows("a", (4, 9, 5), (5, 5, 40)), "b": rows("b", (5, 5, 41))})  # 5 is older than the watermark 30
+    assert found(other.results()) == [(1, 1), (2, 2), (3, 3), (5, 5)] and other.dropped == 1
+
+
+@pytest.mark.parametrize("late", ["stored", "probes"])
+@pytest.mark.parametrize("restart", [False, True])
+def test_late_rows_within_and_beyond_the_delay(spark, tmp_path, late, restart):
+    q, rows = pair(spark)
+    path = str(tmp_path / uuid.uuid4().hex)
+    inc = Incremental(spark, q, parse_tree("(a b)"), path, delay_s=10, late=late)
+
+    def step(number, deltas):
+        nonlocal inc
+        if restart:
+            inc = Incremental(spark, q, parse_tree("(a b)"), path, delay_s=10, late=late)
+        inc.step(number, deltas)
+
+    step(0, {"a": rows("a", (1, 1, 50)), "b": rows("b", (1, 9, 50))})
+    step(1, {"a": rows("a", (2, 8, 60)), "b": rows("b", (2, 1, 45), (3, 1, 30))})  # 5 s late, and 20 s late
     assert found(inc.results()) == [(1, 2)]
     assert inc.dropped == 1
-    inc.step(2, {"a": rows("a", (3, 7, 1000)), "b": rows("b", (4, 7, 1001))})
+    step(2, {"a": rows("a", (3, 7, 1000)), "b": rows("b", (4, 7, 1001))})
     assert found(inc.results()) == [(1, 2), (3, 4)]
-    assert ("a", 0) not in inc.latest and ("b", 1) not in inc.latest  # out of every window: deleted
+    step(3, {"a": rows("a", (4, 7, 1002)), "b": rows("b", (5, 6, 1003))})
+    assert found(inc.results()) == [(1, 2), (3, 4), (4, 4)]
+    assert {b for n, b in inc.retained() if n in ("a", "b")} == {2, 3}  # the others are out of every window: deleted
+    step(3, {"a": rows("a", (4, 7, 1002)), "b": rows("b", (5, 6, 1003))})
+    assert found(inc.results()) == [(1, 2), (3, 4), (4, 4)] and inc.dropped == 1
 
 
 def test_native_cascade(spark, small, folder, tmp_path):
