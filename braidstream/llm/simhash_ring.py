@@ -9,27 +9,37 @@ the second differs in at most one bit. Candidates therefore meet on 32 bits (seg
 probing side with at most one bit of the successor turned), then pass the rest of the chain, then the full
 check. A pair is reported only by its first valid start, so no duplicates arise.
 
-Equal fingerprints are one node. Hot groups of copies collapse in a pre-aggregated ``groupBy``
-before any candidate is made, and components come from star contraction (see ``components``).
+The nodes are distinct fingerprints, so hot groups of copies collapse in a pre-aggregated ``groupBy``
+before any candidate is made. Many near copies of one text can still share a 32-bit key. Where more than
+``DENSE`` fingerprints do, no pairs are made: each fingerprint of the key names all values within two bits
+of its other 32 bits, a probe with a turned bit those within one. A value within one bit of some fingerprint p
+of the key makes p at most three bits from all that name it, so each is linked to the smallest
+such p; and any two that are near enough share such a value. The links are fewer, the components the same.
+Components come from star contraction (see ``components``); the id of one is found by a grouped minimum.
 
 Defined results: a null or blank text has fingerprint zero, linked like any other; a text with
-fewer words than a shingle is one shingle; empty tables give no rows; repeated rows each give
-their row; other columns are never read.
+fewer words than a shingle is one shingle; very long texts are hashed whole, in blocks; a null id counts
+for a component's id only if it has no other; empty tables give no rows; repeated rows each give
+their row; other columns are never read, whatever their names.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 import numpy as np
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from braidstream.llm.common import checkpointed, map_batches
-from braidstream.llm.components import components
+from braidstream.llm.components import components, hot_limit, meet
 
 WORDS, SEED = 3, 42
 DISTANCE, SEGMENTS = 3, 4
 WIDTH = 64 // SEGMENTS
+#: Fingerprints that share a 32-bit key from which on their pairs are not made, and keys of that kind at most.
+DENSE, MOST_DENSE = 1_024, 100_000
 #: Hashes whose bits are counted at a time.
 BLOCK = 1 << 15
 
@@ -84,55 +94,97 @@ def _chain(difference: Column, start: int) -> Column:
     return held
 
 
+def _within(bits: int) -> list[int]:
+    """All masks of 32 bits with at most ``bits`` (one or two) set."""
+    ones = [1 << i for i in range(2 * WIDTH)]
+    return [0, *ones, *([a | b for a, b in combinations(ones, 2)] if bits > 1 else [])]
+
+
 def links(nodes: DataFrame) -> DataFrame:
-    """Pairs ``a, b`` of node ids whose fingerprints differ in at most ``DISTANCE`` bits; ``nodes`` has ``node, fp`` with distinct ``fp``."""
+    """Pairs ``a, b`` of fingerprints that connect all that differ in at most ``DISTANCE`` bits; ``nodes`` has distinct ``fp``.
+
+    Without dense keys these are exactly the pairs within the distance.
+    """
     low = (1 << (2 * WIDTH)) - 1
     starts = F.array(*[F.struct(F.lit(s).alias("start"), _turned(F.col("fp"), s).bitwiseAND(F.lit(low)).alias("key")) for s in range(SEGMENTS)])
-    index = nodes.select("node", "fp", F.inline(starts))
+    index = nodes.select("fp", F.inline(starts))
+    limit = max(DENSE, SEGMENTS * nodes.count() // MOST_DENSE)
+    dense = checkpointed(index.groupBy("start", "key").agg(F.count("*").alias("n")).filter(F.col("n") > limit))
+    held = dense.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"]
+    keys = F.broadcast(dense.select("start", "key"))  # at most MOST_DENSE of all keys have so many fingerprints
     turns = F.array(F.lit(0).cast("long"), *[F.lit(1 << bit).cast("long") for bit in range(WIDTH, 2 * WIDTH)])
-    probe = index.select(F.col("node").alias("other"), F.col("fp").alias("other_fp"), F.col("start").alias("other_start"), F.explode(F.transform(turns, lambda t: F.col("key").bitwiseXOR(t))).alias("other_key"))
-    pairs = index.join(probe, F.expr("start = other_start AND key = other_key AND fp < other_fp"))
+    probe = index.select(F.col("fp").alias("other_fp"), "start", F.col("key").alias("own"), F.explode(F.transform(turns, lambda t: F.col("key").bitwiseXOR(t))).alias("key"))
+    if not held:
+        return _pairs(index, probe)
+    thin = _pairs(index.join(keys, ["start", "key"], "left_anti"), probe.join(keys, ["start", "key"], "left_anti"))
+    rest = lambda fp: F.coalesce(*[F.when(F.col("start") == s, F.shiftrightunsigned(_turned(F.col(fp), s), 2 * WIDTH)) for s in range(SEGMENTS)])
+    near = F.explode(F.array(*[F.struct(F.lit(m).cast("long").alias("mask"), F.lit(m.bit_count() < 2).alias("one")) for m in _within(2)])).alias("m")
+    own = index.join(keys, ["start", "key"], "left_semi").select("start", "key", rest("fp").alias("rest"), "fp", near)
+    own = own.select(F.struct("start", "key", F.col("rest").bitwiseXOR(F.col("m.mask")).alias("value")).alias("hub"), "fp", F.when(F.col("m.one"), F.col("fp")).alias("anchor"))
+    one = F.explode(F.array(*[F.lit(m).cast("long") for m in _within(1)])).alias("mask")
+    turned = probe.filter("key <> own").join(keys, ["start", "key"], "left_semi").select("start", "key", rest("other_fp").alias("rest"), F.col("other_fp").alias("fp"), one)
+    turned = turned.select(F.struct("start", "key", F.col("rest").bitwiseXOR(F.col("mask")).alias("value")).alias("hub"), "fp", F.lit(None).cast("long").alias("anchor"))
+    named = own.unionByName(turned)
+    hubs = named.groupBy("hub").agg(F.min("anchor").alias("p"), F.count("*").alias("n")).filter("p IS NOT NULL AND n > 1")
+    tied = meet(named.select("hub", "fp"), hubs, "hub", hot_limit(len(_within(2)) * held))
+    return thin.unionByName(tied.filter("p <> fp").select(F.col("p").alias("a"), F.col("fp").alias("b")).distinct())
+
+
+def _pairs(index: DataFrame, probe: DataFrame) -> DataFrame:
+    """Pairs of the ring filter."""
+    pairs = index.join(probe.drop("own"), ["start", "key"]).filter("fp < other_fp")
     difference = F.col("fp").bitwiseXOR(F.col("other_fp"))
     first = F.lit(False)
-    for s in reversed(range(SEGMENTS)):
-        earlier = [~_chain(difference, e) for e in range(s)]
+    for s in range(SEGMENTS):
         here = (F.col("start") == s) & _chain(difference, s)
-        for e in earlier:
-            here = here & e
+        for earlier in range(s):
+            here = here & ~_chain(difference, earlier)
         first = first | here
-    return pairs.filter(first & (F.bit_count(difference) <= DISTANCE)).select(F.col("node").alias("a"), F.col("other").alias("b"))
+    return pairs.filter(first & (F.bit_count(difference) <= DISTANCE)).select(F.col("fp").alias("a"), F.col("other_fp").alias("b"))
 
 
 def labelled(prints: DataFrame) -> DataFrame:
-    """``fp, component_id`` for every distinct fingerprint of a written ``doc_id, fp`` table."""
-    nodes = checkpointed(prints.groupBy("fp").agg(F.min("doc_id").alias("node")))
-    roots = components(links(nodes))
-    return checkpointed(nodes.join(roots, "node", "left").select("fp", F.coalesce("root", "node").alias("component_id")))
+    """``fp, n, component_id`` for every distinct fingerprint of a written ``doc_id, fp`` table; ``n`` is its documents."""
+    nodes = checkpointed(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")))
+    roots = components(links(nodes.select("fp"))).withColumnRenamed("node", "fp")
+    members = checkpointed(nodes.join(roots, "fp", "left").withColumn("root", F.coalesce("root", "fp")))
+    ids = members.groupBy("root").agg(F.min("least").alias("component_id"), F.count("*").alias("n"))
+    rows = meet(members.select("root", "fp", F.col("n").alias("documents")), ids, "root", hot_limit(members.count()))
+    return checkpointed(rows.select("fp", F.col("documents").alias("n"), "component_id"))
+
+
+def _with_component(prints: DataFrame) -> DataFrame:
+    """``doc_id, fp, component_id``; documents of one fingerprint may be a third of all."""
+    return meet(prints, labelled(prints), "fp", hot_limit(prints.count()))
 
 
 def group(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """Fingerprint and component of every document."""
     prints = checkpointed(fingerprints(docs, id_column, text_column))
-    labels = labelled(prints)
-    return prints.join(labels, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    return _with_component(prints).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def keep_one(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """``docs`` with one document of each component: the one with the smallest id (a null id is larger than all).
 
     Where ids repeat, a document is an id with a fingerprint, and of rows that share both one stays; the
-    fingerprints then travel with the rows.
+    fingerprints then travel with the rows. Null and blank texts are one group. Columns keep their names,
+    order and values, whatever they are called.
     """
+    mark = "_winner_"
+    while any(c.startswith(mark) for c in docs.columns):
+        mark = "_" + mark
     prints = checkpointed(fingerprints(docs, id_column, text_column))
-    winners = prints.join(labelled(prints), "fp").filter("doc_id <=> component_id").select(F.col("doc_id").alias("_winner_id"), F.col("fp").alias("_winner_fp"))
-    same = F.col(id_column).eqNullSafe(F.col("_winner_id"))
+    winners = _with_component(prints).filter("doc_id <=> component_id").select(F.col("doc_id").alias(mark + "id"), F.col("fp").alias(mark + "fp"))
+    same = F.col(id_column).eqNullSafe(F.col(mark + "id"))
     if prints.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
         return docs.join(winners, same, "left_semi")
+    own = mark + "own"
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
 
     def make():
-        return lambda rows: rows | {"_fp": [fingerprint((t or "").encode()) for t in rows[text_column]]}
+        return lambda rows: rows | {own: [fingerprint((t or "").encode()) for t in rows[text_column]]}
 
-    marked = map_batches(docs, docs.columns, f"{schema}, _fp long", make)
-    kept = marked.join(winners, same & (F.col("_fp") == F.col("_winner_fp")), "left_semi")
-    return kept.dropDuplicates([id_column, "_fp"]).drop("_fp")
+    marked = map_batches(docs, docs.columns, f"{schema}, {own} long", make)
+    kept = marked.join(winners, same & (F.col(own) == F.col(mark + "fp")), "left_semi")
+    return kept.dropDuplicates([id_column, own]).drop(own)

@@ -149,6 +149,42 @@ def test_simhash_equals_brute_force(spark, docs, odd, small):
     assert {i: r["component_id"] for i, r in rows.items()} == grouped(prints)
 
 
+def signed(value):
+    return value - (1 << 64) if value >> 63 else value
+
+
+@pytest.mark.parametrize("limit", [1, 8])
+def test_dense_keys_keep_the_components(spark, monkeypatch, limit):
+    """Clusters in which many fingerprints share a key: links by common near values, few hot keys, same components."""
+    monkeypatch.setattr(simhash_ring, "DENSE", limit)
+    monkeypatch.setattr("braidstream.llm.components.LEAST_HOT", 5)
+    rnd = random.Random(limit)
+    values = set()
+    for spread in (1, 2, 3, 4, 6):
+        base = rnd.getrandbits(64)
+        for _ in range(60):
+            near = base
+            for bit in rnd.sample(range(64), rnd.randint(0, spread)):
+                near ^= 1 << bit
+            values.add(near)
+    values = sorted(values)
+    prints = checkpointed(spark.createDataFrame([(i, signed(v)) for i, v in enumerate(values)], "doc_id long, fp long"))
+    want = grouped(dict(enumerate(values)))
+    got = {r["fp"]: r["component_id"] for r in simhash_ring.labelled(prints).collect()}
+    assert all(got[signed(v)] == want[i] for i, v in enumerate(values))
+    pairs = simhash_ring.links(prints.select("fp")).collect()
+    assert all((r["a"] ^ r["b"]) & (2**64 - 1) and ((r["a"] ^ r["b"]) & (2**64 - 1)).bit_count() <= 3 for r in pairs)
+
+
+def test_simhash_with_repeated_and_null_ids(spark, docs):
+    """Two fingerprints under one id stay two nodes; a null id links but names no component."""
+    texts = ["a b c d e f g", "other words are here now", "a b c d e f g", "other words are here now", "quite a different text again", None, ""]
+    rows = sorted(((r["doc_id"], r["fingerprint"], r["component_id"]) for r in simhash_ring.group(docs(texts, ids=[3, 3, None, 9, None, None, 2])).collect()), key=str)
+    prints = [plain_fingerprint(t) for t in texts]
+    want = zip([3, 3, None, 9, None, None, 2], [f"{p:016x}" for p in prints], [3, 3, 3, 3, None, 2, 2])
+    assert rows == sorted(want, key=str)
+
+
 def test_links_of_near_fingerprints(spark):
     rnd = random.Random(7)
     values = []
@@ -160,13 +196,12 @@ def test_links_of_near_fingerprints(spark):
             for bit in rnd.sample(range(64), rnd.randint(1, 5)):
                 near ^= 1 << bit
             values.append(near)
-    signed = [v - (1 << 64) if v >> 63 else v for v in values]
-    prints = checkpointed(spark.createDataFrame(list(enumerate(signed)), "doc_id long, fp long"))
+    prints = checkpointed(spark.createDataFrame([(i, signed(v)) for i, v in enumerate(values)], "doc_id long, fp long"))
     labels = {r["fp"]: r["component_id"] for r in simhash_ring.labelled(prints).collect()}
     want = grouped(dict(enumerate(values)))
-    assert all(labels[s] == want[i] for i, s in enumerate(signed))
-    nodes = prints.withColumnRenamed("doc_id", "node").select("node", "fp")
-    pairs = sorted(tuple(sorted((r["a"], r["b"]))) for r in simhash_ring.links(nodes).collect())
+    assert all(labels[signed(v)] == want[i] for i, v in enumerate(values))
+    place = {signed(v): i for i, v in enumerate(values)}
+    pairs = sorted(tuple(sorted((place[r["a"]], place[r["b"]]))) for r in simhash_ring.links(prints.select("fp")).collect())
     assert pairs == sorted((i, j) for i in range(len(values)) for j in range(i + 1, len(values)) if (values[i] ^ values[j]).bit_count() <= 3)
 
 
