@@ -1,29 +1,31 @@
 """Toxicity by compression distance to two zstandard dictionaries.
 
-The ordinary dictionary is trained by zstandard on windows of ordinary labelled text. The toxic one
-holds the same content behind excerpts of toxic labelled text, so both compress ordinary text
-alike and only what is particular to toxic text tells them apart. The excerpts are the words and
-word beginnings that stand in different contexts in toxic documents significantly more often than in
-ordinary ones, each tested by itself and then put in order of the toxic documents they add; zstandard's
-own trainer picks ordinary phrases of long toxic documents instead (figures in the README).
+Both dictionaries come from zstandard's trainer. The ordinary one is trained on windows of ordinary labelled
+text. Of toxic labelled text, most of which is ordinary too, the windows count that stand in different
+contexts in toxic documents significantly more often than in ordinary ones, each tested by itself; the toxic
+dictionary is trained on their occurrences. Its own part holds whole windows in the trainer's order, those that the
+trainer left out or cut first, and the ordinary dictionary's content follows, so both compress ordinary text alike
+and only what is particular to toxic text tells them apart.
 
 A text is folded to lower-case words, and every word makes short windows: the whole word and its
-beginnings, each before a fixed tail. (Windows of several words lose toxic words: zstandard stores a
-window that hardly shrinks as it is, and looks for no match in its last bytes.) The margin of a window is the
-gain of the toxic dictionary in bytes, less twice what it leaves unmatched; a word has the largest
-of its windows' margins. Margins of short windows recur, so each worker keeps bounded tables of them.
+beginnings, each before a fixed tail that both dictionaries hold (zstandard stores a window that hardly shrinks
+as it is, and looks for no match in its last bytes). Windows of several words are worse, figures in the README. The
+margin of a window is the gain of the toxic dictionary in bytes, less twice what it leaves unmatched; a word has
+the largest of its windows' margins. Margins of short windows recur, so each worker keeps bounded tables of them.
 A document's score is a logistic curve of its largest margin and the number of words over the
-threshold, which is calibrated on the sample for the best F1. Ordinary words of the sample that the first
-threshold catches are added to the ordinary content, and the threshold is set anew.
+threshold. Ordinary words of the sample that a first threshold catches are added to the ordinary content. The
+threshold is the one of the best F1 on a part of the sample (one of ``PARTS``) that the dictionaries have not seen.
 
 Defined results: a null text counts as empty and scores like a text without a toxic window;
-without usable toxic labels every score is 0; empty tables give no rows; repeated rows each give
-their row; labels, language, source and id are never part of a score.
+without usable toxic labels every score is 0; very long texts are scored whole, words beyond ``LONGEST_WORD``
+letters in pieces; empty tables give no rows; repeated rows each give
+their row; labels, language, source and id are never part of a score, and other columns are never read.
 """
 
 from __future__ import annotations
 
 import re
+import zlib
 from collections import Counter
 from dataclasses import dataclass, replace
 from functools import lru_cache
@@ -42,15 +44,24 @@ WINDOW, LEVEL = 8, 3
 LONGEST_WORD = 64
 #: Both together stay under 4,096 and the ordinary part over 2,048, so that every toxic match has an offset of the same cost.
 ORDINARY_BYTES, HARMLESS_BYTES, TOXIC_BYTES = 2_200, 600, 1_200
+#: Segment and match length of the trainer on toxic windows, which are short, and windows that the ordinary one is trained on at most.
+SEGMENT, MATCH, MOST_WINDOWS = 12, 8, 40_000
+#: Ends a window that is a word's beginning.
+OPEN = "*"
 #: Lengths of word beginnings that are looked at, and margins kept per worker.
 BEGINNINGS = range(4, 11)
 KEPT_MARGINS = 500_000
 #: Particular units: this many documents and different words before them, significantly more than this ratio of toxic to ordinary frequency, at this rate of false discoveries.
 LEAST_DOCUMENTS, LEAST_RATIO, DISCOVERY = 3, 1.0, 0.001
+#: Parts of the sample, of which one is for the threshold; folds of all rows, and the held-out one.
+PARTS = 3
 FOLDS, HELD = 5, 0
 TOXIC_FROM = 0.5
 NOTHING = -30.0
-TAIL = slice(-48, -16)
+#: Lengths of the tails behind a window. Their matches take different bits, so the mean over them shows parts of a byte.
+TAILS, TAIL_END = (32, 38, 44, 56), -16
+#: A window that the toxic dictionary leaves so many bytes of has no margin.
+UNMATCHED = 1
 
 WORD = re.compile(rf"[^\W\d_]{{1,{LONGEST_WORD}}}")
 
@@ -63,9 +74,10 @@ def windows(words: list[str]) -> list[bytes]:
     return [f" {' '.join(words[i : i + WINDOW])} ".encode() for i in range(0, len(words), WINDOW)]
 
 
-def units(word: str) -> list[str]:
-    """The word with its end, and its beginnings."""
-    return [f"{word} ", *(word[:k] for k in BEGINNINGS if k <= len(word))]
+@lru_cache(maxsize=1 << 16)
+def units(word: str) -> tuple[str, ...]:
+    """The word with its end, and its beginnings with a mark that no word has."""
+    return (f"{word} ", *(word[:k] + OPEN for k in BEGINNINGS if k <= len(word)))
 
 
 def unlikely(hits: int, misses: int, share: float) -> float:
@@ -121,7 +133,7 @@ def covering(found: list[str], toxic: list[list[str]], cost: dict[str, float]) -
         best = max(sorted(left), key=lambda u: (np.sum(1 / (1 + hits[left[u]]) ** 2) / cost[u], len(u)))
         hits[left.pop(best)] += 1
         chosen.append(best)
-        left = {u: i for u, i in left.items() if not best.startswith(u)}
+        left = {u: i for u, i in left.items() if not best.startswith(u.removesuffix(OPEN))}
     return chosen
 
 
@@ -131,19 +143,36 @@ def within(found: list[str], size: int) -> list[str]:
     return found[: int(np.searchsorted(ends, size, side="right"))]
 
 
-def trained(samples: list[bytes], size: int) -> bytes:
-    """Content for a dictionary: zstandard's choice, or all there is if that is too little to train on."""
+def trained(samples: list[bytes], size: int, **parameters: int) -> bytes:
+    """Content of a dictionary: zstandard's choice without the tables before it, or all there is if that is too little to train on."""
     try:
-        return zstandard.train_dictionary(2 * size, samples).as_bytes()[-size:]
+        made = zstandard.train_dictionary(2 * size, samples, **parameters).as_bytes()
     except zstandard.ZstdError:
         return b"".join(samples)[-size:]
+    return made[made.index(START) + len(START) :][-size:]
+
+
+#: Fixed value: the three offsets that end the tables of a trained dictionary.
+START = b"".join(n.to_bytes(4, "little") for n in (1, 4, 8))
+
+
+def toxic_content(particular: list[str], toxic: list[list[str]]) -> bytes:
+    """The toxic dictionary's own part: trained on the windows that passed, one occurrence for each document."""
+    occurrences = []
+    for words in toxic:
+        own = {u for w in set(words) for u in units(w)}
+        occurrences += [f" {u}".encode() for u in particular if u in own]
+    content = trained(occurrences, TOXIC_BYTES, k=SEGMENT, d=MATCH)
+    held = {u: content.find(f" {u}".encode()) for u in particular}  # whole windows only: the trainer also keeps parts
+    order = sorted(particular, key=lambda u: (held[u], -particular.index(u)))
+    return b"".join(f" {u}".encode() for u in order)
 
 
 @dataclass(frozen=True)
 class Dictionaries:
     toxic: bytes
     ordinary: bytes
-    least: int = 0
+    least: tuple[int, ...] = ()
     threshold: float = 0.0
 
 
@@ -159,9 +188,9 @@ def compressors(toxic: bytes, ordinary: bytes):
     return out
 
 
-def alone(unit: str, model: Dictionaries) -> bytes:
-    """A window of one unit, with a tail that both dictionaries hold: zstandard looks for no match in the last bytes of a window."""
-    return f" {unit}".encode() + model.ordinary[TAIL]
+def alone(unit: str, model: Dictionaries) -> list[bytes]:
+    """A window of one unit, before each of the tails."""
+    return [f" {unit}".encode() + model.ordinary[TAIL_END - n : TAIL_END] for n in TAILS]
 
 
 class Margins:
@@ -171,11 +200,16 @@ class Margins:
         self.model, self.words, self.units = model, {}, {}
         self.ordinary, self.toxic = compressors(model.toxic, model.ordinary)
 
-    def gain(self, unit: str) -> tuple[int, int]:
-        """Bytes that the toxic dictionary saves on a unit, and bytes beyond a full match."""
-        part = alone(unit, self.model)
-        left = len(self.toxic(part))
-        return len(self.ordinary(part)) - left, max(0, left - self.model.least)
+    def gain(self, unit: str) -> float:
+        """Bytes that the toxic dictionary saves on a unit, less twice those beyond a full match; the mean over the tails."""
+        parts, least = alone(unit, self.model), self.model.least
+        if len(self.toxic(parts[0])) - least[0] >= UNMATCHED:  # most units of ordinary words
+            return NOTHING
+        total = 0
+        for part, full in zip(parts, least):
+            size = len(self.toxic(part))
+            total += len(self.ordinary(part)) - size - 2 * max(0, size - full)
+        return total / len(parts)
 
     def margin(self, word: str) -> float:
         if (best := self.words.get(word)) is None:
@@ -184,9 +218,8 @@ class Margins:
 
     def unit_margin(self, unit: str) -> float:
         if (found := self.units.get(unit)) is None:
-            gain, left = self.gain(unit)
-            found = float(gain - 2 * left)
-            if not unit.endswith(" "):  # beginnings recur among words
+            found = self.gain(unit)
+            if unit.endswith(OPEN):  # beginnings recur among words
                 self.units[unit] = found
         return found
 
@@ -226,31 +259,49 @@ def best_threshold(values: list[float], labels: list[int], weights: list[float])
     return cut
 
 
-def fit(texts: list[str], labels: list[int], weights: list[float] | None = None) -> Dictionaries | None:
-    """Dictionaries and threshold; a row's weight is how many documents of its class it stands for."""
+def learned(texts: list[str], labels: list[int], weights: list[float]) -> Dictionaries | None:
+    """Dictionaries of a sample, with a threshold for the sample itself."""
     toxic = [words_of(t) for t, y in zip(texts, labels) if y == 1]
     ordinary = [words_of(t) for t, y in zip(texts, labels) if y == 0]
     particular = contrast(toxic, ordinary)
     if not particular:
         return None
     particular = within(particular, TOXIC_BYTES)
-    excerpts = b"".join(f" {u}".encode() for u in reversed(particular))
-    content = trained([w for words in ordinary for w in windows(words)][:40_000], ORDINARY_BYTES)
+    samples = [w for words in ordinary for w in windows(words)]
+    content = trained(samples[:: -(-len(samples) // MOST_WINDOWS) or 1], ORDINARY_BYTES)
+    excerpts = toxic_content(particular, toxic)
     model = calibrated(Dictionaries(excerpts, content), particular, texts, labels, weights)
     found = measured(model)
-    colliding = {w for words in ordinary for w in words if found.margin(w) >= model.threshold}
+    colliding = Counter(w for words in ordinary for w in set(words) if found.margin(w) >= model.threshold)
     if not colliding:
         return model
-    harmless = "".join(f" {w}" for w in sorted(colliding)).encode()[:HARMLESS_BYTES]
+    harmless = b""
+    for word in sorted(colliding, key=lambda w: (-colliding[w], w)):  # whole words, the most frequent first
+        if len(harmless) + len(word.encode()) < HARMLESS_BYTES:
+            harmless += f" {word}".encode()
     return calibrated(Dictionaries(excerpts, harmless + content), particular, texts, labels, weights)
 
 
-def calibrated(model: Dictionaries, particular: list[str], texts: list[str], labels: list[int], weights: list[float] | None) -> Dictionaries:
+def fit(texts: list[str], labels: list[int], weights: list[float] | None = None) -> Dictionaries | None:
+    """Dictionaries of most rows, threshold of those kept apart; a row's weight is how many documents of its class it stands for."""
+    weights = weights or [1.0] * len(texts)
+    apart = [zlib.crc32((t or "").encode()) % PARTS == 0 for t in texts]  # copies of a text stay together
+    if len({y for y, a in zip(labels, apart) if a}) < 2:
+        return learned(texts, labels, weights)
+    some, rest = ([[v for v, a in zip(column, apart) if a == same] for column in (texts, labels, weights)] for same in (False, True))
+    if (model := learned(*some)) is None:
+        return learned(texts, labels, weights)
+    values = [max(margins(t, model), default=NOTHING) for t in rest[0]]
+    return replace(model, threshold=best_threshold(values, *rest[1:]))
+
+
+def calibrated(model: Dictionaries, particular: list[str], texts: list[str], labels: list[int], weights: list[float]) -> Dictionaries:
     """The model with the size of a full match and the best threshold on the sample."""
     toxic = compressors(model.toxic, model.ordinary)[1]
-    model = replace(model, least=int(np.median([len(toxic(alone(u, model))) for u in particular])))
+    sizes = [[len(toxic(part)) for part in alone(u, model)] for u in particular]
+    model = replace(model, least=tuple(int(n) for n in np.median(sizes, axis=0)))
     values = [max(margins(t, model), default=NOTHING) for t in texts]
-    return replace(model, threshold=best_threshold(values, labels, weights or [1.0] * len(texts)))
+    return replace(model, threshold=best_threshold(values, labels, weights))
 
 
 def toxicity(text: str | None, model: Dictionaries | None) -> float:

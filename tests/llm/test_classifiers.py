@@ -2,6 +2,7 @@ import zlib
 
 import numpy as np
 import pytest
+import zstandard
 from pyspark.sql import functions as F
 
 from braidstream.llm import cross_parse, dictionary_toxicity, quality_qda
@@ -187,3 +188,87 @@ def test_samples_are_bounded_and_weighted(spark, docs):
     assert 20 <= rows.num_rows <= 200
     assert rows["weight"].to_pylist()[0] == pytest.approx(5, rel=0.05)
     assert len(set(rows["doc_id"].to_pylist())) == rows.num_rows
+
+
+def plain_toxicity(text, model):
+    """The score without tables: every window of every word compressed by fresh compressors."""
+    import re
+
+    t = dictionary_toxicity
+    if model is None:
+        return 0.0
+    parameters = [zstandard.ZstdCompressionParameters.from_level(t.LEVEL, source_size=64, dict_size=len(d), strategy=zstandard.STRATEGY_LAZY, min_match=4, search_log=5, write_checksum=0, write_content_size=0, write_dict_id=0) for d in (model.ordinary, model.toxic + model.ordinary)]
+    dictionaries = [zstandard.ZstdCompressionDict(d, dict_type=zstandard.DICT_TYPE_RAWCONTENT) for d in (model.ordinary, model.toxic + model.ordinary)]
+    for d, p in zip(dictionaries, parameters):
+        d.precompute_compress(compression_params=p)
+    ordinary, toxic = (zstandard.ZstdCompressor(dict_data=d, compression_params=p).compress for d, p in zip(dictionaries, parameters))
+    margins = []
+    for word in re.findall(r"[^\W\d_]{1,64}", (text or "").lower()):
+        best = t.NOTHING
+        for unit in [f"{word} ", *(f"{word[:k]}*" for k in range(4, 11) if k <= len(word))]:
+            sizes = [(len(ordinary(w)), len(toxic(w))) for w in (f" {unit}".encode() + model.ordinary[-16 - n : -16] for n in t.TAILS)]
+            if sizes[0][1] == model.least[0] or sizes[0][1] < model.least[0]:
+                best = max(best, sum(o - x - 2 * max(0, x - full) for (o, x), full in zip(sizes, model.least)) / len(sizes))
+        margins.append(best)
+    over = max(margins, default=t.NOTHING) - model.threshold
+    return 1 / (1 + np.exp(-np.clip(over + np.log(max(sum(m >= model.threshold for m in margins), 1)), -30, 30)))
+
+
+def test_toxicity_query_equals_brute_force(spark, small):
+    docs, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    model = dictionary_toxicity.train(docs, labels) or dictionary_toxicity.fit(*toxic_sample())
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    got = {r["doc_id"]: r for r in dictionary_toxicity.score(docs, model).collect()}
+    assert got.keys() == texts.keys()
+    for i, text in texts.items():
+        assert got[i]["score"] == pytest.approx(plain_toxicity(text, model), abs=1e-12)
+        assert got[i]["held_out"] == (zlib.crc32(str(i).encode()) % 5 == 0) and got[i]["predicted"] == (got[i]["score"] >= 0.5)
+    same = {r["doc_id"]: r["score"] for r in QUERIES["op5_dictionary_toxicity"](spark, small).collect()}
+    assert same.keys() == texts.keys() and all(0 <= s <= 1 for s in same.values())
+
+
+def test_language_query_equals_brute_force(spark, small):
+    """Phrase counts of the query's documents by searching the learned texts, block by block."""
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    learned = cross_parse.train(docs)
+    held = {lang: "".join(chr(c) if c else " " for c in cross_parse.folded(text)) for lang, text in learned}
+    letters = set("".join(held.values()))
+
+    def phrases(s, text):
+        n = at = 0
+        while at < len(s):
+            k = 1
+            while at + k <= len(s) and s[at : at + k] in text:
+                k += 1
+            at += max(1, k - 1)
+            n += 1
+        return n
+
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    got = {r["doc_id"]: r for r in QUERIES["op2_cross_parse"](spark, small).collect()}
+    assert got.keys() == texts.keys()
+    for i in sorted(texts, key=lambda i: len(texts[i] or ""))[:60]:
+        s = "".join(chr(c) if not c or chr(c) in letters else "\x01" for c in cross_parse.folded(texts[i] or "")).replace("\x00", " ")
+        blocks = [s[b : b + cross_parse.BLOCK] for b in range(0, len(s), cross_parse.BLOCK)]
+        if not any(map(str.isalpha, texts[i] or "")):
+            assert got[i]["lang_pred"] == "und" and got[i]["score"] == 0
+            continue
+        rates = sorted((sum(phrases(b, text) for b in blocks) / len(s), lang) for lang, text in held.items())
+        assert got[i]["lang_pred"] == rates[0][1]
+        assert got[i]["score"] == pytest.approx(min(1, max(0, 1 - rates[0][0] / rates[1][0])))
+
+
+def test_quality_query_equals_brute_force(spark, small):
+    """Scores of the query from the densities written out, on statistics recomputed here."""
+    docs, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    model = quality_qda.train(docs, labels)
+    got = {r["doc_id"]: r for r in quality_qda.score(docs, model).collect()}
+    same = {r["doc_id"]: r["score"] for r in QUERIES["op4_quality_qda"](spark, small).collect()}
+    covariances = [np.linalg.inv(r) @ np.linalg.inv(r).T for r in model.roots]
+    for row in docs.collect():
+        z = np.array(quality_qda.describe(row["text"])) / model.scale
+        logs = [-0.5 * ((z - m) @ np.linalg.inv(c) @ (z - m) + np.linalg.slogdet(c)[1]) for m, c in zip(model.means, covariances)]
+        d = np.sign(logs[1] - logs[0]) * np.log1p(abs(logs[1] - logs[0]))
+        want = 1 / (1 + np.exp(-np.clip(model.curve[0] * d + model.curve[1], -30, 30)))
+        assert got[row["doc_id"]]["score"] == pytest.approx(want, abs=1e-6) == same[row["doc_id"]]
+        assert got[row["doc_id"]]["held_out"] == (zlib.crc32(str(row["doc_id"]).encode()) % 4 == 2)
