@@ -38,7 +38,8 @@ from pyspark.sql import DataFrame
 from braidstream.llm.common import crc_of_id, map_batches, releasable
 from braidstream.llm.labelled import sample
 
-SAMPLE_PER_CLASS = 1_500
+#: Documents of a class in the sample, about, and characters of one at most; both bound what the driver holds.
+SAMPLE_PER_CLASS, LONGEST_SAMPLE = 1_500, 40_000
 WINDOW, LEVEL = 8, 3
 #: Longer words are cut, so that a window's length stays bounded.
 LONGEST_WORD = 64
@@ -315,7 +316,7 @@ def toxicity(text: str | None, model: Dictionaries | None) -> float:
 
 def train(docs: DataFrame, labels: DataFrame, usable=None) -> Dictionaries | None:
     usable = crc_of_id(FOLDS) != HELD if usable is None else usable
-    rows = sample(docs, labels, "toxic", SAMPLE_PER_CLASS, usable)
+    rows = sample(docs, labels, "toxic", SAMPLE_PER_CLASS, usable, LONGEST_SAMPLE).orderBy("doc_id").toArrow()
     return fit(*(rows[c].to_pylist() for c in ("text", "label", "weight")))
 
 

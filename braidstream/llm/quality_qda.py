@@ -1,6 +1,7 @@
 """Quality by regularised quadratic discriminant analysis of document statistics.
 
-A text becomes a vector of transformed statistics (``describe``). For each class a mean and a
+A text becomes a vector of transformed statistics (``describe``), always in Arrow batches on the executors: the
+driver sees the numbers of the sample, never its texts. For each class a mean and a
 covariance are estimated on a sample of labelled rows (``SAMPLE_PER_CLASS`` of either class) and
 the covariance is shrunk, first towards the pooled covariance and then towards its own mean
 variance. The lower Cholesky factors, their log-determinants and the means are computed once and
@@ -9,8 +10,10 @@ log-densities, turned into a probability by a logistic curve that is fitted on t
 sample are weighted by the labelled documents they stand for, so a score means the same at every size.
 
 Defined results: a null text counts as empty and is scored like one; with no usable labels of one
-of the classes every score is the share of the other (0.5 without any); empty tables give no rows;
-repeated rows each give their row; labels, language, source and id are never part of a vector.
+of the classes every score is the share of the other (0.5 without any); very long texts are described whole;
+empty tables give no rows; repeated rows each give their row, equal texts equal scores; labels, language, source
+and id are never part of a vector, and other columns are never read. ``keep_good`` returns the columns of its
+input as they are, whatever their names.
 """
 
 from __future__ import annotations
@@ -142,8 +145,19 @@ def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray | None = None) -> Discr
 def train(docs: DataFrame, labels: DataFrame, usable=None) -> Discriminant | float:
     """Fit on a sample of the labelled documents that ``usable`` admits."""
     usable = crc_of_id(FOLDS) != HELD if usable is None else usable
-    rows = sample(docs, labels, "quality", SAMPLE_PER_CLASS, usable)
-    x = np.array([describe(t) for t in rows["text"].to_pylist()]).reshape(-1, WIDTH)
+    names = [f"x{i}" for i in range(WIDTH)]
+
+    def make():
+        def work(rows: dict[str, list]) -> dict[str, list]:
+            columns = np.array([describe(t) for t in rows["text"]]).reshape(-1, WIDTH).T
+            return {n: rows[n] for n in ("doc_id", "label", "weight")} | dict(zip(names, columns))
+
+        return work
+
+    schema = "doc_id long, label int, weight double, " + ", ".join(f"{n} double" for n in names)
+    drawn = sample(docs, labels, "quality", SAMPLE_PER_CLASS, usable)
+    rows = map_batches(drawn, ["doc_id", "text", "label", "weight"], schema, make).toArrow().sort_by([(n, "ascending") for n in ("doc_id", *names)])
+    x = np.column_stack([rows[n].to_numpy() for n in names]).reshape(-1, WIDTH)
     return fit(x, rows["label"].to_numpy().astype(int), rows["weight"].to_numpy())
 
 

@@ -184,7 +184,7 @@ def test_threshold_has_the_best_f1():
 def test_samples_are_bounded_and_weighted(spark, docs):
     frame = docs(["text"] * 500)
     labels = labels_frame(spark, [(i, i % 2, 0) for i in range(500)] + [(1, 1, 0), (None, 1, 1)])
-    rows = sample(frame, labels, "quality", 50, F.lit(True))
+    rows = sample(frame, labels, "quality", 50, F.lit(True)).toArrow()
     assert 20 <= rows.num_rows <= 200
     assert rows["weight"].to_pylist()[0] == pytest.approx(5, rel=0.05)
     assert len(set(rows["doc_id"].to_pylist())) == rows.num_rows
