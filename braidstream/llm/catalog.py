@@ -62,8 +62,7 @@ def op6_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Host, path, rule and verdict of every page's url."""
-    listed = spark.range(1).selectExpr(f"explode(array({', '.join(map(repr, url_filter.default_list()))})) AS key")
-    return url_filter.judge(table(spark, sf_dir, "pages"), listed)
+    return url_filter.judge(table(spark, sf_dir, "pages"), url_filter.default_list(spark))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -137,7 +136,7 @@ r AS (
 SELECT page_id, host, path, rule, CASE
   WHEN rule IN ('www.example.com/en/', 'com/') THEN 'allow'
   WHEN rule IS NOT NULL THEN 'block'
-  WHEN regexp_matches(host, '(^|\.)(adult-x|ads-track|casino-win|cheap-pills|free-bets|spam-farm)\.example\.(com|net|org)$') THEN 'block'
+  WHEN regexp_matches(host, '(^|\.)(adult-x|ads-track|casino-win|cheap-pills|free-bets|spam-farm)(-([0-9]|[1-9][0-9]{1,2}|[1-4][0-9]{3}))?\.example\.(com|net|org)$') THEN 'block'
   ELSE 'allow' END AS verdict
 FROM r
 """
