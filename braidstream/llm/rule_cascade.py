@@ -1,21 +1,25 @@
 """Quality rules as a short-circuit cascade, in DataFrame functions only.
 
-Each rule is a boolean expression that is true for a bad document. A sample of rows (bounded by
-``SAMPLE_ROWS``, chosen by a hash of the id) measures for each rule how often it rejects and how
-long it takes; rules are then tried in descending order of rejections per second inside one
-``CASE``, so that a document pays only for the rules up to its first rejection. Order never changes
-a verdict. Figures that several rules share are computed once per row.
+Each rule is a boolean expression that is true for a bad document. On a sample of rows (drawn by a hash, about
+``SAMPLE_ROWS``) one aggregation counts which rules reject the same rows, so that a rule's selectivity
+is known among the rows that reach it; its cost is the least of several timed passes over the sample, less a pass
+without a rule, rounded to a power of two so that noise rarely decides. The order takes, again and again,
+the rule that rejects most of the rows left for its cost, inside one ``CASE``, so that a document pays
+only for the rules up to its first rejection. Order never changes a verdict. Figures that several rules
+share are computed once per row.
 
 Repetition is found without leaving the row: a document's five-word windows are hashed to 64 bits;
 only if some hash occurs twice are the windows sorted, and the words that repeated windows cover
 are counted from the gaps between their positions.
 
-Defined results: a null text has no words, fails the base rules and is not kept; empty tables give
-no rows; repeated rows each give their row; other columns are never read.
+Defined results: a null text has no words, fails the base rules and is not kept; very long texts are read whole;
+rules of equal worth keep their order by name; empty tables give no rows; repeated rows each give their row;
+other columns are never read, whatever their names.
 """
 
 from __future__ import annotations
 
+import math
 import time
 from collections.abc import Callable
 from dataclasses import dataclass
@@ -23,7 +27,9 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-SAMPLE_ROWS = 2_000
+#: Rows of the sample, about (at most twice as many), timed passes, and seconds under which costs count as equal.
+SAMPLE_ROWS, PASSES, RESOLUTION = 4_000, 3, 0.01
+_RANGE = 1 << 40
 WINDOW = 5
 #: The white space between words, and the characters that count as symbols.
 SPACE = " \t\n\x0b\x0c\r"
@@ -108,25 +114,47 @@ def base_failed() -> Column:
     return (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
 
 
+def best_order(masks: dict[int, int], cost: list[float]) -> list[tuple[int, float]]:
+    """Rules, as places in ``cost``, by rejections among the rows left per cost, with their share of those rows.
+
+    ``masks`` counts rows by the set of rules that reject them, as bits.
+    """
+    out, left = [], dict(masks)
+    todo = list(range(len(cost)))
+    while todo:
+        total = max(1, sum(left.values()))
+        share = {i: sum(n for m, n in left.items() if m >> i & 1) / total for i in todo}
+        best = min(todo, key=lambda i: (-share[i] / cost[i], cost[i], i))
+        out.append((best, share[best]))
+        todo.remove(best)
+        left = {m: n for m, n in left.items() if not m >> best & 1}
+    return out
+
+
 def measured(docs: DataFrame, rules: tuple[Rule, ...] = RULES, id_column: str = "doc_id", text_column: str = "text") -> list[dict]:
-    """Each rule's share of rejected rows and seconds on the sample, best first."""
+    """Each rule's share of rejected rows among those that reach it, and its cost in seconds on the sample, best first."""
+    rules = tuple(sorted(rules, key=lambda r: r.name))
     rows = docs.count()
-    if not rows:
+    if not rows or not rules:
         return [{"rule": r, "rejects": 0.0, "seconds": 0.0} for r in rules]
-    share = min(1.0, SAMPLE_ROWS / rows)
-    chosen = docs.filter(F.pmod(F.xxhash64(id_column), F.lit(1_000_000)) < round(share * 1_000_000))
-    figures = with_figures(chosen, id_column, text_column).drop("words", "n_repeat_words", "text")
-    sample = figures.persist()
+    rate = int(_RANGE * min(1.0, SAMPLE_ROWS / rows)) + 1
+    drawn = docs.filter(F.pmod(F.xxhash64(id_column, F.monotonically_increasing_id()), F.lit(_RANGE)) < rate).limit(2 * SAMPLE_ROWS)
+    figures = with_figures(drawn, id_column, text_column).withColumn("base_failed", base_failed()).drop("words", "n_repeat_words", "text")
+    sample = figures.filter(~F.col("base_failed")).persist()
+
+    def timed(condition: str) -> float:
+        began = time.perf_counter()
+        sample.agg(F.count_if(F.expr(condition))).collect()
+        return time.perf_counter() - began
+
     try:
-        n = max(sample.count(), 1)
-        out = []
-        for rule in rules:
-            began = time.perf_counter()
-            rejected = sample.filter(F.expr(rule.bad)).count()
-            out.append({"rule": rule, "rejects": rejected / n, "seconds": time.perf_counter() - began})
+        hits = [F.when(F.expr(r.bad), F.lit(1 << i)).otherwise(F.lit(0)) for i, r in enumerate(rules)]
+        masks = {r["mask"]: r["count"] for r in sample.select(sum(hits, F.lit(0)).alias("mask")).groupBy("mask").count().collect()}
+        bare = min(timed("n_words >= 0") for _ in range(PASSES))
+        cost = [2.0 ** round(math.log2(max(min(timed(r.bad) for _ in range(PASSES)) - bare, RESOLUTION))) for r in rules]
     finally:
         sample.unpersist()
-    return sorted(out, key=lambda m: (-(m["rejects"] / max(m["seconds"], 1e-6)), m["seconds"]))
+    return [{"rule": rules[i], "rejects": share, "seconds": cost[i]} for i, share in best_order(masks, cost)]
 
 
 def first_rejection(rules: list[Rule]) -> Column:
