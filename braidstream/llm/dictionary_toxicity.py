@@ -7,8 +7,8 @@ dictionary is trained on their occurrences. Its own part holds whole windows in
 trainer left out or cut first, and the ordinary dictionary's content follows, so both compress ordinary text alike
 and only what is particular to toxic text tells them apart.
 
-A text is folded to lower-case words, and every word makes short windows: the whole word and its
-beginnings, each before a fixed tail that both dictionaries hold (zstandard stores a window that hardly shrinks
+A text is folded to lower-case words, and every word makes short windows: first its shortest beginning, and if the
+toxic dictionary matches all of that, the whole word and its beginnings, each before a fixed tail that both dictionaries hold (zstandard stores a window that hardly shrinks
 as it is, and looks for no match in its last bytes). Windows of several words are worse, figures in the README. The
 margin of a window is the gain of the toxic dictionary in bytes, less twice what it leaves unmatched; a word has
 the largest of its windows' margins. Margins of short windows recur, so each worker keeps bounded tables of them.
@@ -189,30 +189,38 @@ def compressors(toxic: bytes, ordinary: bytes):
     return out
 
 
-def alone(unit: str, model: Dictionaries) -> list[bytes]:
-    """A window of one unit, before each of the tails."""
-    return [f" {unit}".encode() + model.ordinary[TAIL_END - n : TAIL_END] for n in TAILS]
+def tails(model: Dictionaries) -> list[bytes]:
+    return [model.ordinary[TAIL_END - n : TAIL_END] for n in TAILS]
 
 
 class Margins:
     """Margins of words under a model, whatever they begin with."""
 
     def __init__(self, model: Dictionaries):
-        self.model, self.words, self.units = model, {}, {}
+        self.model, self.words, self.units, self.stems = model, {}, {}, {}
         self.ordinary, self.toxic = compressors(model.toxic, model.ordinary)
+        self.tails = tails(model)
+
+    def held(self, start: str) -> bool:
+        """Whether the toxic dictionary matches all of ``start``, the least that a longer window of the word needs."""
+        if (found := self.stems.get(start)) is None:
+            found = self.stems[start] = len(self.toxic(f" {start}".encode() + self.tails[0])) - self.model.least[0] < UNMATCHED
+        return found
 
     def gain(self, unit: str) -> float:
         """Bytes that the toxic dictionary saves on a unit, less twice those beyond a full match; the mean over the tails."""
-        parts, least = alone(unit, self.model), self.model.least
-        if len(self.toxic(parts[0])) - least[0] >= UNMATCHED:  # most units of ordinary words
+        window = f" {unit}".encode()
+        if len(self.toxic(window + self.tails[0])) - self.model.least[0] >= UNMATCHED:
             return NOTHING
         total = 0
-        for part, full in zip(parts, least):
-            size = len(self.toxic(part))
-            total += len(self.ordinary(part)) - size - 2 * max(0, size - full)
-        return total / len(parts)
+        for tail, full in zip(self.tails, self.model.least):
+            size = len(self.toxic(window + tail))
+            total += len(self.ordinary(window + tail)) - size - 2 * max(0, size - full)
+        return total / len(self.tails)
 
     def margin(self, word: str) -> float:
+        if not self.held(word[: BEGINNINGS[0]]):
+            return NOTHING
         if (best := self.words.get(word)) is None:
             best = self.words[word] = max(map(self.unit_margin, units(word)))
         return best
@@ -225,7 +233,7 @@ class Margins:
         return found
 
     def of(self, text: str | None) -> list[float]:
-        for kept in (self.words, self.units):
+        for kept in (self.words, self.units, self.stems):
             if len(kept) > KEPT_MARGINS:
                 kept.clear()
         return [self.margin(w) for w in words_of(text)]
@@ -299,7 +307,7 @@ def fit(texts: list[str], labels: list[int], weights: list[float] | None = None)
 def calibrated(model: Dictionaries, particular: list[str], texts: list[str], labels: list[int], weights: list[float]) -> Dictionaries:
     """The model with the size of a full match and the best threshold on the sample."""
     toxic = compressors(model.toxic, model.ordinary)[1]
-    sizes = [[len(toxic(part)) for part in alone(u, model)] for u in particular]
+    sizes = [[len(toxic(f" {u}".encode() + tail)) for tail in tails(model)] for u in particular]
     model = replace(model, least=tuple(int(n) for n in np.median(sizes, axis=0)))
     values = [max(margins(t, model), default=NOTHING) for t in texts]
     return replace(model, threshold=best_threshold(values, labels, weights))

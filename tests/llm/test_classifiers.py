@@ -205,9 +205,12 @@ def plain_toxicity(text, model):
     margins = []
     for word in re.findall(r"[^\W\d_]{1,64}", (text or "").lower()):
         best = t.NOTHING
+        if len(toxic(f" {word[:4]}".encode() + model.ordinary[-16 - t.TAILS[0] : -16])) > model.least[0]:
+            margins.append(best)
+            continue
         for unit in [f"{word} ", *(f"{word[:k]}*" for k in range(4, 11) if k <= len(word))]:
             sizes = [(len(ordinary(w)), len(toxic(w))) for w in (f" {unit}".encode() + model.ordinary[-16 - n : -16] for n in t.TAILS)]
-            if sizes[0][1] == model.least[0] or sizes[0][1] < model.least[0]:
+            if sizes[0][1] <= model.least[0]:
                 best = max(best, sum(o - x - 2 * max(0, x - full) for (o, x), full in zip(sizes, model.least)) / len(sizes))
         margins.append(best)
     over = max(margins, default=t.NOTHING) - model.threshold
