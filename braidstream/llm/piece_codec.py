@@ -4,7 +4,8 @@ The encoder is our own: an agenda of adjacent symbol pairs, the pair whose merge
 highest score first, the leftmost of equal ones, until no adjacent pair forms a piece. No piece
 of the vocabulary holds a word mark after another symbol (checked when the model is read; if one
 does, whole texts are the unit), so no merge crosses the start of a run of word marks and a text
-falls into independent chunks. Chunks are encoded once and kept in a bounded table per Python
+falls into independent chunks. Where also no piece has a letter before another kind of symbol, and some
+symbols never stand before a letter within a piece, chunks end there, too. Chunks are encoded once and kept in a bounded table per Python
 worker. In every Arrow batch all chunks that are new to the worker are also encoded by the
 sentencepiece library; a chunk on which the two differ takes the library's ids and is counted in
 ``n_corrected``, so the result equals the library's for every text.
@@ -30,7 +31,8 @@ from pyspark.sql import DataFrame
 
 from braidstream.llm.common import map_batches, releasable
 
-MARK = "▁"
+#: The word mark; a symbol that stands in no piece, put before chunks without a mark when the library encodes them; and letters.
+MARK, LEAD, LETTER = "▁", "\n", r"[^\W\d_²³¹]"
 #: Chunks kept per Python worker before the table starts anew.
 KEPT_CHUNKS = 800_000
 #: Chunks of up to this many symbols scan for the best pair; longer ones keep a heap.
@@ -60,10 +62,23 @@ class PieceEncoder:
         self.packed = {p: packed([i]) for p, i in self.ids.items()}
         self.byte_ids = [packed([i]) for i in byte_ids]
         self.bos, self.eos = self.library.bos_id(), self.library.eos_id()
-        whole = any(MARK in p.lstrip(MARK) for p in self.cost)
-        self.splits = re.compile(".+" if whole else f"{MARK}*[^{MARK}]+|{MARK}+", re.DOTALL)
+        self.lead = len(self.library.encode(LEAD)) if self.library.encode(LEAD)[-1:] == [byte_ids[ord(LEAD)]] else 0
+        self.splits = re.compile(self._pattern(), re.DOTALL)
         self.known: dict[str, bytes] = {}
 
+    def _pattern(self) -> str:
+        """Chunks of a text: no piece of the vocabulary holds the last symbol of one and the first of the next."""
+        if any(MARK in p.lstrip(MARK) for p in self.cost):
+            return ".+"
+        pairs = {(a, b) for p in self.cost for a, b in zip(p, p[1:]) if a != MARK}
+        is_letter = {c: bool(re.fullmatch(LETTER, c)) for pair in pairs for c in pair}
+        if any(is_letter[a] and not is_letter[b] for a, b in pairs) or not self.lead or any(LEAD in p for p in self.cost):
+            return f"{MARK}*[^{MARK}]+|{MARK}+"
+        other = rf"(?:(?!{LETTER})[^{MARK}])"
+        joining = "".join(sorted({re.escape(a) for a, b in pairs if not is_letter[a] and is_letter[b]}))
+        joined = f"(?:{other}*[{joining}])?" if joining else ""
+        return f"{MARK}*(?:{joined}{LETTER}+|{other}+)|{MARK}+"
+
     def merge(self, symbols: list[str]) -> list[str]:
         """Merge ``symbols`` by the agenda."""
         return self._scan(symbols) if len(symbols) <= SCAN_LIMIT else self._agenda(symbols)
@@ -124,8 +139,9 @@ class PieceEncoder:
         if not fresh:
             return 0
         wrong = 0
-        for chunk, theirs in zip(fresh, self.library.encode([c[1:].replace(MARK, " ") for c in fresh], num_threads=1)):
-            ours, theirs = self.chunk_ids(chunk), packed(theirs)
+        texts = [c[1:].replace(MARK, " ") if c[0] == MARK else LEAD + c for c in fresh]
+        for chunk, theirs in zip(fresh, self.library.encode(texts, num_threads=1)):
+            ours, theirs = self.chunk_ids(chunk), packed(theirs if chunk[0] == MARK else theirs[self.lead :])
             if ours != theirs and len(chunk) > 1:  # a lone mark cannot be given to the library as a text
                 wrong, ours = wrong + 1, theirs
             self.known[chunk] = ours
