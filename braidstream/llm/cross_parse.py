@@ -13,8 +13,9 @@ all blocks of a batch advance in step, one table look-up for each symbol and lan
 
 Defined results: the prediction of a text that is null or has no letter is ``und`` with score 0;
 equal phrase counts go to the language first in the alphabet; with nothing to learn from, every
-prediction is ``und``; empty tables give no rows; repeated rows each give their row; language,
-source and id are never read for a prediction.
+prediction is ``und``; very long texts are parsed whole, block by block; empty tables give no rows; repeated rows
+each give their row; language, source and id are never read for a prediction, nor are other columns. ``keep_known``
+returns the columns of its input as they are, whatever their names.
 """
 
 from __future__ import annotations
@@ -27,14 +28,14 @@ from pyspark.sql import functions as F
 
 from braidstream.llm.common import crc_of_id, map_batches, releasable
 
-#: Labelled characters that a language's automaton holds at most, documents drawn for it, about, and characters of one that are read.
+#: Defaults of ``train``: labelled characters that a language's automaton holds at most, documents drawn for it, about, and characters of one that are read.
 SAMPLE_CHARS, SAMPLE_DOCS, LONGEST_SAMPLE = 24_000, 60, 20_000
 BLOCK = 1_024
 FOLDS, HELD = 4, 2
 UNDETERMINED = "und"
 #: Score under which ``keep_known`` lets a document go.
 LEAST_SCORE = 0.001
-_RANGE = 1 << 30
+_RANGE = 1 << 40
 
 
 def folded(text: str) -> np.ndarray:
@@ -184,19 +185,20 @@ def shared(texts: list[str], most: int) -> str:
     return "".join(f"{t[:size]}\n" for t, size in zip(texts, sizes))
 
 
-def train(docs: DataFrame, usable=None) -> tuple[tuple[str, str], ...]:
-    """A bounded text for every language: pieces of documents drawn by a hash at a rate from the language's count of texts."""
+def train(docs: DataFrame, usable=None, characters: int = SAMPLE_CHARS, documents: int = SAMPLE_DOCS, longest: int = LONGEST_SAMPLE) -> tuple[tuple[str, str], ...]:
+    """A bounded text for every language: pieces of about ``documents`` texts, drawn by a hash at a rate from the language's
+    count, ``characters`` together and ``longest`` of each at most."""
     usable = crc_of_id(FOLDS) != HELD if usable is None else usable
     known = docs.filter(F.col("lang").isNotNull() & usable & F.col("text").isNotNull())
     counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     rate = F.lit(0)
     for lang, n in sorted(counts.items()):
-        rate = F.when(F.col("lang") == lang, F.lit(min(_RANGE, int(_RANGE * SAMPLE_DOCS / n)))).otherwise(rate)
-    drawn = known.filter(F.pmod(F.xxhash64("doc_id", F.lit("language")), F.lit(_RANGE)) < rate).select("doc_id", "lang", F.substring("text", 1, LONGEST_SAMPLE).alias("text"))
+        rate = F.when(F.col("lang") == lang, F.lit(min(_RANGE, int(_RANGE * documents / n)))).otherwise(rate)
+    drawn = known.filter(F.pmod(F.xxhash64("doc_id", F.lit("language")), F.lit(_RANGE)) < rate).select("doc_id", "lang", F.substring("text", 1, longest).alias("text"))
     texts: dict[str, list[str]] = {}
     for row in drawn.toArrow().sort_by("doc_id").to_pylist():
         texts.setdefault(row["lang"], []).append(row["text"])
-    return tuple(sorted((lang, shared(t, SAMPLE_CHARS)) for lang, t in texts.items()))
+    return tuple(sorted((lang, shared(t, characters)) for lang, t in texts.items()))
 
 
 def identify(docs: DataFrame, texts: tuple[tuple[str, str], ...], id_column: str = "doc_id", text_column: str = "text") -> DataFrame:

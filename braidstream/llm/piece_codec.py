@@ -14,7 +14,8 @@ Symbols outside the vocabulary fall back to byte pieces. Decoding is the library
 
 Defined results: a null text counts as empty: it has the begin and end ids and decodes to the
 empty string; empty tables give no rows; repeated rows each give their row; very long chunks use
-a heap, so that their cost stays near-linear; other columns are never read.
+a heap, so that their cost stays near-linear, and very long texts are encoded whole; pairs of equal score merge from
+the left; other columns are never read, whatever their names.
 """
 
 from __future__ import annotations

@@ -11,14 +11,16 @@ must look like uniform noise there:
 * a test of the lag-one serial correlation;
 
 none of the three may reject randomness at ``REJECT`` after a Bonferroni correction. What
-remains competes with ordinary text: the likelihood ratio of uniform noise to the document's own
-character frequencies is an e-value against "this token is text". Tokens of one document are
-selected by the e-value form of the Benjamini-Hochberg procedure with weights in proportion to
-the token's length, which bounds the expected share of false spans by ``FALSE_SHARE`` whatever
-the dependence between tokens is.
-
-Defined results: a null text counts as empty and has no spans; empty tables give no rows;
-repeated rows each give their row; other columns are never read.
+remains competes with ordinary text: the evidence against "this token is text" is the likelihood ratio of
+uniform noise to the character frequencies of the rest of the document. Tokens of one document are
+selected by the step-up procedure for such ratios with weights in proportion to the token's length, at a
+nominal share ``FALSE_SHARE`` of false spans. That share would be a bound if the frequencies of text were known;
+they are estimated from the document, with half a count added to each of 64 symbols, so in a document that is little
+more than the token the ratio rests on that prior alone.
+
+Defined results: a null text counts as empty and has no spans; very long texts are scanned whole, linear in their
+length; spans that start together are ordered by kind, then end; empty tables give no rows;
+repeated rows each give their row; other columns are never read, whatever their names.
 """
 
 from __future__ import annotations
@@ -215,7 +217,8 @@ def scan(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text")
 
 
 def redact(docs: DataFrame, text_column: str = "text") -> DataFrame:
-    """``docs`` with secrets masked in the text; every other column as it was."""
+    """``docs`` with secrets masked in the text; every other column as it was, whatever its name. A null text stays null,
+    an empty one empty, repeated rows stay repeated, and an empty table gives no rows."""
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
 
     def make():
