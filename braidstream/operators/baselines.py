@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import math
-from itertools import product
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,23 +27,21 @@ def cascade(q: JoinQuery, order=None, stats: Stats | None = None, options: Optio
 
 def biclique_join(q: JoinQuery, n_r: int, n_s: int) -> DataFrame:
     """Two relations, each stored once over its own units; a tuple probes all units of the other side."""
+    return _biclique(q, n_r, n_s, "nested")
+
+
+def _biclique(q: JoinQuery, n_r: int, n_s: int, local: str, meter=None) -> DataFrame:
     if len(q.names) != 2:
         raise ValueError("the biclique joins two relations")
     r, s = q.names
     frames = {n: store(q, n) for n in q.names}
-    parts = []
-    for probe, held, units in ((r, s, n_s), (s, r, n_r)):
-        rows = execute.hop(q, frames[probe], (probe,), frames[held], execute.Leaf(held), Options(local="nested", tasks=units))
-        parts.append(rows)
+    parts = [execute.hop(q, frames[a], (a,), frames[b], execute.Leaf(b), Options(local=local, tasks=n, meter=meter)) for a, b, n in ((r, s, n_s), (s, r, n_r))]
     return project(q, execute.merged(parts))
 
 
 def biclique_groups(q: JoinQuery, n_r: int, n_s: int) -> DataFrame:
-    """The biclique for an equality: subgroups of units by key, so a probe goes to one unit."""
-    r, s = q.names
-    frames = {n: store(q, n) for n in q.names}
-    parts = [execute.hop(q, frames[a], (a,), frames[b], execute.Leaf(b), Options(local="keyed", tasks=n)) for a, b, n in ((r, s, n_s), (s, r, n_r))]
-    return project(q, execute.merged(parts))
+    """The biclique for an equality: units by key, so a probe goes to one unit of the other side."""
+    return _biclique(q, n_r, n_s, "keyed")
 
 
 def central_join(q: JoinQuery) -> DataFrame:
@@ -53,16 +51,20 @@ def central_join(q: JoinQuery) -> DataFrame:
 
 
 def choose_shares(p: int, sizes: dict[str, float]) -> dict[str, int]:
-    """Shares whose product is at most ``p`` and whose replication is least, by trying all."""
+    """Shares whose product is at most ``p`` and whose rows per cell are least, over all such products."""
     names = list(sizes)
-    best: tuple[float, tuple[int, ...]] | None = None
-    for shares in product(range(1, p + 1), repeat=len(names)):
-        cells = math.prod(shares)
-        if cells <= p:
-            load = sum(sizes[n] / s for n, s in zip(names, shares))
-            if best is None or (load, shares) < best:
-                best = (load, shares)
-    return dict(zip(names, best[1]))
+
+    def products(k: int, most: int) -> Iterator[tuple[int, ...]]:
+        """Tuples of k numbers whose product is at most ``most``: as many as there are, not most to the power k."""
+        if not k:
+            yield ()
+            return
+        for first in range(1, most + 1):
+            for rest in products(k - 1, most // first):
+                yield (first, *rest)
+
+    best = min(products(len(names), p), key=lambda shares: (sum(sizes[n] / s for n, s in zip(names, shares)), shares))
+    return dict(zip(names, best))
 
 
 def hypercube_join(q: JoinQuery, shares: dict[str, int]) -> DataFrame:

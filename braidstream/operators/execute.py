@@ -8,7 +8,6 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
-from itertools import combinations
 
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
@@ -26,12 +25,13 @@ Orders = dict[Node, tuple[Node, ...]]
 
 @dataclass(frozen=True)
 class Options:
-    """How hops join (see ``chosen_local`` and ``local_join``), over how many tasks, and how inner results are
-    kept (``write``, ``persist`` or ``inline``)."""
+    """How hops join (see ``chosen_local`` and ``local_join``), over how many tasks, how inner results are
+    kept (``write``, ``persist`` or ``inline``), and what sees the probes that are sent to tasks."""
 
     local: str = "auto"
     tasks: int = 4
     keep: str = "write"
+    meter: Callable[[DataFrame], DataFrame] | None = None
 
 
 def store(q: JoinQuery, name: str) -> DataFrame:
@@ -81,7 +81,7 @@ def hop(q: JoinQuery, partial: DataFrame, met: tuple[str, ...], held: DataFrame,
         partial = partial.withColumn("_probe_bin", F.explode(F.array(now - 1, now)))
         held = held.withColumn("_time_bin", time_bin(F.col("_store_key")["at"], width))
         conditions.insert(0, F.col("_probe_bin") == F.col("_time_bin"))
-    rows = local_join.join(partial, held, q.between(met, target.leaves), conditions, local, options.tasks, F.col("_store_key"))
+    rows = local_join.join(partial, held, q.between(met, target.leaves), conditions, local, options.tasks, F.col("_store_key"), options.meter)
     if windowed:
         rows = rows.withColumn(EXPIRES, F.least(EXPIRES, "_store_expires"))
     return rows.drop("_store_key", "_store_expires", "_probe_bin", "_time_bin")
@@ -120,13 +120,36 @@ def even_stats(q: JoinQuery) -> Stats:
     return Stats({n: 1e6 for n in q.names}, {e: 1e-6 for e in q.edges()})
 
 
+def counted_stats(q: JoinQuery) -> Stats:
+    """Sizes as they are, equalities as if to a key, other predicates as if they held for every pair: for guards."""
+    size = {r.name: float((r.df.filter(r.where) if r.where else r.df).count()) for r in q.relations}
+    keyed = {p.pair for p in q.predicates if p.equi}
+    return Stats(size, {e: 1 / max(1.0, *(size[n] for n in e)) if e in keyed else 1.0 for e in q.edges()})
+
+
+def guard(q: JoinQuery, orders: Orders, options: Options, stats: Stats | None) -> None:
+    """Refuse hops that would compare all pairs of huge sides: those without an equality, a window or a band to bin by.
+
+    Without statistics the relations are counted, but only if there is such a hop.
+    """
+    for order in orders.values():
+        met = order[0].leaves
+        for target in order[1:]:
+            predicates = q.between(met, target.leaves)
+            free = options.local == "nested" or not any(p.equi for p in predicates)
+            if free and chosen_local(q, met, target, options.local) not in ("time", "range"):
+                stats = stats or counted_stats(q)
+                local_join.refuse_if_quadratic(join_size(met, stats), join_size(target.leaves, stats))
+            met = (*met, *target.leaves)
+
+
 def chosen_orders(node: Fused, stats: Stats, resources: Resources, orders: Callable | dict | None) -> Orders:
     if isinstance(orders, dict):
         return orders
     return (orders or greedy_orders)(node, stats, resources)
 
 
-def frames_of(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, options: Options, orders: Callable | None = None) -> dict[Node, DataFrame]:
+def frames_of(q: JoinQuery, node: Fused, stats: Stats | None, resources: Resources, options: Options, orders: Callable | None = None) -> dict[Node, DataFrame]:
     """The stores of an operator's children; inner results are computed and kept first."""
     out: dict[Node, DataFrame] = {}
     for child in node.children:
@@ -137,13 +160,12 @@ def frames_of(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, opt
     return out
 
 
-def operator(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, options: Options, orders: Callable | dict | None = None) -> DataFrame:
+def operator(q: JoinQuery, node: Fused, stats: Stats | None, resources: Resources, options: Options, orders: Callable | dict | None = None) -> DataFrame:
     """All composite rows of one operator."""
-    if options.local == "nested":
-        for a, b in combinations(node.children, 2):
-            local_join.refuse_if_quadratic(join_size(a.leaves, stats), join_size(b.leaves, stats))
+    chosen = chosen_orders(node, stats or even_stats(q), resources, orders)
+    guard(q, chosen, options, stats)
     frames = frames_of(q, node, stats, resources, options, orders if callable(orders) else None)
-    return merged(list(chains(q, node, frames, chosen_orders(node, stats, resources, orders), options).values()))
+    return merged(list(chains(q, node, frames, chosen, options).values()))
 
 
 def project(q: JoinQuery, rows: DataFrame) -> DataFrame:
@@ -152,7 +174,7 @@ def project(q: JoinQuery, rows: DataFrame) -> DataFrame:
 
 def tree_join(q: JoinQuery, tree: Fused, stats: Stats | None = None, resources: Resources | None = None, options: Options = Options(), orders: Callable | dict | None = None) -> DataFrame:
     """The query's rows by a tree of probe joins."""
-    return project(q, operator(q, tree, stats or even_stats(q), resources or Resources(options.tasks), options, orders))
+    return project(q, operator(q, tree, stats, resources or Resources(options.tasks), options, orders))
 
 
 def probe_join(q: JoinQuery, stats: Stats | None = None, resources: Resources | None = None, options: Options = Options(), orders: Callable | dict | None = None) -> DataFrame:

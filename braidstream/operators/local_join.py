@@ -1,21 +1,26 @@
 """How a hop joins partial results with a store.
 
-``auto`` leaves the choice to Catalyst; ``hash``, ``merge`` and ``broadcast`` are hints; ``nested`` compares
-every pair within a task, for any predicate; ``keyed`` routes by the columns of an equality; ``range``
-bins a band predicate, so that only neighbouring bins meet.
+``auto`` leaves the choice to Catalyst; ``hash``, ``merge`` and ``broadcast`` are hints; ``range`` bins a band
+predicate, so that only neighbouring bins meet. Three ways deal a store over numbered tasks: ``placed`` puts a stored row
+into a random task and sends a copy of every probe to each, where equalities are looked up; ``nested`` does the
+same and compares every pair within a task, for any predicate; ``keyed`` places by the columns of an equality
+and sends a probe to one task. A meter sees the probes on their way to the tasks.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from braidstream.functions.scalar import bin_of
-from braidstream.operators.placement import TASK, place_random, route_broadcast
+from braidstream.operators.placement import TASK, keyed_task, place_random, route_broadcast
 from braidstream.plans.model import Predicate, flat
 
+#: Ways with numbered tasks.
+BY_TASK = ("placed", "nested", "keyed")
 HINTS = {"hash": "shuffle_hash", "merge": "merge", "broadcast": "broadcast", "replicate": "shuffle_replicate_nl"}
 #: Estimated comparisons of one nested hop above which it is refused.
 MOST_COMPARISONS = 10**13
@@ -39,16 +44,18 @@ def refuse_if_quadratic(left_rows: float, right_rows: float) -> None:
         raise ValueError(f"a nested loop of {left_rows:.3g} x {right_rows:.3g} rows; give a band, an equality or a window")
 
 
-def join(partial: DataFrame, store: DataFrame, predicates: list[Predicate], more: list[Column], local: str = "auto", tasks: int = 1, store_rid: Column | None = None) -> DataFrame:
+def join(partial: DataFrame, store: DataFrame, predicates: list[Predicate], more: list[Column], local: str = "auto", tasks: int = 1, store_rid: Column | None = None, meter: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """Rows of ``partial`` with rows of ``store`` under the predicates and the further conditions."""
-    if local == "nested":
-        sides = route_broadcast(partial, tasks).withColumnRenamed(TASK, "_probe_task"), place_random(store, store_rid, tasks)
-        condition = (F.col("_probe_task") == F.col(TASK)) & conjunction([*map(residual, predicates), *more])
-        return sides[0].join(sides[1], condition).drop("_probe_task", TASK)
+    if local in BY_TASK:
+        probes, held = _dealt(partial, store, predicates, local, tasks, store_rid)
+        probes = meter(probes) if meter else probes
+        form = residual if local == "nested" else Predicate.column
+        late = [p for p in predicates if p.udf]  # a Python function over both sides runs after the join
+        condition = (F.col("_probe_task") == F.col(TASK)) & conjunction([*(form(p) for p in predicates if not p.udf), *more])
+        rows = probes.join(held, condition).drop("_probe_task", TASK)
+        return rows.filter(conjunction([p.column() for p in late])) if late else rows
     if local == "range" and (banded := next((p for p in predicates if p.band), None)):
         return _binned(partial, store, banded, predicates, more)
-    if local == "keyed" and not any(p.equi for p in predicates):
-        raise ValueError("no equality to route by")
     if any(p.udf for p in predicates):  # a Python function over both sides runs after the join
         keys = [p for p in predicates if not p.udf]
         rows = partial.join(store, conjunction([*(p.column() for p in keys), *more]))
@@ -57,6 +64,18 @@ def join(partial: DataFrame, store: DataFrame, predicates: list[Predicate], more
     return partial.join(side, conjunction([*(p.column() for p in predicates), *more]))
 
 
+def _dealt(partial: DataFrame, store: DataFrame, predicates: list[Predicate], local: str, tasks: int, store_rid: Column) -> tuple[DataFrame, DataFrame]:
+    """Probes with the task that each copy goes to, and the store's rows with theirs."""
+    if local != "keyed":
+        return route_broadcast(partial, tasks).withColumnRenamed(TASK, "_probe_task"), place_random(store, store_rid, tasks)
+    equal = next((p for p in predicates if p.equi), None)
+    if equal is None:
+        raise ValueError("no equality to route by")
+    left, right = flat(equal.left, equal.equi[0]), flat(equal.right, equal.equi[1])
+    own, other = (left, right) if left in partial.columns else (right, left)
+    return partial.withColumn("_probe_task", keyed_task([F.col(own)], tasks)), store.withColumn(TASK, keyed_task([F.col(other)], tasks))
+
+
 def _binned(partial: DataFrame, store: DataFrame, banded: Predicate, predicates: list[Predicate], more: list[Column]) -> DataFrame:
     """Equality of bins of the band's width; the probe goes to its own bin and both neighbours."""
     left, right = flat(banded.left, banded.band[0]), flat(banded.right, banded.band[1])

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from braidstream.functions.arrival import micros
@@ -60,6 +60,38 @@ def plan_costs(q: JoinQuery, tree: Fused, stats: Stats, capacity: float | None =
     return probes.crossJoin(stored)
 
 
+def probes_and_stores(q: JoinQuery, tree: Fused, stats: Stats, orders=None) -> DataFrame:
+    """For every hop of a plan the partials before it and the rows of the store that it goes to: ``partials, stored``."""
+    kept = all_frames(q, tree, stats, Resources(1))
+    sizes = store_sizes(q, tree, kept).withColumnRenamed("store", "target")
+    hops = []
+    for node in (*tree.inner(), tree):
+        frames = {c: kept[c] if isinstance(c, Fused) else execute.store(q, c.name) for c in node.children}
+        hops.append(hop_counts(q, node, stats, Resources(1), orders, Options(), frames))
+    return merged(hops).join(F.broadcast(sizes), "target").select("partials", "stored")
+
+
+class Meter:
+    """Counts the probes that hops send to tasks while a plan runs (under repeated tasks an estimate)."""
+
+    def __init__(self):
+        self.seen: list[Observation] = []
+
+    def __call__(self, probes: DataFrame) -> DataFrame:
+        self.seen.append(Observation())
+        return probes.observe(self.seen[-1], F.count(F.lit(1)).alias("copies"))
+
+    def copies(self) -> int:
+        return sum(o.get.get("copies", 0) for o in self.seen)
+
+
+def metered(q: JoinQuery, tree: Fused, tasks: int, local: str = "placed", orders=None) -> tuple[int, int]:
+    """Run a plan with its stores over tasks: rows of the result, and copies of probes that were sent."""
+    meter = Meter()
+    rows = execute.tree_join(q, tree, None, Resources(tasks), Options(local=local, tasks=tasks, meter=meter), orders)
+    return rows.count(), meter.copies()
+
+
 def hop_estimates(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, orders=None, weight: str = "symmetric") -> list[tuple[str, int, float]]:
     """Expected partials before every hop."""
     out = []

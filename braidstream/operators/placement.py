@@ -52,8 +52,7 @@ def route_udtf_tasks(df: DataFrame, n: int) -> DataFrame:
 
     spark = df.sparkSession
     spark.udtf.register("route_tasks", RouteTasks)
-    df.createOrReplaceTempView("_routed_rows")
-    return spark.sql(f"SELECT r.*, t.task FROM _routed_rows r, LATERAL route_tasks({int(n)}) t")
+    return spark.sql(f"SELECT r.*, t.task FROM {{rows}} r, LATERAL route_tasks({int(n)}) t", rows=df)
 
 
 def task_sizes(store: DataFrame) -> DataFrame:

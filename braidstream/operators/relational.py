@@ -30,13 +30,20 @@ def band_join(left: DataFrame, right: DataFrame, left_column: str, right_column:
     return a.join(b, "_bin").filter(F.abs(F.col(left_column) - F.col(right_column)) <= width).drop("_bin")
 
 
-def overlap_join(left: DataFrame, right: DataFrame, left_span: tuple[str, str], right_span: tuple[str, str], width: float) -> DataFrame:
-    """Pairs of spans that share a point; a pair is kept in the first bin that both have."""
+def overlap_join(left: DataFrame, right: DataFrame, left_span: tuple[str, str], right_span: tuple[str, str], width: float, keys: Sequence[tuple[str, str]] = ()) -> DataFrame:
+    """Pairs of spans that share a point, of rows equal in ``keys`` (left and right columns); a pair is kept in the first bin that both have.
+
+    Keys join together with the bins, so rows of different keys never meet.
+    """
     def binned(df: DataFrame, span: tuple[str, str], name: str) -> DataFrame:
         whole = df.filter(F.col(span[0]) <= F.col(span[1]))
         return whole.withColumn("_first" + name, bin_of(F.col(span[0]), width)).withColumn("_bin", F.explode(F.sequence(bin_of(F.col(span[0]), width), bin_of(F.col(span[1]), width))))
 
-    rows = binned(left, left_span, "_l").join(binned(right, right_span, "_r"), "_bin")
+    a, b = binned(left, left_span, "_l"), binned(right, right_span, "_r").withColumnRenamed("_bin", "_right_bin")
+    same = F.col("_bin") == F.col("_right_bin")
+    for x, y in keys:
+        same = same & (F.col(x) == F.col(y))
+    rows = a.join(b, same).drop("_right_bin")
     meet = (F.col(left_span[0]) <= F.col(right_span[1])) & (F.col(right_span[0]) <= F.col(left_span[1]))
     return rows.filter(meet & (F.col("_bin") == F.greatest("_first_l", "_first_r"))).drop("_bin", "_first_l", "_first_r")
 

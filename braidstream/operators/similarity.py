@@ -1,33 +1,42 @@
-"""Similarity theta joins whose candidates come from a prefix filter instead of all pairs."""
+"""Similarity theta joins whose candidates come from filters instead of all pairs."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from braidstream.functions.scalar import jaccard, tokens
+from braidstream.functions.scalar import tokens
+
+#: Parts that the postings of a word are dealt over, so that a frequent word is no hot key.
+PARTS = 8
 
 
 def similar_texts(left: DataFrame, right: DataFrame, threshold: float) -> DataFrame:
     """``a_id, b_id`` of texts of two streams in one language whose word sets have at least the given similarity.
 
-    Words are ordered by how many texts hold them, rarest first. Two sets of similarity t share a word
-    among the first ``n - ceil(t * n) + 1`` of either, so only those words make candidates, and only
-    sets whose sizes differ by at most a factor of t.
+    Words are ordered by how many texts hold them, rarest first, and become numbers in that order. Two sets of
+    similarity t share a word among the first ``n - ceil(t * n) + 1`` of either, so only those words make candidates.
+    A pair is a candidate once, at its first shared word there, and only if the sizes differ by at most a factor of t
+    and what can still follow that word on both sides suffices for t (the positions bound the overlap). The
+    left postings of a word lie over ``PARTS`` parts and the right ones are copied to each, so no word is a hot key.
+    Texts are split into words once. Only ids travel with candidates; their sets are joined to them for the exact check.
     """
     both = left.withColumn("side", F.lit("a")).unionByName(right.withColumn("side", F.lit("b")))
     sets = both.select("side", "doc_id", "lang", tokens(F.col("text")).alias("words")).filter(F.size("words") > 0)
     words = sets.select("side", "doc_id", "lang", F.explode("words").alias("word"))
     frequency = words.groupBy("lang", "word").agg(F.count("*").alias("n"))
-    ranked = words.join(frequency, ["lang", "word"]).groupBy("side", "doc_id", "lang").agg(F.array_sort(F.collect_list(F.struct("n", "word"))).alias("ranked"))
-    size = F.size("ranked")
-    kept = F.slice("ranked", F.lit(1), (size - F.ceil(threshold * size) + 1).cast("int"))
-    prefix = ranked.select("side", "doc_id", "lang", size.alias("n"), F.explode(F.transform(kept, lambda x: x["word"])).alias("word"))
-    a = prefix.filter("side = 'a'").drop("side").withColumnsRenamed({"doc_id": "a_id", "n": "a_n"})
-    b = prefix.filter("side = 'b'").drop("side").withColumnsRenamed({"doc_id": "b_id", "n": "b_n"})
-    sizes = F.least("a_n", "b_n") >= threshold * F.greatest("a_n", "b_n")
-    pairs = a.join(b, ["lang", "word"]).filter(sizes).select("a_id", "b_id").distinct()
-    held_a = sets.filter("side = 'a'").select(F.col("doc_id").alias("a_id"), F.col("words").alias("a_words"))
-    held_b = sets.filter("side = 'b'").select(F.col("doc_id").alias("b_id"), F.col("words").alias("b_words"))
-    checked = pairs.join(held_a, "a_id").join(held_b, "b_id").filter(jaccard(F.col("a_words"), F.col("b_words")) >= threshold)
+    ranked = words.join(frequency, ["lang", "word"]).groupBy("side", "doc_id", "lang").agg(F.array_sort(F.collect_list(F.struct("n", F.xxhash64("word").alias("h"), "word"))).alias("ranked"))
+    ranked = ranked.select("side", "doc_id", "lang", F.size("ranked").alias("n"), F.transform("ranked", lambda x: x["word"]).alias("ranked"))
+    kept = F.slice("ranked", F.lit(1), (F.col("n") - F.ceil(threshold * F.col("n")) + 1).cast("int"))
+    prefix = ranked.select("side", "doc_id", "lang", "n", F.posexplode(kept).alias("at", "word"))
+    a = prefix.filter("side = 'a'").drop("side").withColumnsRenamed({"doc_id": "a_id", "n": "a_n", "at": "a_at"}).withColumn("part", F.pmod(F.xxhash64("a_id"), F.lit(PARTS)))
+    b = prefix.filter("side = 'b'").drop("side").withColumnsRenamed({"doc_id": "b_id", "n": "b_n", "at": "b_at"}).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(PARTS - 1)).cast("array<long>")))
+    needed = F.ceil(threshold / (1 + threshold) * (F.col("a_n") + F.col("b_n")) - 1e-9)
+    follows = F.least(F.col("a_n") - F.col("a_at"), F.col("b_n") - F.col("b_at"))
+    pairs = a.join(b, ["lang", "word", "part"]).filter(F.least("a_n", "b_n") >= threshold * F.greatest("a_n", "b_n"))
+    # the first shared word bounds the overlap: nothing before it on both sides is shared
+    first = pairs.groupBy("a_id", "b_id").agg(F.min(F.struct("a_at", follows.alias("follows"), needed.alias("needed"))).alias("first")).filter("first.follows >= first.needed").select("a_id", "b_id")
+    held = {s: ranked.filter(F.col("side") == s).select(F.col("doc_id").alias(f"{s}_id"), F.col("ranked").alias(f"{s}_words")) for s in ("a", "b")}
+    common = F.size(F.array_intersect("a_words", "b_words"))
+    checked = first.join(held["a"], "a_id").join(held["b"], "b_id").filter(common >= threshold * (F.size("a_words") + F.size("b_words") - common))
     return checked.select("a_id", "b_id")

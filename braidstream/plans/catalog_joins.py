@@ -254,13 +254,6 @@ def chain_mm(spark, d):
     return execute.tree_join(q, left_deep(q.names), options=Options(local="hash"))
 
 
-@entry("chain_sweep_parallelism", f"WITH n AS ({chain_sql([1, 1], 'CAST(count(*) AS BIGINT) AS n')}) SELECT k.n_tasks, n.n FROM (VALUES (1), (2), (4), (8)) k(n_tasks), n")
-def chain_sweep_parallelism(spark, d):
-    q = w.chain(spark, d, [1, 1])
-    parts = [execute.probe_join(q, None, Resources(k)).agg(F.count("*").alias("n")).select(F.lit(k).alias("n_tasks"), "n") for k in (1, 2, 4, 8)]
-    return execute.merged(parts)
-
-
 @entry("hypercube_q3", Q3_ROWS)
 def hypercube_q3(spark, d):
     q = w.q3(spark, d)
@@ -303,15 +296,17 @@ def sql_front_end_q3(spark, d):
 @entry("text_similarity_join", r"""
 WITH t AS (SELECT doc_id, lang, source, list_distinct(list_filter(string_split_regex(lower(text), '[^\p{L}\p{N}]+'), lambda x: x <> '')) AS words FROM documents),
 p AS (SELECT a.doc_id AS a_id, b.doc_id AS b_id, len(a.words) + len(b.words) AS total, len(list_intersect(a.words, b.words)) AS common
-  FROM t a JOIN t b ON a.lang = b.lang AND least(len(a.words), len(b.words)) >= 0.5 * greatest(len(a.words), len(b.words)) WHERE length(a.source) = 4 AND length(b.source) > 4)
-SELECT a_id, b_id FROM p WHERE common >= 0.5 * (total - common) AND total > 0
+  FROM t a JOIN t b ON a.lang = b.lang AND a.source < b.source AND least(len(a.words), len(b.words)) >= 0.7 * greatest(len(a.words), len(b.words)))
+SELECT a_id, b_id FROM p WHERE common >= 0.7 * (total - common) AND total > 0
 """)
 def text_similarity_join(spark, d):
-    """Posts of the first ten sources with similar ones of the other sources."""
+    """All texts with similar ones of another source, each pair once."""
     from braidstream.operators.similarity import similar_texts
 
     docs = load(spark, d, "documents").select("doc_id", "text", "lang", "source")
-    return similar_texts(docs.filter("length(source) = 4").drop("source"), docs.filter("length(source) > 4").drop("source"), 0.5)
+    pairs = similar_texts(docs.drop("source"), docs.drop("source"), 0.7)
+    of = {s: docs.select(F.col("doc_id").alias(f"{s}_id"), F.col("source").alias(f"{s}_source")) for s in ("a", "b")}
+    return pairs.join(of["a"], "a_id").join(of["b"], "b_id").filter("a_source < b_source").select("a_id", "b_id")
 
 
 @entry("vector_theta_join", """

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from functools import partial
-
 from pyspark.sql import functions as F
 
 from braidstream.functions.scalar import hashed_key
@@ -12,13 +10,10 @@ from braidstream.operators.execute import Options
 from braidstream.operators.placement import TASK, place_by_key, route_broadcast, route_keyed, route_random, route_udtf_tasks, task_sizes
 from braidstream.plans.catalog_joins import CA, LA, OA, Q3_FROM, chain_sql
 from braidstream.plans.catalog_joins import entry as _entry
-from braidstream.plans.cost import storage_cost, tree_probe_cost
 from braidstream.plans.model import Resources, Stats
-from braidstream.plans.probe_order import best_orders, given_orders, greedy_orders, worst_orders
+from braidstream.plans.probe_order import given_orders
 from braidstream.plans.statistics import measure, pair_selectivity, sketched_pairs
-from braidstream.plans.topology import compile_plan, topology_frame
-from braidstream.plans.tree import SHAPES, flat_tree, left_deep, shape_tree
-from braidstream.plans.tree_search import fuse_chain
+from braidstream.plans.tree import flat_tree, left_deep
 from braidstream.sources import workloads as w
 from braidstream.sources.tables import load
 
@@ -222,109 +217,6 @@ def storage_tuples_plans(spark, d):
     return execute.merged(parts)
 
 
-def five_way(f: float) -> tuple[list[str], Stats]:
-    names = [f"r{i}" for i in range(1, 6)]
-    return names, Stats({n: 1e6 for n in names}, {frozenset(p): f for p in zip(names, names[1:])})
-
-
-GOLDEN = {(1e-8, 1e5): 0.460, (1e-8, 2e5): 0.519, (1e-8, 5e5): 0.699, (1e-8, 1e6): 0.997, (1e-6, 1e5): 0.768, (1e-5, 1e5): 1.536}
-
-
-@entry("probe_tuples_flat_vs_leftdeep", "SELECT * FROM (VALUES " + ", ".join(f"({f!r}::DOUBLE, {c!r}::DOUBLE, {r!r}::DOUBLE)" for (f, c), r in GOLDEN.items()) + ") t(selectivity, capacity, ratio)")
-def probe_tuples_flat_vs_leftdeep(spark, d):
-    """The cost model's left-deep to flat ratio over selectivity and task capacity."""
-    rows = []
-    for f, c in GOLDEN:
-        names, stats = five_way(f)
-        r = Resources(task_capacity=c)
-        rows.append((f, c, round(tree_probe_cost(left_deep(names), stats, r) / tree_probe_cost(flat_tree(names), stats, r), 3)))
-    return spark.createDataFrame(rows, "selectivity double, capacity double, ratio double")
-
-
-@entry("storage_cost_shapes", "SELECT * FROM (VALUES ('I', 400.0::DOUBLE), ('II', 410.0), ('III', 430.0), ('IV', 430.0), ('V', 440.0)) t(shape, storage)")
-def storage_cost_shapes(spark, d):
-    """Storage of every shape over four relations of 100 rows at selectivities .001, .03, .002."""
-    names = ["a", "b", "c", "d"]
-    stats = Stats({n: 100.0 for n in names}, dict(zip((frozenset(p) for p in zip(names, names[1:])), (0.001, 0.03, 0.002))))
-    rows = [(s, round(storage_cost(shape_tree(names, s), stats), 6)) for s in SHAPES]
-    return spark.createDataFrame(rows, "shape string, storage double")
-
-
-@entry("greedy_order_plan", """SELECT * FROM (VALUES ('greedy', 'c', 'c o l'), ('greedy', 'o', 'o c l'), ('greedy', 'l', 'l o c'),
-('best', 'c', 'c o l'), ('best', 'o', 'o c l'), ('best', 'l', 'l o c'), ('worst', 'c', 'c l o'), ('worst', 'o', 'o l c'), ('worst', 'l', 'l c o')) t(kind, anchor, probe_order)""")
-def greedy_order_plan(spark, d):
-    """Orders for stated sizes: customers 1,500, orders 15,000, lines 60,000."""
-    stats = Stats({"c": 1500.0, "o": 15000.0, "l": 60000.0}, {frozenset("co"): 1 / 1500, frozenset("ol"): 1 / 15000})
-    node, rows = flat_tree(["c", "o", "l"]), []
-    for kind, choose in (("greedy", greedy_orders), ("best", best_orders), ("worst", worst_orders)):
-        rows += [(kind, str(a), " ".join(map(str, o))) for a, o in choose(node, stats, Resources(2)).items()]
-    return spark.createDataFrame(rows, "kind string, anchor string, probe_order string")
-
-
-@entry("fuse_trace_chain4", """SELECT * FROM (VALUES ('a', 1, 'r1', 'r2', 10.0::DOUBLE, 410.0::DOUBLE), ('a', 2, 'r3', 'r4', 20.0, 430.0), ('b', 1, 'r1', 'r2', 10.0, 410.0), ('b', 2, 'r1', 'r3', 10.0, 420.0),
-('c', 1, 'r1', 'r3', 4.0, 404.0), ('c', 2, 'r1', 'r2', 20.0, 424.0), ('d', 1, 'r1', 'r3', 4.0, 404.0)) t(trace, round, first, last, added, storage)""")
-def fuse_trace_chain4(spark, d):
-    names, rows = [f"r{i}" for i in range(1, 5)], []
-    for trace, fs, budget in (("a", (0.001, 0.03, 0.002), 1000), ("b", (0.001, 0.01, 0.002), 1000), ("c", (0.002, 0.002, 0.05), 1000), ("d", (0.002, 0.002, 0.05), 410), ("e", (0.001, 0.03, 0.002), 405)):
-        stats = Stats({n: 100.0 for n in names}, {frozenset(p): f for p, f in zip(zip(names, names[1:]), fs)})
-        rows += [(trace, s.round, s.first, s.last, round(s.added, 6), round(s.storage, 6)) for s in fuse_chain(names, budget, stats)[1]]
-    return spark.createDataFrame(rows, "trace string, round int, first string, last string, added double, storage double")
-
-
-@entry("fuse_trace_q2", """SELECT * FROM (VALUES (1, 'n', 'r', 25.0::DOUBLE, 53155.0::DOUBLE), (2, 's', 'r', 100.0, 53255.0), (3, 'p', 'ps', 51000.0, 104255.0)) t(round, first, last, added, storage)""")
-def fuse_trace_q2(spark, d):
-    """Fusion of the five-way chain under stated statistics: the small dimensions first, then the large link."""
-    sizes = {"p": 2000.0, "ps": 51000.0, "s": 100.0, "n": 25.0, "r": 5.0}
-    keys = {("p", "ps"): 1 / 2000, ("ps", "s"): 1 / 100, ("s", "n"): 1 / 25, ("n", "r"): 1 / 5}
-    stats = Stats(sizes, {frozenset(k): f for k, f in keys.items()})
-    steps = fuse_chain(list(sizes), 150_000, stats)[1]
-    rows = [(s.round, s.first, s.last, round(s.added, 6), round(s.storage, 6)) for s in steps]
-    return spark.createDataFrame(rows, "round int, first string, last string, added double, storage double")
-
-
-@entry("tasks_by_capacity", "SELECT share, CAST(ceil(1 / share) AS BIGINT) AS n_tasks FROM (VALUES (0.1::DOUBLE), (0.2), (0.5), (1.0)) t(share)")
-def tasks_by_capacity(spark, d):
-    n = load(spark, d, "events").agg(F.count("*").alias("n"))
-    shares = spark.range(1).select(F.explode(F.array(*[F.lit(s) for s in (0.1, 0.2, 0.5, 1.0)])).alias("share"))
-    return n.crossJoin(shares).select("share", F.ceil(F.col("n") / (F.col("share") * F.col("n"))).alias("n_tasks"))
-
-
-@entry("task_counts_plans", "SELECT * FROM (VALUES ('flat', 1, 5, 5), ('flat', 4, 5, 20), ('left_deep', 1, 8, 8), ('left_deep', 4, 8, 32)) t(plan, parallelism, n_stores, n_tasks)")
-def task_counts_plans(spark, d):
-    names, stats = five_way(1e-6)
-    rows = []
-    for plan, tree in (("flat", flat_tree(names)), ("left_deep", left_deep(names))):
-        rows += [(plan, k, *measures.task_count(tree, stats, Resources(k))) for k in (1, 4)]
-    return spark.createDataFrame(rows, "plan string, parallelism int, n_stores int, n_tasks int")
-
-
-@entry("hops_per_result", "SELECT * FROM (VALUES ('flat', 'r1', 4), ('flat', 'r5', 4), ('left_deep', 'r1', 4), ('left_deep', 'r5', 1)) t(plan, anchor, hops)")
-def hops_per_result(spark, d):
-    names, _ = five_way(1e-6)
-    rows = [(p, a, measures.network_hops(t, a)) for p, t in (("flat", flat_tree(names)), ("left_deep", left_deep(names))) for a in ("r1", "r5")]
-    return spark.createDataFrame(rows, "plan string, anchor string, hops int")
-
-
-@entry("topology_edges_3way", """SELECT * FROM (VALUES ('(r s t)', 'input:r', 'store:r', 'store', ''), ('(r s t)', 'input:s', 'store:s', 'store', ''), ('(r s t)', 'input:t', 'store:t', 'store', ''),
-('(r s t)', 'input:r', 'store:s', 'probe', 'r.k = s.k'), ('(r s t)', 'store:s', 'store:t', 'probe', 'r.m = t.m'), ('(r s t)', 'store:t', 'sink', 'result', ''),
-('(r s t)', 'input:s', 'store:r', 'probe', 'r.k = s.k'), ('(r s t)', 'store:r', 'store:t', 'probe', 'r.m = t.m'),
-('(r s t)', 'input:t', 'store:r', 'probe', 'r.m = t.m'), ('(r s t)', 'store:r', 'store:s', 'probe', 'r.k = s.k'), ('(r s t)', 'store:s', 'sink', 'result', '')) t(operator, source, target, role, predicates)""")
-def topology_edges_3way(spark, d):
-    from braidstream.plans.model import query
-
-    b = query()
-    for n, cols in (("r", ["k", "m"]), ("s", ["k"]), ("t", ["m"])):
-        b.relation(n, spark.range(0).selectExpr("id", *[f"id AS {c}" for c in cols]), "timestamp_micros(id)", cols)
-    q = b.on("r.k", "s.k").on("r.m", "t.m").build()
-    node = flat_tree(q.names)
-    orders = partial(_stated, {"r": ["r", "s", "t"], "s": ["s", "r", "t"], "t": ["t", "r", "s"]})
-    return topology_frame(spark, compile_plan(q, node, execute.even_stats(q), orders=orders))
-
-
-def _stated(names, node, stats, resources):
-    return given_orders(node, names)
-
-
 @entry("latency_summary", """WITH f AS (SELECT (epoch_us(p.ts) - epoch_us(v.ts)) / 1e6 AS lag FROM events v JOIN events p ON v.user_id = p.user_id
 WHERE v.event_type = 'view' AND p.event_type = 'purchase' AND p.ts > v.ts AND epoch_us(p.ts) - epoch_us(v.ts) < 43200000000)
 SELECT round(quantile_cont(lag, 0.025), 3) AS p025, round(quantile_cont(lag, 0.25), 3) AS p25, round(quantile_cont(lag, 0.5), 3) AS p5, round(quantile_cont(lag, 0.75), 3) AS p75, round(quantile_cont(lag, 0.975), 3) AS p975, round(avg(lag), 3) AS mean FROM f""")

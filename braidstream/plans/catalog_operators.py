@@ -62,8 +62,8 @@ def interval_overlap(spark, d):
         at = micros(F.col("ts"))
         return events(spark, d, kind).select(F.col("event_id").alias(f"{n}_id"), F.col("user_id").alias(f"{n}_user"), at.alias(f"{n}_from"), (at + 1_800_000_000).alias(f"{n}_to"))
 
-    pairs = ops.overlap_join(spans("view", "a"), spans("click", "b"), ("a_from", "a_to"), ("b_from", "b_to"), 1_800_000_000)
-    return pairs.filter("a_user = b_user").select("a_id", "b_id")
+    pairs = ops.overlap_join(spans("view", "a"), spans("click", "b"), ("a_from", "a_to"), ("b_from", "b_to"), 1_800_000_000, [("a_user", "b_user")])
+    return pairs.select("a_id", "b_id")
 
 
 @entry("asof_latest_before", """SELECT p.event_id, v.event_id AS view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p

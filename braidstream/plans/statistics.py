@@ -9,6 +9,9 @@ from braidstream.functions.arrival import micros
 from braidstream.plans.model import JoinQuery, Predicate, Stats, flat
 
 
+_RANGE = 1 << 50
+
+
 def measure(q: JoinQuery, approximate: bool = False) -> Stats:
     """One aggregate per relation: rows, arrival span and distinct values of the join columns.
 
@@ -38,7 +41,7 @@ def measure(q: JoinQuery, approximate: bool = False) -> Stats:
 def hash_sample(df: DataFrame, columns: list[str], rows: int, total: float) -> DataFrame:
     """About ``rows`` rows by a hash, the same on every run."""
     share = min(1.0, rows / max(total, 1.0))
-    return df.filter(F.pmod(F.xxhash64(*columns), F.lit(1_000_000)) < int(share * 1_000_000))
+    return df.filter(F.pmod(F.xxhash64(*columns), F.lit(_RANGE)) < int(share * _RANGE) + 1).limit(4 * rows)  # rows that are equal are drawn together
 
 
 def sampled_selectivity(q: JoinQuery, p: Predicate, rows: int = 1_000) -> float:

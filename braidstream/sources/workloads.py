@@ -5,6 +5,8 @@ Tables without a time get a synthetic arrival: 1995-01-01 plus the key in days (
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,6 +37,19 @@ def q3(spark: SparkSession, sf_dir: str, filtered: bool = False, priced: bool =
     return b.select("c.c_custkey", "o.o_orderkey", "l.l_partkey", "l.l_suppkey", "l.l_linenumber", *[f"l.{c}" for c in price]).build()
 
 
+def scaled(q: JoinQuery, factor: int, keys: dict[str, list[str]]) -> JoinQuery:
+    """The query over ``factor`` copies of every relation whose keys are moved apart, so copies join among themselves only.
+
+    Keys are whole numbers; copy i has the key times ``factor`` plus i. Arrivals stay those of the original.
+    """
+
+    def copied(r) -> DataFrame:
+        at = r.df.withColumn("_arrival", F.expr(r.arrival)).withColumn("_copy", F.explode(F.sequence(F.lit(0), F.lit(factor - 1))))
+        return at.withColumns({k: F.col(k) * factor + F.col("_copy") for k in keys.get(r.name, [])}).drop("_copy")
+
+    return replace(q, relations=tuple(replace(r, df=copied(r), arrival="_arrival") for r in q.relations))
+
+
 def two_way(spark: SparkSession, sf_dir: str) -> JoinQuery:
     """orders - lineitem."""
     b = query()
