@@ -68,48 +68,69 @@ def seconds(n: float):
     return F.make_dt_interval(F.lit(0), F.lit(0), F.lit(0), F.lit(n))
 
 
+#: Tells which rows of a frame of chosen rows, with columns ``relation_column``, may stand together; gets the relations chosen so far.
+Matches = Callable[[pd.DataFrame, frozenset[str]], "pd.Series"]
+
+
 class ProbeProcessor(StatefulProcessor):
-    """All stores of a multi-way join in the state of one key: each row is stored and probes the others.
+    """All stores of a multi-way join in the state of one key: each batch of rows is stored and probes the others.
 
-    Input rows have ``relation``, ``at`` (micros), ``rid`` and ``value``. ``matches`` gets the chosen rows by relation
-    and tells whether they may stand together. Rows that are out of their window and the delay leave the state.
+    Input rows have ``relation``, ``at`` (micros), ``rid`` and the ``columns``. A new combination has a new row; it is made
+    for the last relation, in the order of ``windows``, that has one: rows new there, all rows of the relations before
+    it, stored rows of those behind. Probes are frames that grow store by store along ``orders``, never single rows. New
+    rows are appended to the state; a store is written anew only when most of its rows are out of their window and the
+    delay, so a batch costs in proportion to what is alive.
     """
 
-    def __init__(self, windows: dict[str, float], matches: Callable[[dict[str, tuple]], bool]):
-        self.windows, self.matches = {n: int(w * 1_000_000) for n, w in windows.items()}, matches
+    def __init__(self, windows: dict[str, float], columns: dict[str, str], matches: Matches | None = None, orders: dict[str, list[str]] | None = None):
+        self.windows, self.columns, self.matches = {n: int(w * 1_000_000) for n, w in windows.items()}, columns, matches
+        self.orders = orders or {n: [n, *(m for m in windows if m != n)] for n in windows}
+        self.fields = ["at", "rid", *columns]
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.stores = {n: handle.getListState(f"store_{n}", "at long, rid long, value double") for n in self.windows}
+        schema = ", ".join(["at long", "rid long", *(f"{c} {t}" for c, t in self.columns.items())])
+        self.stores = {n: handle.getListState(f"store_{n}", schema) for n in self.windows}
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:
         names = list(self.windows)
-        held = {n: list(s.get()) for n, s in self.stores.items()}
+        came = pd.concat(list(rows), ignore_index=True)
+        new = {n: came.loc[came["relation"] == n, self.fields].reset_index(drop=True) for n in names}
+        old = {n: pd.DataFrame(list(s.get()), columns=self.fields).astype(new[n].dtypes.to_dict()) for n, s in self.stores.items()}
+        every = {n: pd.concat([old[n], new[n]], ignore_index=True) for n in names}
         out = []
-        for pdf in rows:
-            for row in sorted(pdf.itertuples(index=False), key=lambda r: (r.at, names.index(r.relation), r.rid)):
-                mine = (int(row.at), int(row.rid), float(row.value))
-                out += self.probe({row.relation: mine}, [n for n in names if n != row.relation], held)
-                held[row.relation].append(mine)
+        for i, n in enumerate(names):
+            if len(new[n]):
+                sides = {m: every[m] if j < i else new[m] if j == i else old[m] for j, m in enumerate(names)}
+                out.append(self.probe(self.orders[n], sides))
         limit = timer_values.getCurrentWatermarkInMs() * 1000
         for n, s in self.stores.items():
-            s.put([r for r in held[n] if r[0] > limit - self.windows[n]] or [])
-        yield pd.DataFrame(out, columns=[f"{n}_rid" for n in names]).astype("int64")
-
-    def probe(self, partial: dict[str, tuple], left: list[str], held: dict[str, list]) -> list[tuple]:
-        if max(r[0] for r in partial.values()) >= min(r[0] + self.windows[n] for n, r in partial.items()) or not self.matches(partial):
-            return []
-        if not left:
-            return [tuple(partial[n][1] for n in self.windows)]
-        found = []
-        for r in held[left[0]]:
-            found += self.probe(partial | {left[0]: tuple(r)}, left[1:], held)
-        return found
+            alive = every[n][every[n]["at"] > limit - self.windows[n]]
+            if 2 * len(alive) < len(every[n]):
+                s.put(list(alive.itertuples(index=False, name=None)))
+            elif len(new[n]):
+                s.appendList(list(new[n].itertuples(index=False, name=None)))
+        found = pd.concat(out, ignore_index=True) if out else pd.DataFrame(columns=[f"{n}_rid" for n in names])
+        yield found[[f"{n}_rid" for n in names]].astype("int64")
+
+    def probe(self, order: list[str], sides: dict[str, pd.DataFrame]) -> pd.DataFrame:
+        """Combinations of one row from each side, pruned at every store."""
+        rows, met = None, []
+        for n in order:
+            side = sides[n].add_prefix(f"{n}_")
+            rows = side if rows is None else rows.merge(side, how="cross")
+            met.append(n)
+            latest = rows[[f"{m}_at" for m in met]].max(axis=1)
+            expires = pd.concat([rows[f"{m}_at"] + self.windows[m] for m in met], axis=1).min(axis=1)
+            rows = rows[latest < expires]
+            if self.matches and len(rows):
+                rows = rows[self.matches(rows, frozenset(met))]
+        return rows
 
     def close(self) -> None:
         pass
 
 
-def colocated_join(rows: DataFrame, key: str, windows: dict[str, float], matches: Callable[[dict[str, tuple]], bool]) -> DataFrame:
-    """The multi-way join of one tagged stream with ``relation, at, rid, value`` and a watermark, by a shared key or cell."""
+def colocated_join(rows: DataFrame, key: str, windows: dict[str, float], matches: Matches | None = None, columns: dict[str, str] | None = None, orders: dict[str, list[str]] | None = None) -> DataFrame:
+    """The multi-way join of one tagged stream with ``relation, at, rid``, further ``columns`` and a watermark, by a shared key or cell."""
     schema = ", ".join(f"{n}_rid long" for n in windows)
-    return rows.groupBy(key).transformWithStateInPandas(ProbeProcessor(windows, matches), schema, "Append", "EventTime")
+    return rows.groupBy(key).transformWithStateInPandas(ProbeProcessor(windows, columns or {}, matches, orders), schema, "Append", "EventTime")

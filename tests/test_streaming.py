@@ -155,8 +155,13 @@ def test_colocated_operator(spark, small, folder, tmp_path):
     stream = replay_stream(spark, folder, zoned(load(spark, small, "events")).schema, 1).withWatermark("ts", "1 day")
     name = F.element_at(F.create_map(*[F.lit(x) for n, k in KINDS.items() for x in (k, n)]), F.col("event_type"))
     rows = stream.filter(F.col("event_type").isin(*KINDS.values())).select("user_id", name.alias("relation"), F.unix_micros("ts").alias("at"), F.col("event_id").alias("rid"), "value", "ts")
-    out = run(spark, native.colocated_join(rows, "user_id", HALF_DAY, lambda chosen: True), tmp_path, "colocated")
-    assert out == found(execute.probe_join(w.funnel(spark, small)))
+    out = run(spark, native.colocated_join(rows, "user_id", HALF_DAY), tmp_path, "colocated")
+    want = found(execute.probe_join(w.funnel(spark, small)))
+    assert out == want
+    values = {r["event_id"]: r["value"] for r in load(spark, small, "events").select("event_id", "value").collect()}
+    lower = lambda rows, met: rows["v_value"] < rows["k_value"] if {"v", "k"} <= met else rows.index == rows.index
+    some = native.colocated_join(rows, "user_id", HALF_DAY, lower, {"value": "double"}, {"v": ["v", "k", "p"], "k": ["k", "v", "p"], "p": ["p", "k", "v"]})
+    assert run(spark, some, tmp_path, "colocated_some") == [r for r in want if values[r[0]] < values[r[1]]]
 
 
 def test_dedupe_and_rate(spark, small, folder, tmp_path):
