@@ -17,6 +17,7 @@ from braidstream.operators import local_join
 from braidstream.plans.cost import join_size
 from braidstream.plans.model import JoinQuery, Relation, Resources, Stats, flat
 from braidstream.plans.probe_order import greedy_orders
+from braidstream.plans.statistics import planned
 from braidstream.plans.tree import Fused, Leaf, Node, flat_tree
 from braidstream.sources.tables import written
 
@@ -116,7 +117,7 @@ def materialize(df: DataFrame, keep: str) -> DataFrame:
 
 
 def even_stats(q: JoinQuery) -> Stats:
-    """Stand-in statistics when none are given: equal sizes, selective predicates."""
+    """Stand-in statistics for streams and for plans that shall not depend on data: equal sizes, selective predicates."""
     return Stats({n: 1e6 for n in q.names}, {e: 1e-6 for e in q.edges()})
 
 
@@ -162,7 +163,7 @@ def frames_of(q: JoinQuery, node: Fused, stats: Stats | None, resources: Resourc
 
 def operator(q: JoinQuery, node: Fused, stats: Stats | None, resources: Resources, options: Options, orders: Callable | dict | None = None) -> DataFrame:
     """All composite rows of one operator."""
-    chosen = chosen_orders(node, stats or even_stats(q), resources, orders)
+    chosen = chosen_orders(node, stats or planned(q), resources, orders)
     guard(q, chosen, options, stats)
     frames = frames_of(q, node, stats, resources, options, orders if callable(orders) else None)
     return merged(list(chains(q, node, frames, chosen, options).values()))

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Observation, Window
+from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from braidstream.functions.arrival import micros
@@ -114,10 +114,14 @@ def network_hops(tree: Fused, relation: str) -> int:
     return len(tree.children) - 1 + (network_hops(child, relation) if isinstance(child, Fused) else 0)
 
 
-def prefix_growth(store: DataFrame, task: str, order: list) -> DataFrame:
-    """How many rows a task holds after each arrival."""
-    w = Window.partitionBy(task).orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
-    return store.withColumn("prefix", F.count(F.lit(1)).over(w))
+def prefix_growth(store: DataFrame, task: str, bucket: Column, name: str = "bucket") -> DataFrame:
+    """How many rows a task holds at the end of each bucket of arrivals that brings it some.
+
+    Rows are counted by task and bucket first, so that the running sum is over buckets and never over rows.
+    """
+    counts = store.groupBy(bucket.alias(name), task).agg(F.count("*").alias("_n"))
+    upto = Window.partitionBy(task).orderBy(name).rowsBetween(Window.unboundedPreceding, 0)
+    return counts.withColumn("prefix", F.sum("_n").over(upto)).drop("_n")
 
 
 def local_work(probes: DataFrame, stored: DataFrame, time: str, n_tasks: int, bucket_s: int) -> DataFrame:

@@ -34,8 +34,8 @@ def store_random_balance(spark, d):
 @entry("store_prefix_balance4", f"""SELECT date_part('day', ts)::INTEGER AS day, task, CAST(max(prefix) AS BIGINT) AS prefix
 FROM (SELECT ts, {TASK4} AS task, count(*) OVER (PARTITION BY {TASK4} ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS prefix FROM events) GROUP BY 1, 2""")
 def store_prefix_balance4(spark, d):
-    grown = measures.prefix_growth(placed(spark, d), TASK, ["ts", "event_id"])
-    return grown.groupBy(F.dayofmonth("ts").alias("day"), F.col(TASK).alias("task")).agg(F.max("prefix").alias("prefix"))
+    grown = measures.prefix_growth(placed(spark, d), TASK, F.to_date("ts"), "date")
+    return grown.groupBy(F.dayofmonth("date").alias("day"), F.col(TASK).alias("task")).agg(F.max("prefix").alias("prefix"))
 
 
 @entry("store_keyed_balance", """SELECT CAST(count(DISTINCT user_id) AS BIGINT) AS n_keys, CAST(count(*) AS BIGINT) AS n_rows, CAST(0 AS BIGINT) AS split_keys FROM events""")

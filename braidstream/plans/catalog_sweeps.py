@@ -144,7 +144,7 @@ def _five(label: str, fanout: float):
     return run
 
 
-for _label, _fanout in (("low", 0.01), ("medium", 1.0), ("high", 2.0)):
+for _label, _fanout in (("low", 0.01), ("medium", 1.0), ("high", 5.0)):
     entry(f"probe_tuples_five_way_{_label}", _five_sql(_label, _fanout))(_five(_label, _fanout))
 
 

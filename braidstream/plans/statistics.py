@@ -38,6 +38,21 @@ def measure(q: JoinQuery, approximate: bool = False) -> Stats:
     return Stats(size, selectivity, rate)
 
 
+def planned(q: JoinQuery) -> Stats:
+    """Sizes from Catalyst's own plan statistics, without running anything: bytes over the width of a row.
+
+    An equality counts as one to a key of the larger side, other predicates as if one pair in ten thousand held.
+    """
+    size = {}
+    for r in q.relations:
+        rows = (r.df.filter(r.where) if r.where else r.df).select(*r.columns)
+        plan = rows._jdf.queryExecution().optimizedPlan()
+        width = 8 + rows._jdf.schema().defaultSize()
+        size[r.name] = max(1.0, float(str(plan.stats().sizeInBytes())) / width)
+    keyed = {p.pair for p in q.predicates if p.equi}
+    return Stats(size, {e: 1 / max(size[n] for n in e) if e in keyed else 1e-4 for e in q.edges()})
+
+
 def hash_sample(df: DataFrame, columns: list[str], rows: int, total: float) -> DataFrame:
     """About ``rows`` rows by a hash, the same on every run."""
     share = min(1.0, rows / max(total, 1.0))
