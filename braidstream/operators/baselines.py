@@ -5,13 +5,13 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from braidstream.functions.arrival import EXPIRES, KEY
 from braidstream.operators import execute, local_join
 from braidstream.operators.execute import Options, project, store, tree_join
-from braidstream.plans.model import JoinQuery, Resources, Stats
+from braidstream.plans.model import JoinQuery, Resources, Stats, flat
 from braidstream.plans.tree import left_deep
 
 
@@ -67,22 +67,49 @@ def choose_shares(p: int, sizes: dict[str, float]) -> dict[str, int]:
     return dict(zip(names, best))
 
 
-def hypercube_join(q: JoinQuery, shares: dict[str, int]) -> DataFrame:
-    """One round: each row has its own coordinate by a hash of its id and is copied over all others; cells join locally."""
-    rows, met = None, ()
-    cells = {n: f"_cell_{n}" for n in q.names}
+def key_classes(q: JoinQuery) -> list[frozenset[tuple[str, str]]]:
+    """Columns that equalities tie together, class by class: the dimensions of a hypercube by keys."""
+    classes: list[frozenset[tuple[str, str]]] = []
+    for p in q.predicates:
+        if p.equi:
+            pair = frozenset({(p.left, p.equi[0]), (p.right, p.equi[1])})
+            near = [c for c in classes if c & pair]
+            classes = [c for c in classes if c not in near] + [pair.union(*near)]
+    return sorted(classes, key=sorted)
+
+
+def coordinates(q: JoinQuery, shares: dict[str, int] | list[int]) -> dict[str, list[tuple[int, Column | None]]]:
+    """For each relation its place in every dimension: a share and the row's own number there, or None if it is copied along it.
+
+    ``shares`` by relation give every relation a dimension of its own, with a hash of the row id; a list of them gives one
+    to every class of equal columns, so that a relation is copied only along those that it has no column of.
+    """
+    out: dict[str, list[tuple[int, Column | None]]] = {}
+    for name in q.names:
+        if isinstance(shares, dict):
+            own = {n: F.col(f"_key_{name}")["rid"] for n in q.names if n == name}
+            out[name] = [(shares[n], own.get(n)) for n in q.names]
+        else:
+            columns = [next((F.col(flat(r, c)) for r, c in sorted(k) if r == name), None) for k in key_classes(q)]
+            out[name] = list(zip(shares, columns, strict=True))
+    return out
+
+
+def hypercube_join(q: JoinQuery, shares: dict[str, int] | list[int]) -> DataFrame:
+    """Each row is sent once to all cells of a hypercube that could hold a partner (see ``coordinates``); cells join by themselves."""
+    rows, met, places = None, (), coordinates(q, shares)
+    cells = [f"_cell_{i}" for i in range(len(places[q.names[0]]))]
     for name in execute.connected_order(q):
         held = store(q, name).withColumnsRenamed({KEY: f"_key_{name}", EXPIRES: f"_expires_{name}"})
-        held = held.withColumn(cells[name], F.pmod(F.xxhash64(F.col(f"_key_{name}")["rid"]), F.lit(shares[name])).cast("int"))
-        for other in q.names:
-            if other != name:
-                held = held.withColumn(cells[other], F.explode(F.sequence(F.lit(0), F.lit(shares[other] - 1))))
+        for cell, (share, own) in zip(cells, places[name]):
+            number = F.explode(F.sequence(F.lit(0), F.lit(share - 1))) if own is None else F.pmod(F.xxhash64(own), F.lit(share)).cast("int")
+            held = held.withColumn(cell, number)
         if rows is None:
             rows = held
         else:
-            right = held.withColumnsRenamed({c: f"{c}_r" for c in cells.values()})
-            same = [F.col(c) == F.col(f"{c}_r") for c in cells.values()]
-            rows = local_join.join(rows, right, q.between(met, (name,)), same).drop(*[f"{c}_r" for c in cells.values()])
+            right = held.withColumnsRenamed({c: f"{c}_r" for c in cells})
+            same = [F.col(c) == F.col(f"{c}_r") for c in cells]
+            rows = local_join.join(rows, right, q.between(met, (name,)), same).drop(*[f"{c}_r" for c in cells])
         met = (*met, name)
     latest = F.greatest(*[F.col(f"_key_{n}") for n in q.names])
     if any(r.window is not None for r in q.relations):
@@ -90,10 +117,10 @@ def hypercube_join(q: JoinQuery, shares: dict[str, int]) -> DataFrame:
     return project(q, rows)
 
 
-def hypercube_copies(q: JoinQuery, shares: dict[str, int]) -> DataFrame:
-    """Rows that every relation sends: its size times the other shares."""
-    parts = []
+def hypercube_copies(q: JoinQuery, shares: dict[str, int] | list[int]) -> DataFrame:
+    """Rows that every relation sends: its size times the shares along which it is copied."""
+    parts, places = [], coordinates(q, shares)
     for n in q.names:
-        factor = math.prod(s for m, s in shares.items() if m != n)
+        factor = math.prod(share for share, own in places[n] if own is None)
         parts.append(store(q, n).agg(F.count("*").alias("stored")).select(F.lit(n).alias("relation"), "stored", (F.col("stored") * factor).alias("copies")))
     return execute.merged(parts)

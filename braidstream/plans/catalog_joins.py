@@ -267,6 +267,18 @@ def hypercube_replication(spark, d):
     return baselines.hypercube_copies(w.q3(spark, d), {"c": 1, "o": 2, "l": 3})
 
 
+@entry("hypercube_keyed_q3", Q3_ROWS)
+def hypercube_keyed_q3(spark, d):
+    """Dimensions by key: orders go to one cell, the others are copied along one dimension."""
+    return baselines.hypercube_join(w.q3(spark, d), [2, 4])
+
+
+@entry("hypercube_keyed_replication", """SELECT 'c' AS relation, CAST(count(*) AS BIGINT) AS stored, CAST(count(*) * 4 AS BIGINT) AS copies FROM customer
+UNION ALL SELECT 'o', count(*), count(*) FROM orders UNION ALL SELECT 'l', count(*), count(*) * 2 FROM lineitem""")
+def hypercube_keyed_replication(spark, d):
+    return baselines.hypercube_copies(w.q3(spark, d), [2, 4])
+
+
 @entry("mjoin_central", f"{Q3_ROWS} WHERE {Q3_FILTER}")
 def mjoin_central(spark, d):
     return baselines.central_join(w.q3(spark, d, filtered=True))

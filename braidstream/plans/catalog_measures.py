@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from braidstream.functions.scalar import hashed_key
 from braidstream.operators import execute, measures
 from braidstream.operators.execute import Options
-from braidstream.operators.placement import TASK, place_by_key, route_broadcast, route_keyed, route_random, route_udtf_tasks, task_sizes
+from braidstream.operators.placement import TASK, place_by_key, place_random, route_broadcast, route_keyed, route_random, route_udtf_tasks, task_sizes
 from braidstream.plans.catalog_joins import CA, LA, OA, Q3_FROM, chain_sql
 from braidstream.plans.catalog_joins import entry as _entry
 from braidstream.plans.model import Resources, Stats
@@ -31,6 +31,16 @@ def store_random_balance(spark, d):
     return placed(spark, d).groupBy(F.col(TASK).alias("task")).agg(F.count("*").alias("n"))
 
 
+@entry("store_random_even", """SELECT CAST(count(*) AS BIGINT) AS n_rows, CAST(count(DISTINCT event_id) AS BIGINT) AS placed_once, CAST(4 AS BIGINT) AS n_tasks, true AS even FROM events""")
+def store_random_even(spark, d):
+    """The engine's own random placement: every row in one task, none of them a tenth over or under its share."""
+    rows = place_random(load(spark, d, "events"), F.col("event_id"), 4)
+    sizes = rows.groupBy(TASK).agg(F.count("*").alias("n"), F.count_distinct("event_id").alias("ids"))
+    share = F.sum("n") / 4
+    near = (F.max("n") <= 1.1 * share) & (F.min("n") >= 0.9 * share)
+    return sizes.agg(F.sum("n").cast("long").alias("n_rows"), F.sum("ids").cast("long").alias("placed_once"), F.count("*").alias("n_tasks"), near.alias("even"))
+
+
 @entry("store_prefix_balance4", f"""SELECT date_part('day', ts)::INTEGER AS day, task, CAST(max(prefix) AS BIGINT) AS prefix
 FROM (SELECT ts, {TASK4} AS task, count(*) OVER (PARTITION BY {TASK4} ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS prefix FROM events) GROUP BY 1, 2""")
 def store_prefix_balance4(spark, d):

@@ -6,9 +6,12 @@ from pyspark.sql import functions as F
 
 from braidstream.functions.arrival import micros
 from braidstream.functions.scalar import json_field
-from braidstream.operators import execute, relational as ops
+from braidstream.operators import execute, measures, relational as ops
 from braidstream.plans.catalog_joins import Q2_FROM, Q3_FROM, Q5_FROM, entry
-from braidstream.plans.model import JoinQuery, band, equi, udf_predicate
+from braidstream.plans.catalog_measures import HOP_SQL, NAMED
+from braidstream.plans.model import JoinQuery, Resources, band, equi, udf_predicate
+from braidstream.plans.probe_order import given_orders
+from braidstream.plans.tree import flat_tree
 from braidstream.sources import workloads as w
 from braidstream.sources.tables import load
 
@@ -133,14 +136,23 @@ def stats_distinct_sketch(spark, d):
 LEVELS = "event_type, date_part('hour', ts)::INTEGER % 6 AS part"
 
 
-@entry("cost_rollup_by_plan", f"SELECT event_type, part, CAST(grouping(event_type, part) AS BIGINT) AS level, CAST(count(*) AS BIGINT) AS n FROM (SELECT {LEVELS} FROM events) GROUP BY ROLLUP (event_type, part)")
+def partials_q3(spark, d):
+    """Partials before the hops of the three chains of the three-way query."""
+    q = w.q3(spark, d)
+    node = flat_tree(q.names)
+    rows = measures.hop_counts(q, node, execute.even_stats(q), Resources(1), given_orders(node, NAMED))
+    return rows.select("anchor", "hop", "partials")
+
+
+@entry("cost_rollup_by_plan", f"SELECT anchor, CAST(hop AS INTEGER) AS hop, CAST(grouping(anchor, hop) AS BIGINT) AS level, CAST(sum(partials) AS BIGINT) AS partials FROM ({HOP_SQL}) GROUP BY ROLLUP (anchor, hop)")
 def cost_rollup_by_plan(spark, d):
-    return ops.multi_level(events(spark, d).select("event_type", (F.hour("ts") % 6).alias("part")), "rollup", ["event_type", "part"], n=F.count("*"))
+    """Costs of a plan by hop, by chain, and in all."""
+    return ops.multi_level(partials_q3(spark, d), "rollup", ["anchor", "hop"], partials=F.sum("partials"))
 
 
-@entry("cost_cube", f"SELECT event_type, part, CAST(grouping(event_type, part) AS BIGINT) AS level, CAST(count(*) AS BIGINT) AS n FROM (SELECT {LEVELS} FROM events) GROUP BY CUBE (event_type, part)")
+@entry("cost_cube", f"SELECT anchor, CAST(hop AS INTEGER) AS hop, CAST(grouping(anchor, hop) AS BIGINT) AS level, CAST(sum(partials) AS BIGINT) AS partials FROM ({HOP_SQL}) GROUP BY CUBE (anchor, hop)")
 def cost_cube(spark, d):
-    return ops.multi_level(events(spark, d).select("event_type", (F.hour("ts") % 6).alias("part")), "cube", ["event_type", "part"], n=F.count("*"))
+    return ops.multi_level(partials_q3(spark, d), "cube", ["anchor", "hop"], partials=F.sum("partials"))
 
 
 @entry("cost_grouping_sets", f"SELECT event_type, part, CAST(count(*) AS BIGINT) AS n FROM (SELECT {LEVELS} FROM events) GROUP BY GROUPING SETS ((event_type), (part), ())")
