@@ -28,7 +28,7 @@ from braidstream.streaming.incremental import replay_in_batches
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 RUNS = int(os.environ.get("BENCH_RUNS", "10"))
-CASE_SECONDS = float(os.environ.get("BENCH_CASE_SECONDS", "10"))
+CASE_SECONDS = float(os.environ.get("BENCH_CASE_SECONDS", "6"))
 
 
 def session() -> SparkSession:
@@ -67,7 +67,7 @@ def over_tasks(q, trees: dict, tasks: tuple[int, ...]) -> dict:
         for k in tasks:
             meter = measures.Meter()
             options = execute.Options(local="placed", tasks=k, meter=meter)
-            spent, runs = repeated(lambda: consume(execute.tree_join(q, node, None, Resources(k), options)), 3)
+            spent, runs = repeated(lambda: consume(execute.tree_join(q, node, None, Resources(k), options)), 2)
             out[f"{name}_{k}"] = {"rows_per_sec": round(n / spent), "copies": meter.copies() // runs}
     return out
 

@@ -41,7 +41,8 @@ def measure(q: JoinQuery, approximate: bool = False) -> Stats:
 def planned(q: JoinQuery) -> Stats:
     """Sizes from Catalyst's own plan statistics, without running anything: bytes over the width of a row.
 
-    An equality counts as one to a key of the larger side, other predicates as if one pair in ten thousand held.
+    An equality with the row id of a relation finds one of its rows; another one is taken to have as many values as the
+    root of the smaller side's rows; of other predicates one pair in ten thousand is taken to hold.
     """
     size = {}
     for r in q.relations:
@@ -49,8 +50,15 @@ def planned(q: JoinQuery) -> Stats:
         plan = rows._jdf.queryExecution().optimizedPlan()
         width = 8 + rows._jdf.schema().defaultSize()
         size[r.name] = max(1.0, float(str(plan.stats().sizeInBytes())) / width)
-    keyed = {p.pair for p in q.predicates if p.equi}
-    return Stats(size, {e: 1 / max(size[n] for n in e) if e in keyed else 1e-4 for e in q.edges()})
+    rids = {r.name: r.rid for r in q.relations}
+    selectivity: dict[frozenset[str], float] = {}
+    for p in q.predicates:
+        f = 1e-4
+        if p.equi:
+            keys = [n for n, c in zip((p.left, p.right), p.equi) if rids[n] == c]
+            f = 1 / max((size[n] for n in keys), default=min(size[p.left], size[p.right]) ** 0.5)
+        selectivity[p.pair] = selectivity.get(p.pair, 1.0) * f
+    return Stats(size, selectivity)
 
 
 def hash_sample(df: DataFrame, columns: list[str], rows: int, total: float) -> DataFrame:
