@@ -12,8 +12,8 @@ from braidstream.operators.execute import Options
 from braidstream.operators.placement import TASK, place_by_key, place_random
 from braidstream.plans import sql_front, topology
 from braidstream.plans.model import JoinQuery, Resources, Stats, equi, query, theta
-from braidstream.plans.probe_order import best_orders, greedy_orders, worst_orders
-from braidstream.plans.statistics import measure, sampled_selectivity
+from braidstream.plans.probe_order import best_orders, given_orders, greedy_orders, worst_orders
+from braidstream.plans.statistics import measure, planned, sampled_selectivity
 from braidstream.plans.tree import all_chain_trees, flat_tree, left_deep, parse_tree
 from braidstream.sources import tables
 from braidstream.sources import workloads as w
@@ -51,12 +51,28 @@ def test_every_tree_gives_the_same_rows(spark, tree):
     assert found(execute.tree_join(q, parse_tree(tree), options=Options(keep="inline"))) == BOTH[:1]
 
 
-@pytest.mark.parametrize("local", ["auto", "hash", "merge", "broadcast", "nested"])
+@pytest.mark.parametrize("local", ["auto", "hash", "merge", "broadcast", "nested", "placed"])
 @pytest.mark.parametrize("orders", [greedy_orders, best_orders, worst_orders])
 def test_local_join_and_order_do_not_matter(spark, local, orders):
     assert found(execute.probe_join(four(spark), options=Options(local=local, tasks=3), orders=orders)) == BOTH
 
 
+@pytest.mark.parametrize("tree", ["(r s t u)", "((r s) (t u))"])
+def test_copies_grow_with_tasks_unless_keyed(spark, tree):
+    """Every task meets every probe where rows lie at random, one task where they lie by key; the rows are the same."""
+    q, sent = four(spark), {}
+    for local in ("placed", "nested", "keyed"):
+        for k in (1, 3):
+            if local == "keyed" and tree == "(r s t u)":
+                orders = given_orders(flat_tree(q.names), {"r": ["r", "s", "t", "u"], "s": ["s", "r", "t", "u"], "t": ["t", "u", "s", "r"], "u": ["u", "t", "s", "r"]})
+            else:
+                orders = None
+            rows, sent[local, k] = measures.metered(q, parse_tree(tree), k, local, orders)
+            assert rows == 2
+    assert sent["placed", 3] == 3 * sent["placed", 1] == sent["nested", 3] == 3 * sent["nested", 1]
+    assert sent["keyed", 3] == sent["keyed", 1] > 0
+
+
 def test_window_boundary_is_strict(spark):
     """A row exactly as old as the window is out; one microsecond younger is in."""
     def pair(gap_us):
@@ -146,6 +162,11 @@ def test_hypercube_cells_are_disjoint_and_shares_minimal(spark, small):
     assert found(baselines.hypercube_join(q, {"c": 1, "o": 2, "l": 3})) == found(baselines.native_join(q))
     shares = baselines.choose_shares(8, {"a": 100.0, "b": 1.0})
     assert shares == {"a": 8, "b": 1}
+    six = baselines.choose_shares(64, {n: 1e6 for n in "abcdef"})
+    assert sorted(six.values()) == [2] * 6
+    assert baselines.key_classes(q) == [frozenset({("c", "c_custkey"), ("o", "o_custkey")}), frozenset({("l", "l_orderkey"), ("o", "o_orderkey")})]
+    assert found(baselines.hypercube_join(q, [2, 3])) == found(baselines.native_join(q))
+    assert found(baselines.hypercube_copies(q, [2, 3]).select("relation", "copies")) == [("c", 450), ("l", 12000), ("o", 1500)]
 
 
 def test_refusals(spark):
@@ -161,6 +182,52 @@ def test_refusals(spark):
         execute.probe_join(q, huge, options=Options(local="nested"))
 
 
+def test_a_hop_without_an_equality_is_counted_and_refused(spark, monkeypatch):
+    """The guard holds without statistics, for the default local join, and only where nothing can be binned."""
+    from braidstream.operators import local_join
+
+    q = four(spark)
+    free = JoinQuery(q.relations[:2], (theta("r", "s", "r.k < s.k"),), (("r", "rid"), ("s", "sid")))
+    assert execute.probe_join(free).count() == 0 + len([1 for r, k in (("r1", 1), ("r2", 2)) for s, m in (("s1", 1), ("s2", 2), ("s3", 2)) if k < m])
+    monkeypatch.setattr(local_join, "MOST_COMPARISONS", 5)
+    with pytest.raises(ValueError, match="nested loop"):
+        execute.probe_join(free)
+    assert execute.probe_join(free.with_windows({"r": 100, "s": 100})).count() == 2  # time bins
+    assert found(execute.probe_join(q)) == BOTH  # equalities
+
+
+def test_default_orders_follow_the_plan_statistics(spark, small):
+    q = w.q5(spark, small)
+    stats = planned(q)
+    assert stats.size["l"] > stats.size["o"] > stats.size["c"] > stats.size["r"]
+    orders = {str(a): " ".join(map(str, o)) for a, o in greedy_orders(flat_tree(q.names), stats, Resources(1)).items()}
+    assert orders["c"].startswith("c o") and orders["l"].startswith("l o")
+
+
+def test_scaled_copies_join_among_themselves(spark, small):
+    keys = {"c": ["c_custkey"], "o": ["o_orderkey", "o_custkey"], "l": ["l_orderkey"]}
+    q = w.q3(spark, small)
+    assert execute.probe_join(w.scaled(q, 3, keys)).count() == 3 * execute.probe_join(q).count()
+
+
+def test_similar_texts_equal_brute_force(spark):
+    """Random word sets against all pairs; a word in every text is no obstacle."""
+    from braidstream.operators.similarity import similar_texts
+
+    rnd = random.Random(5)
+    texts = [" ".join({"all", *(rnd.choice("abcdefghij") * rnd.randint(1, 2) for _ in range(rnd.randint(0, 8)))}) for _ in range(60)]
+    rows = spark.createDataFrame([(i, t, "x" if i % 4 else "y") for i, t in enumerate([*texts, "", None])], "doc_id long, text string, lang string")
+    sets = [set(t.split()) for t in texts]
+    want = sorted((i, j) for i, a in enumerate(sets) for j, b in enumerate(sets) if (i % 4 == 0) == (j % 4 == 0) and len(a & b) >= 0.6 * len(a | b))
+    assert found(similar_texts(rows, rows, 0.6)) == want
+
+
+def test_spans_of_different_keys_never_meet(spark):
+    a = spark.createDataFrame([(1, "x", 0, 10), (2, "y", 5, 8), (3, None, 0, 9)], "a long, ak string, af long, at long")
+    b = spark.createDataFrame([(1, "x", 10, 30), (2, "y", 9, 12), (3, "x", 3, 4), (4, None, 0, 9)], "b long, bk string, bf long, bt long")
+    assert found(ops.overlap_join(a, b, ("af", "at"), ("bf", "bt"), 4, [("ak", "bk")]).select("a", "b")) == [(1, 1), (1, 3)]
+
+
 def test_latency_box(spark):
     rows = spark.range(101).selectExpr("0L AS a", "id * 1000000 AS b")
     assert tuple(measures.latency(rows, "a", "b").first()) == (2.5, 25.0, 50.0, 75.0, 97.5, 50.0)
