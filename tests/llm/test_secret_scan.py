@@ -1,7 +1,10 @@
 import hashlib
+import math
 import random
 import re
+from collections import Counter
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -78,13 +81,85 @@ def test_redaction(docs):
     assert out[0]["key"] == 1.0
 
 
+def plain_battery(token):
+    """Whether the three tests let a token pass for noise, and its alphabet's size: written out with numpy."""
+    symbols = set(token)
+    alphabet = next((a for _, a in s.ENCODINGS if symbols <= set(a)), None)
+    if alphabet is None:
+        return None
+    size, v = len(alphabet), np.array([alphabet.index(c) for c in token], float)
+    n = len(v)
+    upper = lambda z: 0.5 * math.erfc(z / math.sqrt(2))
+    counts = np.bincount(v.astype(int), minlength=size)
+    chi = ((counts - n / size) ** 2 / (n / size)).sum()
+    free = size - 1
+    uniform = upper(((chi / free) ** (1 / 3) - 1 + 2 / (9 * free)) / math.sqrt(2 / (9 * free)))
+    high = v >= size / 2
+    ups, downs = int(high.sum()), int((~high).sum())
+    if not ups or not downs:
+        run = 0.0
+    else:
+        mean = 2 * ups * downs / n + 1
+        variance = (mean - 1) * (mean - 2) / (n - 1)
+        run = 2 * upper(abs(1 + (high[1:] != high[:-1]).sum() - mean) / math.sqrt(variance)) if variance > 0 else 1.0
+    centred = v - v.mean()
+    lag = 2 * upper(abs((centred[1:] * centred[:-1]).sum() / (centred**2).sum() + 1 / n) * math.sqrt(n)) if centred.any() else 0.0
+    return 3 * min(uniform, run, lag) >= 0.001, size
+
+
+def plain_random(text):
+    """The added spans: tokens by hand, likelihood ratios, and the largest set that the step-up condition allows, tried from all sizes."""
+    tokens, at = [], 0
+    while at < len(text):
+        end = at
+        while end < len(text) and text[end] in s.UPPER + s.LOWER + s.DIGITS + "+/_-":
+            end += 1
+        if end - at >= 20:
+            pad = len(text[end : end + 2]) - len(text[end : end + 2].lstrip("="))
+            tokens.append((at, end + pad))
+            end += pad
+        at = max(end, at + 1)
+    tokens = [(a, b) for a, b in tokens if s.mixed(text[a:b])]
+    rest = Counter(text)
+    for a, b in tokens:
+        rest.subtract(text[a:b])
+    total = sum(rest.values())
+    scores = []
+    for a, b in tokens:
+        body = text[a:b].rstrip("=")
+        passed = plain_battery(body)
+        ratio = -math.inf if not passed or not passed[0] else sum(math.log((total + 64) / (rest[c] + 0.5)) - math.log(passed[1]) for c in body)
+        scores.append(ratio + math.log((b - a) * len(tokens) / sum(y - x for x, y in tokens)))
+    order = sorted(range(len(tokens)), key=lambda i: (scores[i], i), reverse=True)
+    sizes = [k for k in range(1, len(tokens) + 1) if scores[order[k - 1]] >= math.log(len(tokens) / (0.01 * k))]
+    return sorted(("random", *tokens[i]) for i in order[: max(sizes, default=0)])
+
+
 @pytest.mark.parametrize("name", ["op1_secret_scan"])
 def test_whole_table(spark, small, name):
+    """Counts, digest and all spans of the query, base and added, against brute force."""
     from braidstream.llm.catalog import QUERIES
 
     rows = QUERIES[name](spark, small).collect()
     texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{small}/documents.parquet").collect()}
+    added = 0
     for r in rows:
-        joined = ",".join(f"{k}:{a}:{b}" for k, a, b in brute(texts[r["doc_id"]]))
+        base, more = brute(texts[r["doc_id"]]), plain_random(texts[r["doc_id"]] or "")
+        joined = ",".join(f"{k}:{a}:{b}" for k, a, b in base)
         assert r["base_sha256"] == hashlib.sha256(joined.encode()).hexdigest()
+        assert r["spans"] == ",".join(f"{k}:{a}:{b}" for k, a, b in sorted(base + more, key=lambda x: (x[1], s.KINDS.index(x[0]), x[2])))
+        assert (r["n_assign"], r["n_access"], r["n_hex"], r["n_random"]) == (*(sum(k == kind for k, _, _ in base) for kind in s.KINDS[:3]), len(more))
+        added += len(more)
     assert len(rows) == len(texts)
+
+
+def test_added_spans_equal_brute_force():
+    rnd = random.Random(9)
+    for _ in range(60):
+        parts = []
+        for _ in range(rnd.randint(0, 12)):
+            kind = rnd.choice(["word", "hex", "noise", "same", "path"])
+            n = rnd.randint(15, 45)
+            parts.append({"word": "some ordinary words of a text", "hex": "".join(rnd.choice("0123456789abcdef") for _ in range(n)), "noise": "".join(rnd.choice(s.UPPER + s.LOWER + s.DIGITS) for _ in range(n)) + "=" * rnd.randint(0, 3), "same": "aB1" * 9, "path": "Some-long_path/with/2024-parts"}[kind])
+        text = " ".join(parts)
+        assert sorted(s.random_spans(text)) == plain_random(text)
