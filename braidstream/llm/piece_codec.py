@@ -36,7 +36,7 @@ from braidstream.llm.common import map_batches, releasable
 MARK, LEAD, LETTER = "▁", "\n", r"[^\W\d_²³¹]"
 #: Chunks kept per Python worker before the table starts anew.
 KEPT_CHUNKS = 800_000
-#: Chunks of up to this many symbols scan for the best pair; longer ones keep a heap.
+#: Chunks of up to this many symbols are merged many at a time, each scanning for its best pair; longer ones keep a heap.
 SCAN_LIMIT = 24
 
 
@@ -48,6 +48,38 @@ def packed(ids: list[int]) -> bytes:
     return struct.pack(f"<{len(ids)}I", *ids)
 
 
+class PairTable:
+    """From pairs of symbols, as one number, to the symbol they form: open addressing in arrays."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray):
+        self.bits = max(4, (4 * len(keys)).bit_length())
+        self.keys, self.values = np.full(1 << self.bits, -1, np.int64), np.full(1 << self.bits, -1, np.int32)
+        left, step = np.arange(len(keys)), 0
+        while len(left):
+            slot = self._slot(keys[left], step)
+            holder = np.full(len(self.keys), -1, np.int64)
+            holder[slot] = np.arange(len(left))
+            own = (self.keys[slot] < 0) & (holder[slot] == np.arange(len(left)))
+            self.keys[slot[own]], self.values[slot[own]] = keys[left[own]], values[left[own]]
+            left, step = left[~own], step + 1
+
+    def _slot(self, keys: np.ndarray, step: int) -> np.ndarray:
+        mixed = (keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)
+        return ((mixed + np.uint64(step)) & np.uint64(len(self.keys) - 1)).astype(np.int64)
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The symbol of each pair, -1 for pairs that form none."""
+        out = np.full(len(keys), -1, np.int32)
+        left, step = np.arange(len(keys)), 0
+        while len(left):
+            slot = self._slot(keys[left], step)
+            held = self.keys[slot]
+            same = held == keys[left]
+            out[left[same]] = self.values[slot[same]]
+            left, step = left[~same & (held >= 0)], step + 1
+        return out
+
+
 class PieceEncoder:
     """A vocabulary with its merge scores and the agenda over symbol pairs."""
 
@@ -66,6 +98,70 @@ class PieceEncoder:
         self.lead = len(self.library.encode(LEAD)) if self.library.encode(LEAD)[-1:] == [byte_ids[ord(LEAD)]] else 0
         self.splits = re.compile(self._pattern(), re.DOTALL)
         self.known: dict[str, bytes] = {}
+        self._index()
+
+    def _index(self) -> None:
+        """Symbols as numbers: all pieces, and single symbols that stand in pieces without being one."""
+        symbols = [*self.cost, *sorted({c for p in self.cost for c in p} - self.cost.keys())]
+        self.number = {p: i for i, p in enumerate(symbols)}
+        self.single = np.full(0x110000, -1, np.int32)  # by code point
+        for p, i in self.number.items():
+            if len(p) == 1:
+                self.single[ord(p)] = i
+        self.id_of = np.array([self.ids.get(p, -1) for p in symbols], np.int64)
+        self.cost_of = np.array([*(self.cost.get(p, INFINITE) for p in symbols), INFINITE])  # the last is for -1
+        parts = [(self.number[p[:k]], self.number[p[k:]], self.number[p]) for p in self.cost for k in range(1, len(p)) if p[:k] in self.number and p[k:] in self.number]
+        a, b, to = np.array(parts or np.zeros((0, 3)), np.int64).T
+        self.pairs = PairTable(a * len(symbols) + b, to)
+
+    def _joined(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """The symbol that two neighbours form, -1 if none; unknown symbols (-1) form none."""
+        return self.pairs.find(np.where((a < 0) | (b < 0), -2, a.astype(np.int64) * len(self.id_of) + b))
+
+    def merge_many(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The agenda on many chunks in step: ids one chunk after another (-1 for unknown symbols), and how many each has; the
+        third tells chunks with unknown symbols. All chunks of a length merge their own best pair, the leftmost of equal ones,
+        and go on with a symbol less."""
+        lengths = np.array([len(c) for c in chunks])
+        known = self.single[np.frombuffer("".join(chunks).encode("utf-32-le", "surrogatepass"), "<u4")]
+        first = np.cumsum(lengths) - lengths
+        sizes, found = np.zeros(len(chunks), np.int64), {}
+        for length in np.unique(lengths).tolist():
+            rows = np.flatnonzero(lengths == length)
+            symbols = known[first[rows][:, None] + np.arange(length)]
+            to = self._joined(symbols[:, :-1].ravel(), symbols[:, 1:].ravel()).reshape(len(rows), length - 1)
+            while len(rows):
+                cost = self.cost_of[to]
+                best = cost.argmin(axis=1) if to.shape[1] else np.zeros(len(rows), np.int64)
+                here = np.arange(len(rows))
+                going = cost[here, best] < INFINITE if to.shape[1] else np.zeros(len(rows), bool)
+                if not going.all():
+                    done = ~going
+                    sizes[rows[done]] = symbols.shape[1]
+                    found.setdefault(symbols.shape[1], []).append((rows[done], symbols[done]))
+                    rows, symbols, to, best = rows[going], symbols[going], to[going], best[going]
+                    here = np.arange(len(rows))
+                    if not len(rows):
+                        break
+                symbols[here, best] = to[here, best]
+                keep = np.ones(symbols.shape, bool)
+                keep[here, best + 1] = False
+                symbols = symbols[keep].reshape(len(rows), -1)
+                keep = np.ones(to.shape, bool)
+                keep[here, best] = False
+                to = to[keep].reshape(len(rows), -1)
+                for side in (-1, 0):  # the pairs left and right of the new symbol
+                    at = best + side
+                    ok = np.flatnonzero((at >= 0) & (at < to.shape[1]))
+                    to[ok, at[ok]] = self._joined(symbols[ok, at[ok]], symbols[ok, at[ok] + 1])
+        ids = np.empty(int(sizes.sum()), np.int64)
+        start = np.cumsum(sizes) - sizes
+        for size, parts in found.items():
+            for rows, symbols in parts:
+                ids[start[rows][:, None] + np.arange(size)] = np.where(symbols < 0, -1, self.id_of[symbols])
+        unknown = np.zeros(len(chunks), bool)
+        np.logical_or.at(unknown, np.repeat(np.arange(len(chunks)), sizes), ids < 0)
+        return ids, sizes, unknown
 
     def _pattern(self) -> str:
         """Chunks of a text: no piece of the vocabulary holds the last symbol of one and the first of the next."""
@@ -80,23 +176,6 @@ class PieceEncoder:
         joined = f"(?:{other}*[{joining}])?" if joining else ""
         return f"{MARK}*(?:{joined}{LETTER}+|{other}+)|{MARK}+"
 
-    def merge(self, symbols: list[str]) -> list[str]:
-        """Merge ``symbols`` by the agenda."""
-        return self._scan(symbols) if len(symbols) <= SCAN_LIMIT else self._agenda(symbols)
-
-    def _scan(self, symbols: list[str]) -> list[str]:
-        cost = self.cost.get
-        pairs = [cost(a + b, INFINITE) for a, b in zip(symbols, symbols[1:])]
-        while pairs and (best := min(pairs)) < INFINITE:
-            at = pairs.index(best)
-            symbols[at : at + 2] = [joined := symbols[at] + symbols[at + 1]]
-            del pairs[at]
-            if at:
-                pairs[at - 1] = cost(symbols[at - 1] + joined, INFINITE)
-            if at < len(pairs):
-                pairs[at] = cost(joined + symbols[at + 1], INFINITE)
-        return symbols
-
     def _agenda(self, symbols: list[str]) -> list[str]:
         cost, n = self.cost.get, len(symbols)
         before, after = list(range(-1, n - 1)), [*range(1, n), -1]
@@ -124,7 +203,7 @@ class PieceEncoder:
 
     def chunk_ids(self, chunk: str) -> bytes:
         """The ids of a chunk as little-endian bytes."""
-        return b"".join([self.packed.get(p) or self.fallback(p) for p in self.merge(list(chunk))])
+        return b"".join([self.packed.get(p) or self.fallback(p) for p in self._agenda(list(chunk))])
 
     def fallback(self, symbol: str) -> bytes:
         return b"".join([self.byte_ids[b] for b in symbol.encode()])
@@ -140,12 +219,24 @@ class PieceEncoder:
         if not fresh:
             return 0
         wrong = 0
-        texts = [c[1:].replace(MARK, " ") if c[0] == MARK else LEAD + c for c in fresh]
-        for chunk, theirs in zip(fresh, self.library.encode(texts, num_threads=1)):
-            ours, theirs = self.chunk_ids(chunk), packed(theirs if chunk[0] == MARK else theirs[self.lead :])
-            if ours != theirs and len(chunk) > 1:  # a lone mark cannot be given to the library as a text
-                wrong, ours = wrong + 1, theirs
-            self.known[chunk] = ours
+        short = [c for c in fresh if len(c) <= SCAN_LIMIT]
+        ids, sizes, unknown = self.merge_many(short)
+        raw, ends = ids.astype("<u4").tobytes(), (4 * np.cumsum(sizes)).tolist()
+        for chunk, strange, a, b in zip(short, unknown.tolist(), [0, *ends], ends):
+            self.known[chunk] = self.chunk_ids(chunk) if strange else raw[a:b]
+        for chunk in fresh:
+            if len(chunk) > SCAN_LIMIT:
+                self.known[chunk] = self.chunk_ids(chunk)
+        for some in ([c for c in fresh if c[0] == MARK and len(c) > 1], [c for c in fresh if c[0] != MARK]):
+            # a lone mark cannot be given to the library as a text
+            marked = bool(some) and some[0][0] == MARK
+            texts = [c[1:].replace(MARK, " ") if marked else LEAD + c for c in some]
+            skip = 0 if marked else self.lead
+            for chunk, theirs in zip(some, self.library.encode(texts, num_threads=1)):
+                theirs = packed(theirs[skip:] if skip else theirs)
+                if self.known[chunk] != theirs:
+                    wrong += 1
+                    self.known[chunk] = theirs
         return wrong
 
     def encode(self, texts: list[str]) -> tuple[list[bytes], int]:

@@ -26,10 +26,26 @@ def test_pieces_equal_the_library(texts):
     assert wrong == 0
 
 
-def test_agenda_and_scan_agree():
+def test_agenda_of_many_and_of_one_agree():
+    """Chunks merged in step against each chunk's own heap, unknown symbols and ties included."""
     model = piece_codec.encoder(PIECES)
-    for text in ("▁the▁", "▁internationalization", "▁" * 30 + "a", "▁ththththththththththththththththe"):
-        assert model._scan(list(text)) == model._agenda(list(text))
+    rnd = np.random.default_rng(8)
+    letters = list("abcdehinorst▁ththeing.,é中\U0001f600")
+    chunks = ["▁the▁", "▁internationalization", "a", "▁", "▁ththththththththththe", *("".join(rnd.choice(letters, rnd.integers(1, 24))) for _ in range(400))]
+    ids, sizes, unknown = model.merge_many(chunks)
+    ends = np.cumsum(sizes)
+    for chunk, size, end, strange in zip(chunks, sizes, ends, unknown):
+        pieces = model._agenda(list(chunk))
+        assert len(pieces) == size and strange == any(p not in model.ids for p in pieces)
+        assert [model.ids.get(p, -1) for p in pieces] == ids[end - size : end].tolist()
+    assert model.merge_many([])[0].tolist() == []
+
+
+def test_pair_table():
+    keys = np.random.default_rng(1).permutation(1 << 20)[:5000].astype(np.int64)
+    table = piece_codec.PairTable(keys, np.arange(5000, dtype=np.int32))
+    assert (table.find(keys) == np.arange(5000)).all()
+    assert (table.find(np.array([1 << 21, -2, 1 << 40])) == -1).all()
 
 
 def test_piece_query(spark, docs, odd):
