@@ -1,7 +1,8 @@
 """Timings of the headline queries and the published experiments: one JSON line.
 
 ``BENCH_SF_DIR`` is the folder of tables, ``BENCH_CPUS`` the number of local threads, ``BENCH_RUNS`` how often each
-query runs at most (the mean counts); a query stops repeating after ``BENCH_CASE_SECONDS``.
+query runs at most after a first run that does not count (the mean counts); a query stops repeating after
+``BENCH_CASE_SECONDS``. Latencies are of ``BENCH_LATENCY_DIR``, whose small batches stand for a low rate.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ from braidstream.streaming.incremental import replay_in_batches
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 RUNS = int(os.environ.get("BENCH_RUNS", "10"))
-CASE_SECONDS = float(os.environ.get("BENCH_CASE_SECONDS", "6"))
+CASE_SECONDS = float(os.environ.get("BENCH_CASE_SECONDS", "5"))
 
 
 def session() -> SparkSession:
@@ -63,11 +64,12 @@ def repeated(run, most: int = 0) -> tuple[float, int]:
 def over_tasks(q, trees: dict, tasks: tuple[int, ...]) -> dict:
     """Input rows a second of plans whose stores lie over so many tasks, and the copies of probes that were sent."""
     n, out = input_rows(q), {}
+    consume(execute.tree_join(q, next(iter(trees.values())), None, Resources(1), execute.Options(local="placed", tasks=1)))
     for name, node in trees.items():
         for k in tasks:
             meter = measures.Meter()
             options = execute.Options(local="placed", tasks=k, meter=meter)
-            spent, runs = repeated(lambda: consume(execute.tree_join(q, node, None, Resources(k), options)), 2)
+            spent, runs = repeated(lambda: consume(execute.tree_join(q, node, None, Resources(k), options)), 1)
             out[f"{name}_{k}"] = {"rows_per_sec": round(n / spent), "copies": meter.copies() // runs}
     return out
 
@@ -77,6 +79,7 @@ def latency(q, trees: dict, batches: int) -> dict:
     out = {}
     for name, node in trees.items():
         reports = []
+        replay_in_batches(q, node, 2)  # compiles
         replay_in_batches(q, node, batches, reports=reports)
         waits = sorted(x for r in reports[1:] for x in [(r.sink_us - r.ingest_us) / 1000] * r.results)  # the first batch compiles
         if waits:
@@ -133,6 +136,7 @@ def main() -> None:
     times, rates, runs = {}, {}, {}
     for name, (q, build) in cases.items():
         n = input_rows(q)
+        consume(build())  # plans are compiled and tables are in memory
         spent, runs[name] = repeated(lambda: consume(build()))
         times[name], rates[name] = round(spent, 3), round(n / spent)
     week = w.event_types(spark, SF_DIR, {"v": "view", "k": "click"}, {}, [p for p in theta.predicates if p.pair == frozenset("vk")])
