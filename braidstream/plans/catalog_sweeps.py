@@ -10,7 +10,7 @@ from braidstream.plans.catalog_joins import CA, DAY_US, LA, OA, Q2_FROM, Q3_FROM
 from braidstream.plans.model import Resources
 from braidstream.plans.probe_order import best_orders, given_orders, greedy_orders
 from braidstream.plans.statistics import measure
-from braidstream.plans.tree import SHAPES, Fused, flat_tree, left_deep, parse_tree, shape_tree
+from braidstream.plans.tree import SHAPES, flat_tree, left_deep, parse_tree, shape_tree
 from braidstream.sources import workloads as w
 from braidstream.sources.tables import load, written
 
