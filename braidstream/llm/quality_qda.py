@@ -25,7 +25,6 @@ from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from braidstream.llm.common import crc_of_id, map_batches
 from braidstream.llm.labelled import sample
