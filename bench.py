@@ -69,7 +69,8 @@ def over_tasks(q, trees: dict, tasks: tuple[int, ...]) -> dict:
         for k in tasks:
             meter = measures.Meter()
             options = execute.Options(local="placed", tasks=k, meter=meter)
-            spent, runs = repeated(lambda: consume(execute.tree_join(q, node, None, Resources(k), options)), 1)
+            with measures.whole_plans(q.relations[0].df.sparkSession):
+                spent, runs = repeated(lambda: consume(execute.tree_join(q, node, None, Resources(k), options)), 1)
             out[f"{name}_{k}"] = {"rows_per_sec": round(n / spent), "copies": meter.copies() // runs}
     return out
 

@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Observation, Window
+from collections.abc import Iterator
+from contextlib import contextmanager
+
+from pyspark.sql import Column, DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from braidstream.functions.arrival import micros
@@ -12,6 +15,7 @@ from braidstream.operators.execute import Options, chosen_orders, frames_of, mer
 from braidstream.plans.cost import expected_counts, tasks_of
 from braidstream.plans.model import JoinQuery, Resources, Stats, flat
 from braidstream.plans.tree import Fused, Leaf, flat_tree
+from braidstream.sources.tables import observed
 
 
 def hop_counts(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, orders=None, options: Options = Options(), frames=None) -> DataFrame:
@@ -82,14 +86,28 @@ class Meter:
         return probes.observe(self.seen[-1], F.count(F.lit(1)).alias("copies"))
 
     def copies(self) -> int:
-        return sum(o.get.get("copies", 0) for o in self.seen)
+        """Run the plans under ``whole_plans``: hops that a plan leaves out as empty are not counted otherwise."""
+        return sum((observed(o, "copies") or {"copies": 0})["copies"] for o in self.seen)
+
+
+@contextmanager
+def whole_plans(spark: SparkSession) -> Iterator[None]:
+    """For a while adaptive execution leaves no hop out because its store turned out to be empty."""
+    key, rule = "spark.sql.adaptive.optimizer.excludedRules", "org.apache.spark.sql.execution.adaptive.AQEPropagateEmptyRelation"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, f"{before},{rule}" if before else rule)
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before) if before else spark.conf.unset(key)
 
 
 def metered(q: JoinQuery, tree: Fused, tasks: int, local: str = "placed", orders=None) -> tuple[int, int]:
     """Run a plan with its stores over tasks: rows of the result, and copies of probes that were sent."""
     meter = Meter()
-    rows = execute.tree_join(q, tree, None, Resources(tasks), Options(local=local, tasks=tasks, meter=meter), orders)
-    return rows.count(), meter.copies()
+    with whole_plans(q.relations[0].df.sparkSession):
+        rows = execute.tree_join(q, tree, None, Resources(tasks), Options(local=local, tasks=tasks, meter=meter), orders)
+        return rows.count(), meter.copies()
 
 
 def hop_estimates(q: JoinQuery, node: Fused, stats: Stats, resources: Resources, orders=None, weight: str = "symmetric") -> list[tuple[str, int, float]]:

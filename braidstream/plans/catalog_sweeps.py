@@ -101,7 +101,8 @@ def biclique_copies(spark, d):
     q, rows = w.two_way(spark, d), []
     for units, local in (("random", "placed"), ("keyed", "keyed")):
         meter = measures.Meter()
-        n = baselines._biclique(q, 2, 3, local, meter).count()
+        with measures.whole_plans(spark):
+            n = baselines._biclique(q, 2, 3, local, meter).count()
         rows.append((units, meter.copies(), n))
     return spark.createDataFrame(rows, "units string, copies long, n_rows long")
 

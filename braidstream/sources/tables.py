@@ -4,7 +4,8 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import DataFrame, SparkSession
+from py4j.protocol import Py4JJavaError
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -102,6 +103,15 @@ def written(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def observed(seen: Observation, *fields: str) -> dict | None:
+    """What an observation saw, or None: a plan whose input turns out to be empty can lose the node that observes."""
+    try:
+        found = seen.get
+    except Py4JJavaError:
+        return None
+    return found if all(f in found for f in fields) else None
+
+
 def upsert_batch(df: DataFrame, path: str, batch_id: int) -> None:
     """Write a micro-batch as its own partition; a repeated batch replaces it."""
     writer = df.withColumn("batch_id", F.lit(batch_id).cast("long")).write.mode("overwrite")

@@ -31,7 +31,7 @@ from braidstream.operators import execute, local_join
 from braidstream.plans.model import JoinQuery, Resources, Stats
 from braidstream.plans.probe_order import greedy_orders
 from braidstream.plans.tree import Fused, Leaf, Node
-from braidstream.sources.tables import SharedFiles, shared_folder, upsert_batch
+from braidstream.sources.tables import SharedFiles, observed, shared_folder, upsert_batch
 
 SEQ, AT = "_seq", "_at"
 
@@ -119,13 +119,13 @@ class Incremental:
         return rows.withColumns({SEQ: seq, AT: F.col(KEY)["at"]}).drop(KEY)
 
     def put(self, name: str, rows: DataFrame, batch_id: int, top: str | None = AT) -> dict:
-        """Write a batch's partition; its rows and largest ``top`` are counted on the way."""
+        """Write a batch's partition; its rows and largest ``top`` are counted on the way, or from the files if that failed."""
         seen = Observation()
         facts = [F.count(F.lit(1)).alias("rows"), *([F.max(top).alias("top")] if top else [])]
         self.files.delete(f"{self.places[name]}/batch_id={batch_id}")  # of an attempt that failed
         upsert_batch(rows.observe(seen, *facts), self.places[name], batch_id)
         self.now.schemas[name] = rows.schema.json()
-        found = seen.get
+        found = observed(seen, "rows", *(["top"] if top else [])) or self.table(name, [batch_id]).agg(*facts).first().asDict()
         if found.get("top") is not None:
             self.now.tops.setdefault(name, {})[str(batch_id)] = found["top"]
         return found
@@ -196,13 +196,15 @@ class Incremental:
         for name in self.q.names:
             seen = Observation()
             late = F.lit(False) if limit is None else F.col(AT) < limit
-            rows = self.prepared(name, deltas[name], batch_id).observe(seen, F.max(AT).alias("newest"), F.min(F.when(~late, F.col(AT))).alias("oldest"), F.count_if(late).alias("late"))
+            came = self.prepared(name, deltas[name], batch_id)
+            wanted = F.max(AT).alias("newest"), F.min(F.when(~late, F.col(AT))).alias("oldest"), F.count_if(late).alias("late")
+            rows = came.observe(seen, *wanted)
             self.put(name, rows if limit is None else rows.filter(F.col(AT) >= limit), batch_id)
-            facts = seen.get
-            self.now.dropped += facts.get("late", 0)
-            if facts.get("newest") is not None:
+            facts = observed(seen, "newest", "oldest", "late") or came.agg(*wanted).first().asDict()
+            self.now.dropped += facts["late"]
+            if facts["newest"] is not None:
                 self.now.newest[name] = max(self.now.newest.get(name, facts["newest"]), facts["newest"])
-            oldest += [facts["oldest"]] if facts.get("oldest") is not None else []
+            oldest += [facts["oldest"]] if facts["oldest"] is not None else []
         found = {"rows": 0}
         for node in self.nodes:
             parts = execute.merged([self.chain(node, c, batch_id, min(oldest, default=0), limit) for c in node.children])
@@ -212,7 +214,7 @@ class Incremental:
         for name in self.files.names(f"{self.folder}/manifest"):
             if name.isdigit() and int(name) < batch_id - 1:
                 self.files.delete(f"{self.folder}/manifest/{name}")
-        return Report(batch_id, began, time.time_ns() // 1_000, found.get("rows", 0))
+        return Report(batch_id, began, time.time_ns() // 1_000, found["rows"])
 
     def evict(self, limit: int | None) -> list[tuple[str, int]]:
         """Delete partitions that no row at ``limit`` or later can meet."""

@@ -170,3 +170,16 @@ def test_dedupe_and_rate(spark, small, folder, tmp_path):
     out = run(spark, native.dedupe(twice, ["event_id"], "ts", "1 day").select("event_id"), tmp_path, "dedupe")
     assert len(out) == 1000
     assert rate(spark, 5).isStreaming and native.with_delay(rate(spark, 5), "timestamp", "5 seconds").isStreaming
+
+
+def test_facts_are_counted_from_files_where_observations_are_lost(spark, tmp_path, monkeypatch):
+    """A plan that drops the observing node as empty must not lose watermarks, late rows or partitions."""
+    from braidstream.streaming import incremental
+
+    monkeypatch.setattr(incremental, "observed", lambda seen, *fields: None)
+    q, rows = pair(spark)
+    inc = Incremental(spark, q, parse_tree("(a b)"), str(tmp_path / uuid.uuid4().hex), delay_s=10)
+    inc.step(0, {"a": rows("a", (1, 1, 50)), "b": rows("b", (1, 9, 50))})
+    report = inc.step(1, {"a": rows("a", (2, 8, 60)), "b": rows("b", (2, 1, 45), (3, 1, 30))})
+    assert found(inc.results()) == [(1, 2)] and inc.dropped == 1 and report.results == 1
+    assert inc.retained() >= {("a", 0), ("a", 1), ("b", 0), ("b", 1)}
